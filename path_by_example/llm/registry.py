@@ -6,11 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from path_by_example.llm import chat, sharding
+from path_by_example.llm import chat, sharding, warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op3_warc": warc.op3_warc,
     "op7_chat": chat.op7_chat,
     "op8_sharding": sharding.op8_sharding,
 }
 
-SQL: dict[str, str] = {**chat.SQL, **sharding.SQL}
+SQL: dict[str, str] = {**chat.SQL, **sharding.SQL, **warc.SQL}
