@@ -6,12 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from path_by_example.llm import chat, sharding, warc
+from path_by_example.llm import chat, packing, sharding, warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_warc": warc.op3_warc,
     "op7_chat": chat.op7_chat,
     "op8_sharding": sharding.op8_sharding,
+    "op10_packing": packing.op10_packing,
 }
 
 SQL: dict[str, str] = {**chat.SQL, **sharding.SQL, **warc.SQL}
