@@ -6,9 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from path_by_example.llm import chat, packing, sharding, warc
+from path_by_example.llm import chat, packing, permutation_search, sharding, warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_permutation": permutation_search.op1_permutation,
     "op3_warc": warc.op3_warc,
     "op7_chat": chat.op7_chat,
     "op8_sharding": sharding.op8_sharding,
