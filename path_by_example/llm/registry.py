@@ -6,11 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from path_by_example.llm import chat, minhash, packing, permutation_search, sharding, warc
+from path_by_example.llm import chat, minhash, packing, permutation_search, sharding, substring, warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_permutation": permutation_search.op1_permutation,
     "op3_warc": warc.op3_warc,
+    "op6_substring": substring.op6_substring,
     "op7_chat": chat.op7_chat,
     "op8_sharding": sharding.op8_sharding,
     "op9_minhash": minhash.op9_minhash,

@@ -8,8 +8,12 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+from path_by_example.shipping import ship
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """A given table; the package goes to the workers first."""
+    ship(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
