@@ -6,11 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from path_by_example.llm import chat, line_crf, minhash, packing, permutation_search, sharding, substring, warc
+from path_by_example.llm import chat, line_crf, minhash, packing, permutation_search, sharding, substring, surrogates, warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_permutation": permutation_search.op1_permutation,
     "op3_warc": warc.op3_warc,
+    "op4_surrogates": surrogates.op4_surrogates,
     "op5_quality": line_crf.op5_quality,
     "op6_substring": substring.op6_substring,
     "op7_chat": chat.op7_chat,
