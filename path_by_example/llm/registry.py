@@ -6,10 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from path_by_example.llm import chat, line_crf, minhash, packing, permutation_search, sharding, substring, surrogates, warc
+from path_by_example.llm import chat, decontamination, line_crf, minhash, packing, permutation_search, sharding, substring, surrogates, warc
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_permutation": permutation_search.op1_permutation,
+    "op2_decontamination": decontamination.op2_decontamination,
     "op3_warc": warc.op3_warc,
     "op4_surrogates": surrogates.op4_surrogates,
     "op5_quality": line_crf.op5_quality,

@@ -52,6 +52,9 @@ def mix(x: np.ndarray, salt: int = 0) -> np.ndarray:
     return x ^ (x >> U(31))
 
 
+_ALPHANUMERIC = np.array([chr(c).isalnum() or c > 127 for c in range(256)])
+
+
 @dataclass
 class Words:
     """Words of a batch of texts, in order. Text k has the words first[k] to first[k + 1]."""
@@ -66,8 +69,8 @@ class Words:
         return self.data[self.start[a] : self.end[b - 1]].tobytes()
 
 
-def words_of(texts: pa.Array, lower: bool = False) -> Words:
-    """``lower`` turns A-Z to lower case, nothing else. Nulls are empty texts."""
+def words_of(texts: pa.Array, lower: bool = False, alphanumeric: bool = False) -> Words:
+    """``lower`` turns A-Z to lower case, nothing else; ``alphanumeric`` parts words at all other ASCII. Nulls are empty texts."""
     texts = texts.cast(pa.large_string()).fill_null("")
     offsets = np.frombuffer(texts.buffers()[1], np.int64)[texts.offset : texts.offset + len(texts) + 1]
     whole = texts.buffers()[2]
@@ -75,7 +78,7 @@ def words_of(texts: pa.Array, lower: bool = False) -> Words:
     offsets = offsets - (offsets[0] if len(offsets) else 0)
     if lower:
         data = data + ((data >= 65) & (data <= 90)).view(np.uint8) * np.uint8(32)
-    inside = (data != 32) & ((data < 9) | (data > 13))
+    inside = _ALPHANUMERIC[data] if alphanumeric else (data != 32) & ((data < 9) | (data > 13))
     opens, closes = inside.copy(), inside.copy()
     opens[1:] &= ~inside[:-1]
     closes[:-1] &= ~inside[1:]
