@@ -34,5 +34,5 @@ def components(links: DataFrame) -> DataFrame:
             return now
         seen = mark
         following = written(_small(_large(now).distinct()).distinct(), "links")
-        removed(now.sparkSession, now)
+        removed(now)
         now = following

@@ -1,57 +1,16 @@
-"""Table access and the shared scratch folder of the training-data operators."""
+"""Table access and scratch storage of the training-data operators."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
+from path_by_example.scratch import new_path, removed, shared_folder, written
 from path_by_example.shipping import ship
 
+__all__ = ["new_path", "removed", "shared_folder", "table", "written"]
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A given table; the package goes to the workers first."""
     ship(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
-
-def shared_folder(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; a temporary one only where a local session names none."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    if not spark.sparkContext.master.startswith("local"):
-        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
-    return f"file://{_local_folder()}"
-
-
-_FOLDER: list[tempfile.TemporaryDirectory] = []
-
-
-def _local_folder() -> str:
-    if not _FOLDER:
-        _FOLDER.append(tempfile.TemporaryDirectory(prefix="pbe-scratch-"))
-        atexit.register(_FOLDER[0].cleanup)
-    return _FOLDER[0].name
-
-
-def new_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
-
-
-def written(df: DataFrame, name: str) -> DataFrame:
-    """Cut the lineage: write ``df`` as Parquet to the shared folder and read it back."""
-    spark = df.sparkSession
-    path = new_path(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def removed(spark: SparkSession, *frames: DataFrame) -> None:
-    """Delete the files of frames that ``written`` returned and that nothing reads any more."""
-    for frame in frames:
-        for file in frame.inputFiles()[:1]:
-            folder = spark._jvm.org.apache.hadoop.fs.Path(file).getParent()
-            folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
