@@ -7,9 +7,10 @@ and only its smallest id goes on, so copies make no pairs. In every bucket all m
 with one of them, its centre: a star, as many candidate edges as members. Candidates that the sizes
 of the sets and a one-bit sketch of the signature leave open are confirmed on full shingle sets.
 Stars alone could miss a link between two members that are not both near the centre, so buckets that
-still hold several components get a second round: members outside the centre's component against all
-members of other components, filtered by the same tests before a row is made. Links that share no
-bucket are missed with probability (1 - s**rows)**bands, below 1e-7 at the similarities used here.
+still hold several components get more stars around other centres, and at last a round that is complete:
+members outside the component of the first centre against all members of other components. Shingles that no other document of such buckets has bound what a set can
+share: members that they rule out leave, and pairs that they, the sizes or the sketches rule out are
+never made. Links that share no bucket are missed with probability (1 - s**rows)**bands, below 1e-7 at the similarities used here.
 
 Components are found by star contractions on tables; nothing is collected.
 
@@ -30,6 +31,7 @@ from path_by_example.llm.storage import table, written
 from path_by_example.llm.words import U, in_chunks, mix, window_hashes, words_of
 
 BANDS, ROWS = 32, 4
+MORE_CENTRES = 3
 N_BINS = BANDS * ROWS
 SKETCH_BITS = N_BINS
 _ATTEMPTS = 64
@@ -130,56 +132,93 @@ def _may_link(a: str, b: str, percent: int) -> Column:
     return (low * 100 >= high * percent) & (differ("x") + differ("y") <= allowed)
 
 
-def confirmed(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
+def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (u, v) whose full sets have 100 * |intersection| >= percent * |union|."""
-    wanted = pairs.select(F.explode(F.array("u", "v")).alias("doc_id")).distinct()
-    sets = written(document_sets(docs.join(wanted, "doc_id", "left_semi"), size), "sets")
     left, right = (sets.select(F.col("doc_id").alias(c), F.col("s").alias(f"s_{c}")) for c in "uv")
-    both = F.size(F.array_intersect("s_u", "s_v"))
-    met = pairs.join(left, "u").join(right, "v").withColumn("i", both)
+    met = pairs.join(left.hint("merge"), "u").join(right.hint("merge"), "v").withColumn("i", F.size(F.array_intersect("s_u", "s_v")))
     return met.filter(F.col("i") * 100 >= (F.size("s_u") + F.size("s_v") - F.col("i")) * percent).select("u", "v")
 
 
+def _edge(a: str, b: str) -> list[Column]:
+    return [F.greatest(a, b).alias("u"), F.least(a, b).alias("v")]
+
+
+def _common_shingles(sets: DataFrame, ids: DataFrame) -> DataFrame:
+    """(doc_id, n, c): the size of each of these sets, and how many of its shingles another of them has."""
+    some = sets.join(ids.hint("merge"), "doc_id", "left_semi")
+    alone = some.select("doc_id", F.explode("s").alias("h")).groupBy("h").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("k")).filter("k = 1")
+    own = alone.groupBy("doc_id").agg(F.count(F.lit(1)).alias("u"))
+    sized = some.select("doc_id", F.size("s").alias("n")).join(own, "doc_id", "left")
+    return sized.select("doc_id", "n", (F.col("n") - F.coalesce("u", F.lit(0))).alias("c"))
+
+
+def _root_table(roots: DataFrame):
+    return roots.select(F.col("u").alias("rep"), F.col("v").alias("root")), lambda c: F.coalesce(F.col("root"), F.col(c))
+
+
+def _open_buckets(members: DataFrame, roots: DataFrame) -> DataFrame:
+    """``members`` of the buckets that hold several components, with ``root``."""
+    of, root_of = _root_table(roots)
+    placed = members.drop("root").withColumn("rep", F.col("a.rep")).join(of.hint("merge"), "rep", "left").withColumn("root", root_of("rep")).drop("rep")
+    several = placed.groupBy("key").agg(F.min("root").alias("p"), F.max("root").alias("q")).filter("p <> q").select("key")
+    return placed.join(several.hint("merge"), "key", "left_semi")
+
+
 def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept) of every row; reads ``docs`` (doc_id, text) several times."""
-    spark = docs.sparkSession
+    """(doc_id, n_shingles, component_id, kept) of every row; reads ``docs`` (doc_id, text) several times.
+
+    Joins whose smaller side grows with the corpus are hinted to merge: the plan is the same at every size.
+    """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     sign = written(document_signatures(docs, size), "signatures")
     nodes = sign.filter((F.col("n") > 0) & F.col("doc_id").isNotNull())
-    classes = nodes.groupBy("lo", "hi", "n").agg(F.min("doc_id").alias("rep"))
-    one = F.struct("n", "keys", "x", "y")
-    reps = nodes.groupBy("lo", "hi", "n").agg(F.min(F.struct(F.col("doc_id").alias("rep"), one.alias("w"))).alias("m"))
-    rows = written(
-        reps.select(F.col("m.rep").alias("rep"), F.col("m.w.n").alias("n"), F.col("m.w.x").alias("x"), F.col("m.w.y").alias("y"), F.explode("m.w.keys").alias("key")), "bands"
-    )
-    member = F.struct(F.xxhash64("rep").alias("o"), "rep", "n", "x", "y")
-    centres = rows.groupBy("key").agg(F.min(member).alias("c"), F.count(F.lit(1)).alias("k")).filter("k > 1").drop("k")
-    starred = written(
-        rows.join(centres, "key").select("key", F.struct("rep", "n", "x", "y").alias("a"), F.struct("c.rep", "c.n", "c.x", "c.y").alias("b")), "stars"
-    )
+    one = F.struct(F.col("doc_id").alias("rep"), "n", "x", "y", "keys")
+    reps = written(nodes.groupBy("lo", "hi", "n").agg(F.min(one).alias("m")).select("lo", "hi", "m.*"), "classes")
+    classes = reps.select("lo", "hi", "n", "rep")
+
+    rows = reps.select(F.explode("keys").alias("key"), "rep")
+    shared = rows.groupBy("key").agg(F.count(F.lit(1)).alias("k")).filter("k > 1")
+    live = written(rows.join(shared.hint("merge"), "key"), "buckets")
+    # The member with most company in its buckets is the best centre: an original rather than one of its copies.
+    company = live.groupBy("rep").agg(F.sum("k").alias("d"))
+    member = F.struct("d", F.xxhash64("rep").alias("o"), "rep", "n", "x", "y")
+    seen = reps.select("rep", "n", "x", "y").join(company.hint("merge"), "rep").select("rep", member.alias("a"))
+    members = written(live.select("key", "rep").join(seen.hint("merge"), "rep").select("key", "a"), "members")
+    centres = members.groupBy("key").agg(F.max("a").alias("b"))
+    starred = written(members.join(centres.hint("merge"), "key"), "stars")
     star = starred.filter((F.col("a.rep") != F.col("b.rep")) & _may_link("a", "b", percent))
-    edges = written(star.select(F.greatest("a.rep", "b.rep").alias("u"), F.least("a.rep", "b.rep").alias("v")).distinct(), "edges")
+    edges = written(star.select(*_edge("a.rep", "b.rep")).distinct(), "edges")
+
+    wanted = company.select(F.col("rep").alias("doc_id"))
+    sets = written(document_sets(docs.join(wanted.hint("merge"), "doc_id", "left_semi"), size), "sets")
     repeated = nodes.groupBy("doc_id").agg(F.min("lo").alias("p"), F.max("lo").alias("q")).filter("p <> q").select("doc_id")
     same = nodes.join(repeated, "doc_id").join(classes, ["lo", "hi", "n"]).select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
-    links = written(confirmed(edges, docs, size, percent).unionByName(same), "confirmed")
+    links = written(confirmed(edges, sets, percent).unionByName(same), "confirmed")
     roots = components(links)
 
-    of = roots.select(F.col("u").alias("rep"), F.col("v").alias("root"))
-    root_of = lambda c: F.coalesce(F.col("root"), F.col(c))
-    placed = starred.withColumn("rep", F.col("a.rep")).join(of, "rep", "left").withColumn("ra", root_of("a.rep")).drop("root", "rep")
-    placed = placed.withColumn("rep", F.col("b.rep")).join(of, "rep", "left").withColumn("rb", root_of("b.rep")).drop("root", "rep")
-    placed = written(placed, "placed")
-    apart = placed.filter("ra <> rb").select("key", F.col("a").alias("m"), F.col("ra").alias("rm"))
-    open_keys = apart.select("key").distinct()
-    others = placed.join(open_keys, "key", "left_semi").select(F.col("key").alias("k2"), "a", "ra")
-    cross = apart.join(others, (F.col("key") == F.col("k2")) & (F.col("rm") != F.col("ra")) & _may_link("m", "a", percent))
-    more = written(
-        cross.select(F.greatest("m.rep", "a.rep").alias("u"), F.least("m.rep", "a.rep").alias("v")).distinct().join(edges, ["u", "v"], "left_anti"), "edges"
-    )
-    if not more.isEmpty():
-        roots = components(roots.unionByName(confirmed(more, docs, size, percent)))
-        of = roots.select(F.col("u").alias("rep"), F.col("v").alias("root"))
-
+    held = _open_buckets(members, roots)
+    common = _common_shingles(sets, held.select(F.col("a.rep").alias("doc_id")).distinct())
+    able = common.filter(F.col("c") * 100 >= F.col("n") * percent).select(F.col("doc_id").alias("rep"), "c")
+    held = held.withColumn("rep", F.col("a.rep")).join(able.hint("merge"), "rep").select("key", "a", "c", "root")
+    tested = edges
+    for turn in range(MORE_CENTRES + 1):
+        held = written(held if turn == 0 else _open_buckets(held, roots), "open")
+        last = turn == MORE_CENTRES
+        # a turn's centre is any member; the last turn meets the members outside the largest company's component with all others
+        rank = F.struct(F.col("a.d"), F.col("a.o")) if last else F.struct(F.lit(0), F.xxhash64("key", "a.rep", F.lit(turn)))
+        centre = held.groupBy("key").agg(F.max(F.struct(rank.alias("r"), "a", "c", "root")).alias("b"))
+        one = held.join(centre.hint("merge"), "key").filter(F.col("root") != F.col("b.root"))
+        if last:
+            one = one.select("key", "a", "c", "root").join(held.select(F.col("key").alias("k2"), F.struct("a", "c", "root").alias("b")), F.col("key") == F.col("k2"), "inner")
+        inner = F.least("c", "b.c")
+        enough = inner * 100 >= (F.col("a.n") + F.col("b.a.n") - inner) * percent
+        pairs = one.select("a", F.col("b.a").alias("e"), "c", "b", "root").filter((F.col("root") != F.col("b.root")) & enough & _may_link("a", "e", percent))
+        more = written(pairs.select(*_edge("a.rep", "e.rep")).distinct().join(tested, ["u", "v"], "left_anti"), "edges")
+        if not more.isEmpty():
+            tested = tested.unionByName(more)
+            roots = components(roots.unionByName(confirmed(more, sets, percent)))
+
+    of, root_of = _root_table(roots)
     smallest = classes.join(of, "rep", "left").select("lo", "hi", "n", root_of("rep").alias("found"))
     rows = sign.select("doc_id", "n", "lo", "hi").join(smallest, ["lo", "hi", "n"], "left")
     of_node = rows.groupBy("doc_id").agg(F.min(F.coalesce("found", "doc_id")).alias("component_id"))
