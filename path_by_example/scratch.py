@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 
@@ -47,3 +48,9 @@ def removed(*frames: DataFrame) -> None:
         for file in frame.inputFiles()[:1]:
             folder = spark._jvm.org.apache.hadoop.fs.Path(file).getParent()
             folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
+
+
+def released(spark: SparkSession) -> None:
+    """Let go of the shuffle files of finished steps: Spark drops them when the driver collects its garbage."""
+    gc.collect()
+    spark._jvm.System.gc()
