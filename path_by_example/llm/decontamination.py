@@ -37,7 +37,8 @@ PASSAGE, STEP, SHORT = 64, 32, 8
 CLASSES = (8, 16, 32, 64)
 COSINE, VERBATIM, PARAPHRASE, ANSWER = 0.45, 0.8, 0.5, 0.75
 GROUP_ITEMS, GROUPS_A_PASS = 1024, 8
-_SUB = 1 << 16
+MASS = 0.25
+_SUB = 1 << 12
 
 
 def _words(texts: pa.Array) -> Words:
@@ -60,6 +61,7 @@ class Space:
     idf: np.ndarray
     vectors: np.ndarray = field(default_factory=lambda: np.zeros((0, 0), np.float32))
     by_class: dict[int, tuple[np.ndarray, np.ndarray]] = field(default_factory=dict)
+    lightest: dict[int, float] = field(default_factory=dict)
 
 
 def passages_of(items: list[tuple[int, str | None, str | None]]) -> list[Passage]:
@@ -181,6 +183,7 @@ def _finish(spark: SparkSession, space: Space) -> None:
     right = randomised_svd(spark, rows, len(space.terms))
     space.vectors = (space.idf[:, None] * right).astype(np.float32)
     latent = np.stack([(w[:, None] * right[i]).sum(axis=0) for i, w in rows])
+    mass = np.array([(space.idf[np.searchsorted(space.terms, np.array(p.words, U))] ** 2).sum() for p in space.passages])
     latent /= np.maximum(np.linalg.norm(latent, axis=1, keepdims=True), 1e-12)
     for p in space.passages:
         if not p.answer:
@@ -192,6 +195,7 @@ def _finish(spark: SparkSession, space: Space) -> None:
         at = np.flatnonzero(kind == c)
         if len(at):
             space.by_class[c] = (at, latent[at].T.astype(np.float32))
+            space.lightest[c] = float(mass[at].min())
 
 
 def common_subsequence(masks: dict[int, int], n: int, words: list[int]) -> int:
@@ -225,41 +229,38 @@ def verdict(passage: Passage, masks: dict[int, int], region: list[int]) -> tuple
 
 
 def _windows(space: Space, words: Words, cosine: float):
-    """(text, first word, window length, passage) of the candidates of a batch."""
+    """(text, first word, window length, passage) of the candidates of a batch.
+
+    Windows without ``MASS`` of the squared weights of the lightest passage of their class can't hold
+    enough of any passage; only the others are folded into the space.
+    """
     n = np.diff(words.first)
-    unit = min(space.by_class) // 4
-    blocks = -(-n // unit)
-    start = np.cumsum(blocks) - blocks
-    text = np.repeat(np.arange(len(n)), n)
     ids = _term_ids(space.terms, words.hash)
-    block = start[text] + (np.arange(len(text)) - words.first[:-1][text]) // unit
     known = np.flatnonzero(ids >= 0)
-    ids, block = ids[known], block[known]
-    total = int(blocks.sum())
-    owner = np.repeat(np.arange(len(n)), blocks)
-    reach = CLASSES[-1] // unit
-    for a in range(0, total, _SUB):
-        b = min(total, a + _SUB + reach)
-        x, y = np.searchsorted(block, [a, b])
-        level = np.zeros((-(-(b - a) // reach) * reach + reach, space.vectors.shape[1]), np.float32)
-        if x < y:
-            first = np.flatnonzero(np.diff(block[x:y], prepend=-1))
-            level[block[x:y][first] - a] = np.add.reduceat(space.vectors[ids[x:y]], first, axis=0)
-        size = unit
-        while size <= CLASSES[-1] // 4:
-            if 4 * size in space.by_class:
-                passages, latent = space.by_class[4 * size]
-                upto = min(len(level) - 3, -(-min(_SUB, total - a) * unit // size))
-                window = level[:upto] + level[1 : upto + 1] + level[2 : upto + 2] + level[3 : upto + 3]
-                norm = np.linalg.norm(window, axis=1)
-                dots = window @ latent
-                for w, p in zip(*np.nonzero(dots >= np.maximum(cosine * norm, 1e-6)[:, None]), strict=True):
-                    at = a + int(w) * (size // unit)
-                    if at < total:
-                        k = int(owner[at])
-                        yield k, int((at - start[k]) * unit), 4 * size, int(passages[p])
-            level = level[0::2] + level[1::2]
-            size *= 2
+    ids = ids[known]
+    text = np.repeat(np.arange(len(n)), n)[known]
+    position = known - words.first[:-1][text]
+    mass = np.concatenate([[0.0], np.cumsum(space.idf[ids] ** 2)])
+    for size, (passages, latent) in space.by_class.items():
+        unit = size // 4
+        blocks = -(-n // unit)
+        start = np.cumsum(blocks) - blocks
+        total = int(blocks.sum())
+        bounds = np.searchsorted(start[text] + position // unit, np.arange(total + 1))
+        upto = np.minimum(np.arange(total) + 4, np.repeat(start + blocks, blocks))
+        low, high = bounds[:-1], bounds[upto]
+        heavy = np.flatnonzero(mass[high] - mass[low] >= MASS * space.lightest[size])
+        owner = np.repeat(np.arange(len(n)), blocks)[heavy]
+        for a in range(0, len(heavy), _SUB):
+            some = heavy[a : a + _SUB]
+            length = high[some] - low[some]
+            ends = np.cumsum(length)
+            at = np.repeat(low[some] - (ends - length), length) + np.arange(ends[-1])
+            window = np.add.reduceat(space.vectors[ids[at]], ends - length, axis=0)
+            near = window @ latent >= np.maximum(cosine * np.linalg.norm(window, axis=1), 1e-6)[:, None]
+            for w, p in zip(*np.nonzero(near), strict=True):
+                k = int(owner[a + w])
+                yield k, int((some[w] - start[k]) * unit), size, int(passages[p])
 
 
 def matches(space: Space, texts: pa.Array, cosine: float = COSINE) -> dict[tuple[int, int], tuple[float, bool]]:

@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from path_by_example.scratch import new_path, removed, shared_folder, written
+from path_by_example.scratch import new_path, released, removed, shared_folder, written
 from path_by_example.shipping import ship
 
-__all__ = ["new_path", "removed", "shared_folder", "table", "written"]
+__all__ = ["new_path", "released", "removed", "shared_folder", "table", "written"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

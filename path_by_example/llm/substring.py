@@ -27,15 +27,17 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from path_by_example.llm.storage import table, written
+from path_by_example.llm.storage import released, table, written
 from path_by_example.llm.words import U, Words, in_chunks, packed, window_hashes, words_of
 
 WINDOW = 50
 BLOCK = WINDOW // 2
 BUCKET_WORDS, LEAST_BUCKETS = 4_000_000, 24
+CHUNK = 1 << 22
 
 
 def _locate(words: Words) -> tuple[np.ndarray, np.ndarray]:
@@ -89,18 +91,16 @@ def _send(bucket, doc, pos, value, flag) -> pa.RecordBatch | None:
         out["bucket"].append(int(bucket[a]))
         out["docs"].append(np.diff(ids, prepend=0).astype(np.int64).tobytes())
         out["counts"].append(counts.astype(np.uint32).tobytes())
-        out["pos"].append(pos[a:b].astype(np.uint32).tobytes())
+        out["pos"].append(pos[a:b].astype(np.uint32 if pos[a:b].max() > 65535 else np.uint16).tobytes())
         out["hash"].append(value[a:b].tobytes())
-        out["flags"].append(np.packbits(flag[a:b].astype(np.uint8), axis=None).tobytes() if flag.ndim == 1 else flag[a:b].tobytes())
+        out["flags"].append(flag[a:b].tobytes())
     return _rows(**out)
 
 
-def _received(row: dict, value: np.dtype, n_flags: int) -> tuple[np.ndarray, ...]:
-    ids = np.cumsum(np.frombuffer(row["docs"], np.int64))
-    doc = np.repeat(ids, np.frombuffer(row["counts"], np.uint32))
-    pos = np.frombuffer(row["pos"], np.uint32)
-    flags = np.frombuffer(row["flags"], np.uint8).reshape(-1, n_flags) if n_flags > 1 else np.unpackbits(np.frombuffer(row["flags"], np.uint8))[: len(pos)]
-    return doc, pos, np.frombuffer(row["hash"], value), flags
+def _received(row: dict, value: np.dtype) -> tuple[np.ndarray, ...]:
+    doc = np.repeat(np.cumsum(np.frombuffer(row["docs"], np.int64)), np.frombuffer(row["counts"], np.uint32))
+    pos = np.frombuffer(row["pos"], np.uint16 if len(row["pos"]) == 2 * len(doc) else np.uint32)
+    return doc, pos, np.frombuffer(row["hash"], value), np.frombuffer(row["flags"], np.uint8)
 
 
 def _groups(sorted_values: np.ndarray) -> np.ndarray:
@@ -114,23 +114,24 @@ def _shared(group: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]
     return np.minimum.reduceat(doc, first), np.maximum.reduceat(doc, first)
 
 
-def _spans(replies: list[tuple[np.ndarray, np.ndarray]], reach: int) -> pa.RecordBatch | None:
-    if not replies or not sum(len(d) for d, _ in replies):
+def _spans(doc: np.ndarray, pos: np.ndarray, n_buckets: int = 1) -> pa.RecordBatch | None:
+    """Single positions as spans by document; those that a batch finds itself are spread over the buckets."""
+    if not len(doc):
         return None
-    doc, pos = (np.concatenate(x).astype(np.int64) for x in zip(*replies, strict=True))
+    doc, pos = doc.astype(np.int64), pos.astype(np.int64)
     order = np.lexsort((pos, doc))
     ids, spans = [], []
     for d, p in _runs(doc[order], pos[order]):
         ids.append(d)
-        spans.append(_intervals(p, reach).tobytes())
-    return _rows(doc_id=ids, spans=spans)
+        spans.append(_intervals(p, 1).tobytes())
+    return _rows(doc_id=ids, spans=spans, bucket=[d % n_buckets for d in ids])
 
 
 def probes(docs: DataFrame, n_buckets: int) -> DataFrame:
     """Packed rows of 25-word windows for the buckets, and anchor spans that batches found by themselves."""
 
     def run(batches):
-        for batch in in_chunks(batches, 1):
+        for batch in in_chunks(batches, 1, CHUNK):
             words = words_of(batch.column(1))
             if not len(words.hash):
                 continue
@@ -145,14 +146,14 @@ def probes(docs: DataFrame, n_buckets: int) -> DataFrame:
                 continue
             low, high = _shared(group, doc)
             several = (low < high)[group]
-            local = _spans([(doc[several], pos[several])], 1)
+            local = _spans(doc[several], pos[several], n_buckets)
             if local is not None:
                 yield local
             first = np.flatnonzero(np.diff(group, prepend=-1))
             is_block = np.maximum.reduceat((pos % BLOCK == 0).astype(np.uint8), first)
             one_doc = ~several
             send = np.sort(np.concatenate([first[several[first]], np.flatnonzero(one_doc)]))
-            flag = np.stack([is_block[group[send]], several[send].astype(np.uint8)], 1)
+            flag = is_block[group[send]] | several[send].astype(np.uint8) << 1
             bucket = (value[send] % U(n_buckets)).astype(np.int64)
             rest = (value[send] >> U(32)).astype(np.uint32)
             sent = _send(bucket, doc[send], pos[send], rest, flag)
@@ -162,19 +163,32 @@ def probes(docs: DataFrame, n_buckets: int) -> DataFrame:
     return docs.mapInArrow(run, _MESSAGE)
 
 
+def _parts(frame: pa.Table, value: type) -> tuple[pa.Table, list[np.ndarray]]:
+    """A bucket's rows: ready spans, and the arrays of all its messages."""
+    ready = frame.filter(pc.is_valid(frame.column("spans"))).select(["doc_id", "spans"])
+    sent = frame.filter(pc.is_valid(frame.column("docs"))).select(["docs", "counts", "pos", "hash", "flags"])
+    parts = [_received(r, np.dtype(value)) for b in sent.to_batches() for r in b.to_pylist()]
+    return ready, [np.concatenate(x) for x in zip(*parts, strict=True)] if parts else []
+
+
+def _answer(ready: pa.Table, doc: np.ndarray, pos: np.ndarray) -> pa.Table:
+    made = _spans(doc, pos)
+    return ready if made is None else pa.concat_tables([ready, pa.Table.from_batches([made]).select(["doc_id", "spans"]).cast(ready.schema)])
+
+
 def _meet(frame: pa.Table) -> pa.Table:
     """A bucket: the probes that meet a block and another document, as spans of anchors a document."""
-    parts = [_received(r, np.dtype(np.uint32), 2) for b in frame.select(["docs", "counts", "pos", "hash", "flags"]).to_batches() for r in b.to_pylist()]
-    doc, pos, value, flags = (np.concatenate(x) for x in zip(*parts, strict=True))
+    ready, parts = _parts(frame, np.uint32)
+    if not parts:
+        return ready
+    doc, pos, value, flags = parts
     order = np.argsort(value, kind="stable")
     group = _groups(value[order])
     low, high = _shared(group, doc[order])
-    first = np.flatnonzero(np.diff(group, prepend=-1))
-    block, several = (np.maximum.reduceat(flags[order, k], first) for k in (0, 1))
-    hit = ((low < high) | (several > 0)) & (block > 0)
+    flag = np.bitwise_or.reduceat(flags[order], np.flatnonzero(np.diff(group, prepend=-1)))
+    hit = ((low < high) | (flag > 1)) & (flag % 2 > 0)
     found = order[hit[group]]
-    made = _spans([(doc[found], pos[found])], 1)
-    return pa.Table.from_batches([made if made is not None else _rows(doc_id=[])]).select(["doc_id", "spans"])
+    return _answer(ready, doc[found], pos[found])
 
 
 def _marks(spans: list[bytes], n: int) -> np.ndarray:
@@ -189,14 +203,14 @@ def _marks(spans: list[bytes], n: int) -> np.ndarray:
 
 def _joined(docs: DataFrame, spans: DataFrame, how: str) -> DataFrame:
     each = spans.groupBy("doc_id").agg(F.collect_list("spans").alias("spans"))
-    return docs.join(each, "doc_id", how).select("doc_id", "text", "spans")
+    return docs.join(each.hint("merge"), "doc_id", how).select("doc_id", "text", "spans")
 
 
 def extensions(anchored: DataFrame, n_buckets: int) -> DataFrame:
     """Packed rows of the 50-word windows that hold an anchor, and windows a batch confirmed by itself."""
 
     def run(batches):
-        for batch in in_chunks(batches, 1):
+        for batch in in_chunks(batches, 1, CHUNK):
             words = words_of(batch.column(1))
             text, position = _locate(words)
             wanted = np.zeros(len(words.hash), bool)
@@ -216,7 +230,7 @@ def extensions(anchored: DataFrame, n_buckets: int) -> DataFrame:
             group = np.concatenate([[0], np.cumsum((v0[1:] != v0[:-1]) | (v1[1:] != v1[:-1]))])
             low, _ = _shared(group, doc)
             later = doc > low[group]
-            local = _spans([(doc[later], pos[later])], 1)
+            local = _spans(doc[later], pos[later], n_buckets)
             if local is not None:
                 yield local
             keep = np.flatnonzero(~later)
@@ -230,16 +244,16 @@ def extensions(anchored: DataFrame, n_buckets: int) -> DataFrame:
 
 def _confirm(frame: pa.Table) -> pa.Table:
     """A bucket: windows whose words also start in a smaller document, as spans a document."""
-    parts = [_received(r, np.dtype(np.uint64), 1) for b in frame.select(["docs", "counts", "pos", "hash", "flags"]).to_batches() for r in b.to_pylist()]
-    doc, pos = (np.concatenate([p[k] for p in parts]) for k in (0, 1))
-    value = np.concatenate([p[2].reshape(-1, 2) for p in parts])
+    ready, parts = _parts(frame, np.uint64)
+    if not parts:
+        return ready
+    doc, pos, value = parts[0], parts[1], parts[2].reshape(-1, 2)
     order = np.lexsort((value[:, 1], value[:, 0]))
     v = value[order]
     group = np.concatenate([[0], np.cumsum((v[1:] != v[:-1]).any(axis=1))])
     low, _ = _shared(group, doc[order])
     later = order[doc[order] > low[group]]
-    made = _spans([(doc[later], pos[later])], 1)
-    return pa.Table.from_batches([made if made is not None else _rows(doc_id=[])]).select(["doc_id", "spans"])
+    return _answer(ready, doc[later], pos[later])
 
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
@@ -247,12 +261,11 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     n_words = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n_buckets = max(LEAST_BUCKETS, int(n_words / 5 / BUCKET_WORDS) + 1)
     known = docs.filter(F.col("doc_id").isNotNull())
-    sent = written(probes(known, n_buckets), "probes")
-    met = sent.filter("bucket is not null").groupBy("bucket").applyInArrow(_meet, "doc_id long, spans binary")
-    anchors = written(sent.filter("bucket is null").select("doc_id", "spans").unionByName(met), "anchors")
-    opened = written(extensions(_joined(known, anchors, "inner"), n_buckets), "windows")
-    seen = opened.filter("bucket is not null").groupBy("bucket").applyInArrow(_confirm, "doc_id long, spans binary")
-    return opened.filter("bucket is null").select("doc_id", "spans").unionByName(seen)
+    kind = "doc_id long, spans binary"
+    anchors = written(probes(known, n_buckets).groupBy("bucket").applyInArrow(_meet, kind), "anchors")
+    released(docs.sparkSession)
+    opened = extensions(_joined(known, anchors, "inner"), n_buckets)
+    return opened.groupBy("bucket").applyInArrow(_confirm, kind)
 
 
 def _covered(hashes: np.ndarray, marked: np.ndarray) -> np.ndarray:
@@ -273,9 +286,10 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     """(doc_id, n_words, n_removed, kept): the words of every text that no repeat covers, joined by one space."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     spans = written(repeated_spans(docs), "repeats")
+    released(docs.sparkSession)
 
     def run(batches):
-        for batch in in_chunks(batches, 1):
+        for batch in in_chunks(batches, 1, CHUNK):
             words = words_of(batch.column(1))
             total, removed, kept = [], [], []
             for k, raw in enumerate(batch.column(2).to_pylist()):
