@@ -35,10 +35,9 @@ from path_by_example.llm.words import U, Words, in_chunks, words_of
 RANK, OVERSAMPLE = 128, 16
 PASSAGE, STEP, SHORT = 64, 32, 8
 CLASSES = (8, 16, 32, 64)
-COSINE, VERBATIM, PARAPHRASE, ANSWER = 0.45, 0.8, 0.5, 0.75
+COSINE, VERBATIM, PARAPHRASE, ANSWER = 0.5, 0.8, 0.5, 0.75
 GROUP_ITEMS, GROUPS_A_PASS = 1024, 8
-MASS = 0.25
-_SUB = 1 << 12
+_SUB = 1 << 14
 
 
 def _words(texts: pa.Array) -> Words:
@@ -61,7 +60,6 @@ class Space:
     idf: np.ndarray
     vectors: np.ndarray = field(default_factory=lambda: np.zeros((0, 0), np.float32))
     by_class: dict[int, tuple[np.ndarray, np.ndarray]] = field(default_factory=dict)
-    lightest: dict[int, float] = field(default_factory=dict)
 
 
 def passages_of(items: list[tuple[int, str | None, str | None]]) -> list[Passage]:
@@ -183,7 +181,6 @@ def _finish(spark: SparkSession, space: Space) -> None:
     right = randomised_svd(spark, rows, len(space.terms))
     space.vectors = (space.idf[:, None] * right).astype(np.float32)
     latent = np.stack([(w[:, None] * right[i]).sum(axis=0) for i, w in rows])
-    mass = np.array([(space.idf[np.searchsorted(space.terms, np.array(p.words, U))] ** 2).sum() for p in space.passages])
     latent /= np.maximum(np.linalg.norm(latent, axis=1, keepdims=True), 1e-12)
     for p in space.passages:
         if not p.answer:
@@ -195,7 +192,6 @@ def _finish(spark: SparkSession, space: Space) -> None:
         at = np.flatnonzero(kind == c)
         if len(at):
             space.by_class[c] = (at, latent[at].T.astype(np.float32))
-            space.lightest[c] = float(mass[at].min())
 
 
 def common_subsequence(masks: dict[int, int], n: int, words: list[int]) -> int:
@@ -219,48 +215,54 @@ def _masks(words: list[int]) -> dict[int, int]:
 
 def verdict(passage: Passage, masks: dict[int, int], region: list[int]) -> tuple[float, bool] | None:
     """(share of the passage found in order, answer found) where that is contamination."""
-    n = len(passage.words)
+    n, there = len(passage.words), set(region)
+    answered = sum(w in there for w in passage.answer) >= ANSWER * len(passage.answer)
+    least = 1.0 if n < SHORT else PARAPHRASE if answered else VERBATIM
+    if sum(m.bit_count() for w, m in masks.items() if w in there) < least * n:  # no subsequence can be as long
+        return None
     share = common_subsequence(masks, n, region) / n
-    if share < (1.0 if n < SHORT else PARAPHRASE):
+    if share < least:
         return None
-    there = set(region)
-    answered = sum(w in there for w in passage.answer) >= ANSWER * len(passage.answer)
-    return (share, answered) if share >= VERBATIM or answered else None
+    return share, answered
 
 
-def _windows(space: Space, words: Words, cosine: float):
+def _windows(space: Space, words: Words, ids: np.ndarray, cosine: float):
     """(text, first word, window length, passage) of the candidates of a batch.
 
-    Windows without ``MASS`` of the squared weights of the lightest passage of their class can't hold
-    enough of any passage; only the others are folded into the space.
+    Blocks of the smallest unit are summed once and added up to the units of longer classes; a text's
+    blocks start at its first word, and a window may run on into the next text, whose words count for nothing later.
     """
     n = np.diff(words.first)
-    ids = _term_ids(space.terms, words.hash)
-    known = np.flatnonzero(ids >= 0)
-    ids = ids[known]
-    text = np.repeat(np.arange(len(n)), n)[known]
-    position = known - words.first[:-1][text]
-    mass = np.concatenate([[0.0], np.cumsum(space.idf[ids] ** 2)])
-    for size, (passages, latent) in space.by_class.items():
-        unit = size // 4
-        blocks = -(-n // unit)
-        start = np.cumsum(blocks) - blocks
-        total = int(blocks.sum())
-        bounds = np.searchsorted(start[text] + position // unit, np.arange(total + 1))
-        upto = np.minimum(np.arange(total) + 4, np.repeat(start + blocks, blocks))
-        low, high = bounds[:-1], bounds[upto]
-        heavy = np.flatnonzero(mass[high] - mass[low] >= MASS * space.lightest[size])
-        owner = np.repeat(np.arange(len(n)), blocks)[heavy]
-        for a in range(0, len(heavy), _SUB):
-            some = heavy[a : a + _SUB]
-            length = high[some] - low[some]
-            ends = np.cumsum(length)
-            at = np.repeat(low[some] - (ends - length), length) + np.arange(ends[-1])
-            window = np.add.reduceat(space.vectors[ids[at]], ends - length, axis=0)
-            near = window @ latent >= np.maximum(cosine * np.linalg.norm(window, axis=1), 1e-6)[:, None]
-            for w, p in zip(*np.nonzero(near), strict=True):
-                k = int(owner[a + w])
-                yield k, int((some[w] - start[k]) * unit), size, int(passages[p])
+    unit, reach = min(space.by_class) // 4, max(space.by_class)
+    blocks = -(-n // unit)
+    start = np.cumsum(blocks) - blocks
+    total = int(blocks.sum())
+    owner = np.repeat(np.arange(len(n)), blocks)
+    first = words.first[:-1][owner] + (np.arange(total) - start[owner]) * unit
+    limit = words.first[1:][owner]
+    vectors = np.vstack([space.vectors, np.zeros((1, space.vectors.shape[1]), np.float32)])
+    ids = np.append(ids, -1)
+    for a in range(0, total, _SUB):
+        b = min(total, a + _SUB)
+        c = min(total, b + reach // unit)
+        level = np.zeros((_SUB + 2 * reach // unit, vectors.shape[1]), np.float32)
+        for j in range(unit):
+            at = first[a:c] + j
+            level[: c - a] += vectors[np.where(at < limit[a:c], ids[np.minimum(at, len(ids) - 1)], -1)]
+        size = unit
+        while True:
+            if 4 * size in space.by_class:
+                passages, latent = space.by_class[4 * size]
+                upto = -(-(b - a) * unit // size)
+                window = level[:upto] + level[1 : upto + 1] + level[2 : upto + 2] + level[3 : upto + 3]
+                norm = np.sqrt(np.einsum("ij,ij->i", window, window))
+                for w, p in zip(*np.nonzero(window @ latent >= np.maximum(cosine * norm, 1e-6)[:, None]), strict=True):
+                    at = a + int(w) * (size // unit)
+                    yield int(owner[at]), int(first[at]), 4 * size, int(passages[p])
+            if 4 * size >= reach:
+                break
+            level = level[0::2] + level[1::2]
+            size *= 2
 
 
 def matches(space: Space, texts: pa.Array, cosine: float = COSINE) -> dict[tuple[int, int], tuple[float, bool]]:
@@ -269,20 +271,25 @@ def matches(space: Space, texts: pa.Array, cosine: float = COSINE) -> dict[tuple
     out: dict[tuple[int, int], tuple[float, bool]] = {}
     if not len(words.hash):
         return out
+    ids = _term_ids(space.terms, words.hash)
     masks: dict[int, dict[int, int]] = {}
+    member: dict[int, np.ndarray] = {}
     done: set[tuple[int, int, int]] = set()
-    for k, at, size, p in _windows(space, words, cosine):
+    for k, at, size, p in _windows(space, words, ids, cosine):
         passage = space.passages[p]
         if out.get((k, passage.item), (0.0, False))[0] == 1.0:
             continue
-        a, b = int(words.first[k]), int(words.first[k + 1])
-        low = max(a, a + at - size // 2)
-        if (k, p, low) in done:
-            continue
-        done.add((k, p, low))
+        low = max(int(words.first[k]), at - size // 2)
+        high = min(int(words.first[k + 1]), at + size + size // 2)
         if p not in masks:
             masks[p] = _masks(passage.words)
-        found = verdict(passage, masks[p], words.hash[low : min(b, a + at + size + size // 2)].tolist())
+            member[p] = np.zeros(len(space.terms) + 1, bool)
+            member[p][_term_ids(space.terms, np.array(passage.words, U))] = True
+        # a subsequence of PARAPHRASE of the passage needs as many words of the passage around
+        if (k, p, low) in done or np.count_nonzero(member[p][ids[low:high]]) < PARAPHRASE * len(passage.words):
+            continue
+        done.add((k, p, low))
+        found = verdict(passage, masks[p], words.hash[low:high].tolist())
         if found and found > out.get((k, passage.item), (0.0, False)):
             out[k, passage.item] = found
     return out
