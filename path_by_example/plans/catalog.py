@@ -524,3 +524,135 @@ def _semi(s, d):
 def _scalars(s, d):
     e = src.table(s, d, "events")
     return e.select("event_id", F.upper(F.substring("event_type", 1, 3)).alias("u"), F.date_trunc("hour", "ts").alias("h"), F.get_json_object("props", "$.k").alias("k"), F.md5("event_type").alias("m"), F.round(F.sqrt(F.abs("value")), 6).alias("r"))
+
+
+# ---- streaming, functions, sources, samplers ---------------------------------------------------
+
+
+@query("stream_equiv", f"SELECT DISTINCT src, dst, label, ts FROM (SELECT lag(user_id) OVER w AS src, user_id AS dst, lag(event_type) OVER w AS label, ts FROM (SELECT *, json_extract_string(props, '$.k') AS k FROM events) WHERE k IS NOT NULL WINDOW w AS (PARTITION BY k ORDER BY ts, event_id)) WHERE src IS NOT NULL AND src <> dst")
+def _stream(s, d):
+    from path_by_example.streaming.edges import edges_by_stream
+
+    return edges_by_stream(s, d)
+
+
+@query("event_windows", "SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, event_type, count(*) AS n FROM events GROUP BY ALL")
+def _windows(s, d):
+    from path_by_example.streaming.edges import edge_counts
+
+    return edge_counts(src.table(s, d, "events")).select("start", "event_type", "n")
+
+
+@query("udf_acceptance", "SELECT array_to_string(word, '/') AS word, list_contains(word, 'system') AS accepted FROM (" + _ROLES + ")")
+def _udf(s, d):
+    from path_by_example.functions import udfs
+
+    udfs.register(s)
+    m = regex_to_automaton(parse_regex("(user | assistant)* system (user | assistant | system)*"))
+    return src.role_strings(s, d).select(joined("word"), udfs.accepts_word("word", F.lit(m.to_json())).alias("accepted"))
+
+
+@query("udtf_prefixes", f"SELECT array_to_string(list_slice(word, 1, i), '/') AS prefix, count(*) AS n FROM ({_ROLES}) w, unnest(range(0, len(word) + 1)) r(i) GROUP BY 1")
+def _udtf(s, d):
+    from path_by_example.functions import udfs
+
+    udfs.register(s)
+    src.role_strings(s, d).createOrReplaceTempView("role_words")
+    rows = s.sql("SELECT e.prefix FROM role_words w, LATERAL expand_word(w.word) e")
+    return rows.groupBy(joined("prefix")).agg(F.count(F.lit(1)).alias("n"))
+
+
+for _fmt in ("parquet", "orc", "json", "csv"):
+
+    @query(f"roundtrip_{_fmt}", f"SELECT src, dst, label, ts FROM ({EDGES['g4']})")
+    def _roundtrip(s, d, fmt=_fmt):
+        from path_by_example.scratch import new_path
+        from path_by_example.sources import formats
+
+        return formats.read_graph(s, formats.write_graph(src.interaction_graph(s, d, TQ), new_path(s, "graph"), fmt), fmt=fmt).edges
+
+
+query("paths_by_sql_g4", f"WITH RECURSIVE {sql_paths(STEPS['g4'], 15, 3)} SELECT v, array_to_string(path, '/') AS path, array_to_string(word, '/') AS word, len::INTEGER AS len FROM p WHERE len > 0")(
+    lambda s, d: _paths_sql(s, d)
+)
+
+
+def _paths_sql(s, d):
+    from path_by_example.sources import formats
+
+    formats.register_views(built(s, d, "g4"))
+    return formats.paths_by_sql(s, 15, 3).select("v", joined("path"), joined("word"), F.col("len").cast("int").alias("len"))
+
+
+@query("effective_diameter_g2")
+def _diameter(s, d):
+    return s.createDataFrame([(gr.effective_diameter(built(s, d, "g2"), sources=10),)], "diameter double")
+
+
+@query("small_subgraphs_g5")
+def _small(s, d):
+    return gr.small_subgraphs(built(s, d, "g5"))
+
+
+@query("inference_cost_roles", f"""WITH w AS ({_ROLES}), x AS (SELECT count(*)::DOUBLE AS words, max(len(word))::DOUBLE AS longest FROM w),
+a AS (SELECT count(DISTINCT u)::DOUBLE AS letters FROM (SELECT unnest(word) AS u FROM w)),
+p AS (SELECT count(DISTINCT list_slice(word, 1, i))::DOUBLE AS prefixes FROM w, unnest(range(0, len(word) + 1)) r(i)),
+f AS (SELECT count(DISTINCT list_slice(word, len(word) - i + 1, len(word)))::DOUBLE AS suffixes FROM w, unnest(range(0, least(2, len(word)) + 1)) r(i))
+SELECT unnest(['words', 'longest', 'letters', 'prefixes', 'suffixes', 'suffix_bound', 'tail_work_bound']) AS measure,
+       unnest([words, longest, letters, prefixes, suffixes, letters ** 3, prefixes * letters ** 2]) AS value FROM x, a, p, f""")
+def _cost(s, d):
+    return tl.inference_cost(src.role_strings(s, d), 2)
+
+
+@query("complexity_terms")
+def _terms(s, d):
+    return bounds.cost_terms(s, 1_500, 4.0, 5, 35, 700, 500)
+
+
+@query("exemplar_query_g4")
+def _whole(s, d):
+    """All phases on the dynamic graph: rows only, as the sampler and the walk are no SQL."""
+    from path_by_example.plans.query import exemplar_query
+
+    a, t, n = EXEMPLARS["g4"]
+    return exemplar_query(built(s, d, "g4"), a, t, Params(max_len=n, z=100))[0]
+
+
+@query("samplers_g4")
+def _samplers(s, d):
+    """Mean distance of sampled confidences from the true ones, by sampler."""
+    from path_by_example.operators.automaton import Runner
+    from path_by_example.operators.ranking import _counters, estimates
+    from path_by_example.operators.sampling import SAMPLERS
+
+    g, m, _ = _exemplar(s, d, "g4", 1)
+    a, _, n = EXEMPLARS["g4"]
+    exact = written(baselines.true_confidences(g, m, a, n).select("v", F.col("confidence").alias("c")), "truth")
+    out = None
+    for name, make in SAMPLERS.items():
+        sampler = make(g, a, n)
+        got = estimates(_counters(sampler.draw(exact, 60, 1, 42), Runner(m)), sampler.sizes)
+        one = got.join(exact, "v").agg(F.avg(F.abs(F.col("confidence") - F.col("c"))).alias("error"), F.count(F.lit(1)).alias("nodes")).select(F.lit(name).alias("sampler"), "error", "nodes")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("workload_overall_g4")
+def _overall(s, d):
+    from path_by_example.plans import workloads as wl
+
+    return wl.table_of(s, wl.overall("g4", built(s, d, "g4"), 1, z=50))
+
+
+@query("workload_learners_g2")
+def _learners(s, d):
+    from path_by_example.plans import workloads as wl
+
+    return wl.table_of(s, wl.learner_comparison("g2", built(s, d, "g2"), 2))
+
+
+@query("workload_survey_g5")
+def _survey_graphs(s, d):
+    from path_by_example.plans import workloads as wl
+
+    return wl.table_of(s, wl.subgraph_survey("g5", built(s, d, "g5"), 4))
