@@ -1,0 +1,269 @@
+import hashlib
+import random
+import re
+import zlib
+
+import numpy as np
+import pytest
+
+from path_by_example.llm import chat, decontamination, line_crf, minhash, packing, permutation_search, sharding, substring, surrogates, warc
+from path_by_example.llm.registry import QUERIES, SQL
+from tests.conftest import DATA, same_rows
+
+DOC = "doc_id long, text string, extra string"
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+RNG = random.Random(3)
+VOCAB = ["".join(RNG.choice("abcdefgh") for _ in range(4)) for _ in range(400)]
+
+
+def prose(n, seed):
+    return " ".join(random.Random(seed).choice(VOCAB) for _ in range(n))
+
+
+ODD = [(1, None, "x"), (2, "", None), (3, " \n\t", "x"), (None, prose(80, 1), "x"), (4, prose(3000, 2), "x"), (5, prose(80, 5), "y"), (5, prose(80, 5), "y"), (6, "word", "z"), (7, "é ü　ß 漢字", "z")]
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    return spark.createDataFrame(ODD, DOC)
+
+
+@pytest.fixture(scope="module")
+def none(spark):
+    return spark.createDataFrame([], DOC)
+
+
+@pytest.mark.parametrize("name", sorted(SQL))
+def test_same_as_sql(spark, duck, name):
+    same_rows(QUERIES[name](spark, f"{DATA}/sf0.01"), duck.execute(SQL[name]))
+
+
+def test_sharding(spark, odd, none):
+    names = [f"s{i}" for i in range(7)]
+    owners = sharding.fill_slots(names, 211)
+    counts = [owners.count(i) for i in range(7)]
+    assert max(counts) - min(counts) <= 1
+    fewer = sharding.fill_slots(names[:-1], 211)
+    assert sum(a != b for a, b in zip(owners, fewer, strict=True) if a != 6) < 211 * 0.35
+    placed = sharding.assign_shards(odd.withColumnRenamed("extra", "slot"), "doc_id").collect()
+    assert len(placed) == len(ODD) and len({r.shard for r in placed if r.doc_id == 5}) == 1
+    assert sharding.assign_shards(none).count() == 0
+    with pytest.raises(ValueError):
+        sharding.fill_slots(names, 210)
+
+
+def test_chat(spark):
+    rows = [(1, 0, "system", "be\\brief <|end|>"), (1, 1, "user", None), (1, 2, "assistant", "<</SYS>>\\"), (1, 2, "assistant", "<</SYS>>\\"), (1, 3, None, "tail"), (2, 0, "user", "hi"), (None, 0, "assistant", "x</s>[INST]"), (3, 0, "r|>\nole", "a\n\nb")]
+    turns = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    made = chat.conversation_examples(turns)
+    assert made.filter("conv_id = 1").count() == 3
+    got = {r.conv_id: r for r in chat.read_back(made).collect()}
+    for conv in (1, 2, 3, None):
+        own = sorted([(t, r or "", x or "") for c, t, r, x in rows if c == conv])
+        assert got[conv].n_turns == len(own)
+        assert got[conv].turns_sha256 == hashlib.sha256("".join(f"{r}\n{x}\n" for _, r, x in own).encode()).hexdigest()
+        loss = "".join(x for _, r, x in own if r == "assistant")
+        assert (got[conv].loss_chars, got[conv].loss_sha256) == (len(loss), hashlib.sha256(loss.encode()).hexdigest())
+    assert chat.read_back(chat.conversation_examples(turns.filter("false"))).count() == 0
+
+
+def test_warc(spark):
+    odd_html = "a\r\n\r\nWARC/1.1\r\nWARC-Type: response\r\n\r\n"
+    rows = [(1, "http://a b\n", odd_html), (2, None, None), (3, "u", ""), (4, "v", odd_html), (4, "v", odd_html), (None, "w", "ü")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    for how in ("gzip", "none"):
+        got = warc.read_captures(spark, warc.write_captures(pages, compression=how)).collect()
+        assert sum(r.copies for r in got) == len(rows)
+        main = {r.page_id: r for r in got}
+        assert bytes(main["1"].main.payload) == b"" and main["1"].main.record_type == "revisit" and main["1"].refers_to_page_id == "4"
+        assert bytes(main["4"].main.payload).decode() == odd_html and main["4"].copies == 2
+        assert main["3"].main.record_type == "response" and main["2"].main.record_type == "revisit"
+        assert bytes(main[""].main.payload).decode() == "ü" and main["3"].request.record_type == "request"
+    assert warc.read_captures(spark, warc.write_captures(pages.filter("false"))).count() == 0
+
+
+def test_packing(spark, odd, none):
+    got = packing.packed_documents(odd).collect()
+    slow = packing._slow(packing._file("byte_bpe_50k.json"))
+    want = {}
+    for d, text, _ in ODD:
+        want[d] = [*slow.encode(text or "", add_special_tokens=False).ids, 2]
+    for r in got:
+        ids = want[r.doc_id][r.start : r.start + r.length]
+        assert len(ids) == r.length <= 1024 and zlib.crc32(np.array(ids, "<u4").tobytes()) == r.ids_crc32
+    assert sum(r.length for r in got) == sum(len(want[d]) for d, _, _ in ODD)
+    for s in {r.sequence_id for r in got}:
+        at = 0
+        for r in sorted((r for r in got if r.sequence_id == s), key=lambda r: r.offset):
+            assert r.offset == at
+            at += r.length
+        assert at <= 1024
+    assert packing.packed_documents(none).count() == 0
+    assert packing.token_ids("a" * 3000 + " x") == slow.encode("a" * 3000 + " x", add_special_tokens=False).ids
+    plan = packing.plan_bins({6: 2, 5: 1, 3: 1, 2: 2}, 10)
+    assert sum(t * sum(n * k for n, k in p.items()) for p, t in plan) == 24 and all(sum(n * k for n, k in p.items()) <= 10 for p, _ in plan)
+
+
+def test_permutation_search(spark):
+    rng = np.random.default_rng(0)
+    x = rng.standard_normal((900, 16)) * rng.uniform(0.5, 2, (900, 1))
+    x[500:800] = x[500]
+    rows = [(i, v.tolist()) for i, v in enumerate(x)] + [(1000, None), (1001, [0.0] * 16), (1002, [float("nan")] * 16), (1003, [None] * 16), (1004, [1.0])]
+    usable = permutation_search.usable_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), "vec_id", "embedding")
+    assert usable.count() == 900
+    got = {}
+    for r in permutation_search.search(usable, usable.id % 20 == 0).collect():
+        got.setdefault(r.query_id, []).append((r["rank"], r.vec_id, r.score))
+    hit = 0
+    for q in range(0, 900, 20):
+        score = (x * x[q]).sum(axis=1)
+        order = [j for j in np.lexsort((np.arange(900), -score)) if j != q][:20]
+        assert [r[0] for r in sorted(got[q])] == list(range(1, 21))
+        hit += len({r[1] for r in got[q]} & set(order))
+    assert hit / 900 >= 0.9
+    few = usable.filter("id < 5")
+    assert permutation_search.search(few, few.id == 0).count() == 4
+    assert permutation_search.search(few.filter("false"), few.id == 0).count() == 0
+
+
+def test_substring(spark, none):
+    shared = prose(70, 77)
+    docs = [(10, prose(60, 1) + " " + shared), (11, shared + " " + prose(30, 2)), (12, prose(20, 3) + "\n" + shared + "\n" + shared), (13, " ".join(["a"] * 120)), (14, " ".join(["a"] * 60)), (15, None), (16, ""), (None, shared), (17, " ".join(shared.split()[:49])), (18, prose(90, 9)), (18, prose(90, 9)), (19, prose(90, 9))]
+    got = sorted(map(repr, substring.remove_repeats(spark.createDataFrame(docs, "doc_id long, text string")).collect()))
+    first, want = {}, []
+    for d, t in docs:
+        if d is not None:
+            w = WORD.findall(t or "")
+            for i in range(len(w) - 49):
+                k = tuple(w[i : i + 50])
+                first[k] = min(first.get(k, d), d)
+    from pyspark.sql import Row
+
+    for d, t in docs:
+        w = WORD.findall(t or "")
+        gone = set()
+        for i in range(len(w) - 49):
+            if d is not None and first[tuple(w[i : i + 50])] < d:
+                gone.update(range(i, i + 50))
+        want.append(repr(Row(doc_id=d, n_words=len(w), n_removed=len(gone), kept=" ".join(x for i, x in enumerate(w) if i not in gone))))
+    assert got == sorted(want)
+    assert substring.remove_repeats(none).count() == 0
+
+
+def test_minhash(spark, odd, none):
+    base = prose(100, 5).split()
+    docs = [(20 + i, " ".join(base[:j] + ["new"] * (i % 4) + base[j + i % 4 :])) for i, j in enumerate(range(0, 90, 6))]
+    docs += [(50 + i, prose(40, 100 + i)) for i in range(10)] + [(d, t) for d, t, _ in ODD]
+    got = minhash.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string"), 3, 85).collect()
+    assert len(got) == len(docs)
+    sets = {}
+    for d, t in docs:
+        w = WORD.findall(re.sub("[A-Z]", lambda m: m.group().lower(), t or ""))
+        if d is not None:
+            sets[d] = {tuple(w[i : i + 3]) for i in range(len(w) - 2)} if len(w) > 2 else {tuple(w)} if w else set()
+    root = {d: d for d in sets}
+    for _ in sets:
+        for a in sets:
+            for b in sets:
+                if sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b]):
+                    root[a] = root[b] = min(root[a], root[b])
+    for r in got:
+        if r.doc_id is None:
+            assert r.component_id is None and r.kept
+        else:
+            assert (r.n_shingles, r.component_id, r.kept) == (len(sets[r.doc_id]), root[r.doc_id], root[r.doc_id] == r.doc_id)
+    assert minhash.near_duplicates(none, 3, 85).count() == 0
+
+
+def test_quality(spark, odd, none):
+    docs = [(i, "\n".join(prose(12, i * 9 + k).capitalize() + "." for k in range(5))) for i in range(60)] + [(100 + i, "\n".join("### $$$ " * 6 for _ in range(5))) for i in range(60)]
+    frame = spark.createDataFrame(docs, "doc_id long, text string")
+    labels = spark.createDataFrame([(d, int(d < 100)) for d, _ in docs] + [(1, None)], "doc_id long, quality int")
+    model = line_crf.fit_from(frame, labels)
+    scored = {r.doc_id: r.score for r in line_crf.with_quality(frame, model).collect()}
+    assert all((s >= 0.5) == (d < 100) for d, s in scored.items() if zlib.crc32(str(d).encode()) % 3 == 1)
+    assert line_crf.line_labels(frame, model).filter("good").count() == 300
+    rows = line_crf.with_quality(odd, model).collect()
+    assert len(rows) == len(ODD) and all(0 <= r.score <= 1 for r in rows) and rows[0].asDict().keys() == {"doc_id", "text", "extra", "score"}
+    assert line_crf.with_quality(none, model).count() == 0
+    blank = line_crf.fit_from(none, labels.filter("false"))
+    assert {r.score for r in line_crf.with_quality(odd, blank).collect()} == {0.5}
+
+
+def test_crf_passes_against_enumeration():
+    rng = np.random.default_rng(1)
+    margin, start, change = rng.standard_normal(4), 0.3, rng.standard_normal((2, 2))
+    total, good, pairs = 0.0, np.zeros(4), np.zeros((2, 2))
+    for code in range(16):
+        y = [code >> k & 1 for k in range(4)]
+        w = np.exp(sum(m * v for m, v in zip(margin, y, strict=True)) + start * y[0] + sum(change[a, b] for a, b in zip(y, y[1:], strict=False)))
+        total += w
+        good += w * np.array(y)
+        for a, b in zip(y, y[1:], strict=False):
+            pairs[a, b] += w
+    p, log_z, expected = line_crf._passes(margin, np.array([0, 4]), start, change)
+    assert np.allclose(p, good / total) and np.isclose(log_z, np.log(total)) and np.allclose(expected, pairs / total)
+
+
+def test_surrogates(spark, odd, none):
+    text = "Mr. John Smith, john.smith@mail.example.com or JOHN.SMITH@mail.example.com, +1 (988) 555-2485, 988-555-2485, 42.144.35.254, 4539 1488 0343 6467; token = \"0641917ea4e9feb9\" Mrs Smith"
+    docs = spark.createDataFrame([(1, text), (2, "mail john.smith@mail.example.com."), (3, "nothing in version 3.0")], "doc_id long, text string")
+    out = surrogates.with_surrogates(docs, entities_column="entities")
+    got = {r.doc_id: r for r in out.collect()}
+    for secret in ("Smith", "john.smith", "555-2485", "42.144.35.254", "1488", "0641917ea4e9feb9"):
+        assert secret.lower() not in (got[1].text + got[2].text).lower()
+    mails = re.findall(r"\S+@\S+\.com", got[1].text)
+    assert mails[0] == mails[1].rstrip(",").lower() + "" or mails[0].lower() == mails[1].rstrip(",").lower()
+    assert mails[0] in got[2].text and got[3].text == "nothing in version 3.0"
+    card = re.search(r"\d{4} \d{4} \d{4} \d{4}", got[1].text)[0].replace(" ", "")
+    assert surrogates._luhn(card[:-1]) == int(card[-1])
+    assert surrogates.surrogate_collisions(out).count() == 0
+    s = surrogates.Surrogates()
+    for kind, values in {"ssn": [f"{i:03d}-12-3456" for i in range(1, 300)], "ipv4": [f"10.0.{i}.7" for i in range(200)], "name": ["Müller", "Muller", *surrogates.GIVEN["latin", "f"]]}.items():
+        made = {s.of(kind, v) for v in values}
+        assert len(made) == len(values)
+    assert all(s.of("name", n) in surrogates.GIVEN["latin", "f"] and s.of("name", n) != n for n in surrogates.GIVEN["latin", "f"])
+    assert surrogates.with_surrogates(odd).count() == len(ODD) and surrogates.with_surrogates(none).count() == 0
+
+
+def test_decontamination(spark, odd, none):
+    items = [(1, prose(40, 501)), (2, prose(15, 502)), (3, None), (4, ""), (5, prose(150, 503)), (6, "one two three")]
+    changed = items[0][1].split()
+    for k in (3, 9, 15, 22, 30):
+        changed[k] = "other"
+    docs = [(1, prose(300, 1) + " " + items[0][1].upper() + " " + prose(50, 2)), (2, prose(90, 3) + " " + items[1][1]), (3, " ".join(changed)), (4, prose(400, 4)), (5, " ".join(items[4][1].split()[20:140])), (6, prose(30, 6) + " one two three " + prose(9, 7)), (7, None), (8, "")]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = {(r.doc_id, r.item_id) for r in decontamination.contamination(spark.createDataFrame(docs, "doc_id long, text string"), bench).collect()}
+    assert got == {(1, 1), (2, 2), (3, 1), (5, 5), (6, 6)}
+    kept = decontamination.without_contamination(odd, bench).collect()
+    assert len(kept) == len(ODD) and kept[0].asDict().keys() == {"doc_id", "text", "extra"}
+    assert decontamination.contamination(none, bench).count() == 0
+    assert decontamination.contamination(odd, bench.filter("false")).count() == 0
+
+
+def test_subsequences():
+    def plain(a, b):
+        row = [0] * (len(b) + 1)
+        for x in a:
+            last = 0
+            for j, y in enumerate(b):
+                last, row[j + 1] = row[j + 1], last + 1 if x == y else max(row[j + 1], row[j])
+        return row[-1]
+
+    rng = random.Random(4)
+    for _ in range(200):
+        a, b = ([rng.randrange(5) for _ in range(rng.randrange(1, 20))] for _ in range(2))
+        assert decontamination.common_subsequence(decontamination._masks(a), len(a), b) == plain(a, b)
+
+
+def test_pipeline(spark):
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{DATA}/sf0.001/documents.parquet")
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        after = stage(spark, docs, f"{DATA}/sf0.001")
+        assert after.columns == docs.columns, name
+        assert 0 < after.count() <= docs.count()
+        docs = after
+    packed = stage_rows = corpus_pipeline.STAGES[-1][1](spark, docs, "")
+    assert stage_rows.select("doc_id").distinct().count() == docs.count() and packed.count() >= docs.count()
