@@ -54,7 +54,7 @@ STAGES = [
     ("packing", pack_sequences),
 ]
 
-#: No stage but the first filter's shape is SQL: the stages are tested against brute-force versions.
+#: The line model, the latent space and the surrogates can't be written in SQL; operators are tested against brute force.
 ORACLE_SQL = None
 
 
