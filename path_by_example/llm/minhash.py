@@ -9,8 +9,10 @@ of the sets and a one-bit sketch of the signature leave open are confirmed on fu
 Stars alone could miss a link between two members that are not both near the centre, so buckets that
 still hold several components get more stars around other centres, and at last a round that is complete:
 members outside the component of the first centre against all members of other components. Shingles that no other document of such buckets has bound what a set can
-share: members that they rule out leave, and pairs that they, the sizes or the sketches rule out are
-never made. Links that share no bucket are missed with probability (1 - s**rows)**bands, below 1e-7 at the similarities used here.
+share: members that they rule out leave, and pairs that they, the sizes, the sketches or the parity
+bitmaps rule out are never made. A parity bitmap holds, for each of its bits, whether an odd number of
+a set's shingles hash to it; two bitmaps differ in at most as many bits as the sets differ in shingles,
+so that bound never loses a link. Links that share no bucket are missed with probability (1 - s**rows)**bands, below 1e-7 at the similarities used here.
 
 Components are found by star contractions on tables; nothing is collected.
 
@@ -34,6 +36,7 @@ BANDS, ROWS = 32, 4
 MORE_CENTRES = 3
 N_BINS = BANDS * ROWS
 SKETCH_BITS = N_BINS
+PARITY_WORDS = 16
 _ATTEMPTS = 64
 
 
@@ -132,6 +135,30 @@ def _may_link(a: str, b: str, percent: int) -> Column:
     return (low * 100 >= high * percent) & (differ("x") + differ("y") <= allowed)
 
 
+def parity_bitmaps(sets: DataFrame) -> DataFrame:
+    """(doc_id, n, w struct of longs): the size and the parity bitmap of every set."""
+    fields = [f"w{k}" for k in range(PARITY_WORDS)]
+    n_bits = 64 * PARITY_WORDS
+
+    def run(batches):
+        for batch in batches:
+            s = batch.column(1)
+            n = np.diff(s.offsets.to_numpy())
+            at = np.repeat(np.arange(len(n)), n) * n_bits + (s.flatten().to_numpy(zero_copy_only=False).view(U) % U(n_bits)).astype(np.int64)
+            odd = (np.bincount(at, minlength=len(n) * n_bits) & 1).astype(np.uint8).reshape(len(n), n_bits)
+            words = np.packbits(odd, axis=1).view(np.int64)
+            w = pa.StructArray.from_arrays([pa.array(np.ascontiguousarray(words[:, k])) for k in range(PARITY_WORDS)], fields)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), w], ["doc_id", "n", "w"])
+
+    return sets.select("doc_id", "s").mapInArrow(run, f"doc_id long, n long, w struct<{', '.join(f'{f}: long' for f in fields)}>")
+
+
+def _parity_allows(a: str, b: str, n: Column, percent: int) -> Column:
+    """Whether bitmaps ``a`` and ``b`` of sets with ``n`` shingles together leave a link open; exact, never a guess."""
+    differ = sum((F.bit_count(F.col(f"{a}.w{k}").bitwiseXOR(F.col(f"{b}.w{k}"))) for k in range(1, PARITY_WORDS)), F.bit_count(F.col(f"{a}.w0").bitwiseXOR(F.col(f"{b}.w0"))))
+    return differ * (100 + percent) <= n * (100 - percent)
+
+
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (u, v) whose full sets have 100 * |intersection| >= percent * |union|."""
     left, right = (sets.select(F.col("doc_id").alias(c), F.col("s").alias(f"s_{c}")) for c in "uv")
@@ -144,12 +171,12 @@ def _edge(a: str, b: str) -> list[Column]:
 
 
 def _common_shingles(sets: DataFrame, ids: DataFrame) -> DataFrame:
-    """(doc_id, n, c): the size of each of these sets, and how many of its shingles another of them has."""
+    """(doc_id, n, c, w): the size of each of these sets, how many of its shingles another of them has, and its parity bitmap."""
     some = sets.join(ids.hint("merge"), "doc_id", "left_semi")
     alone = some.select("doc_id", F.explode("s").alias("h")).groupBy("h").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("k")).filter("k = 1")
     own = alone.groupBy("doc_id").agg(F.count(F.lit(1)).alias("u"))
-    sized = some.select("doc_id", F.size("s").alias("n")).join(own, "doc_id", "left")
-    return sized.select("doc_id", "n", (F.col("n") - F.coalesce("u", F.lit(0))).alias("c"))
+    sized = parity_bitmaps(some).join(own, "doc_id", "left")
+    return sized.select("doc_id", "n", (F.col("n") - F.coalesce("u", F.lit(0))).alias("c"), "w")
 
 
 def _root_table(roots: DataFrame):
@@ -198,21 +225,22 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
 
     held = _open_buckets(members, roots)
     common = _common_shingles(sets, held.select(F.col("a.rep").alias("doc_id")).distinct())
-    able = common.filter(F.col("c") * 100 >= F.col("n") * percent).select(F.col("doc_id").alias("rep"), "c")
-    held = held.withColumn("rep", F.col("a.rep")).join(able.hint("merge"), "rep").select("key", "a", "c", "root")
+    able = common.filter(F.col("c") * 100 >= F.col("n") * percent).select(F.col("doc_id").alias("rep"), "c", "w")
+    held = held.withColumn("rep", F.col("a.rep")).join(able.hint("merge"), "rep").select("key", "a", "c", "w", "root")
     tested = edges
     for turn in range(MORE_CENTRES + 1):
         held = written(held if turn == 0 else _open_buckets(held, roots), "open")
         last = turn == MORE_CENTRES
         # a turn's centre is any member; the last turn meets the members outside the largest company's component with all others
         rank = F.struct(F.col("a.d"), F.col("a.o")) if last else F.struct(F.lit(0), F.xxhash64("key", "a.rep", F.lit(turn)))
-        centre = held.groupBy("key").agg(F.max(F.struct(rank.alias("r"), "a", "c", "root")).alias("b"))
+        centre = held.groupBy("key").agg(F.max(F.struct(rank.alias("r"), "a", "c", "w", "root")).alias("b"))
         one = held.join(centre.hint("merge"), "key").filter(F.col("root") != F.col("b.root"))
         if last:
-            one = one.select("key", "a", "c", "root").join(held.select(F.col("key").alias("k2"), F.struct("a", "c", "root").alias("b")), F.col("key") == F.col("k2"), "inner")
+            one = one.select("key", "a", "c", "w", "root").join(held.select(F.col("key").alias("k2"), F.struct("a", "c", "w", "root").alias("b")), F.col("key") == F.col("k2"), "inner")
         inner = F.least("c", "b.c")
         enough = inner * 100 >= (F.col("a.n") + F.col("b.a.n") - inner) * percent
-        pairs = one.select("a", F.col("b.a").alias("e"), "c", "b", "root").filter((F.col("root") != F.col("b.root")) & enough & _may_link("a", "e", percent))
+        near = _parity_allows("w", "b.w", F.col("a.n") + F.col("b.a.n"), percent)
+        pairs = one.select("a", F.col("b.a").alias("e"), "c", "w", "b", "root").filter((F.col("root") != F.col("b.root")) & enough & _may_link("a", "e", percent) & near)
         more = written(pairs.select(*_edge("a.rep", "e.rep")).distinct().join(tested, ["u", "v"], "left_anti"), "edges")
         if not more.isEmpty():
             tested = tested.unionByName(more)
