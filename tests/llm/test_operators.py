@@ -17,7 +17,7 @@ VOCAB = ["".join(RNG.choice("abcdefgh") for _ in range(4)) for _ in range(400)]
 
 
 def prose(n, seed):
-    return " ".join(random.Random(seed).choice(VOCAB) for _ in range(n))
+    return " ".join(random.Random(seed).choices(VOCAB, k=n))
 
 
 ODD = [(1, None, "x"), (2, "", None), (3, " \n\t", "x"), (None, prose(80, 1), "x"), (4, prose(3000, 2), "x"), (5, prose(80, 5), "y"), (5, prose(80, 5), "y"), (6, "word", "z"), (7, "é ü　ß 漢字", "z")]
@@ -175,6 +175,37 @@ def test_minhash(spark, odd, none):
     assert minhash.near_duplicates(none, 3, 85).count() == 0
 
 
+def test_minhash_group_around_the_threshold(spark):
+    """Copies of one text with scattered edits: most pairs lie just below the threshold, few above; the parity bound loses no link."""
+    rng, base = random.Random(8), prose(240, 77).split()
+    docs = []
+    for d in range(90):
+        words = base[:]
+        for at in rng.sample(range(len(words)), rng.choice([2, 3, 3, 4, 4, 5, 6])):
+            words[at] = f"w{rng.randrange(10**6)}"
+        docs.append((d, " ".join(words)))
+    sets = {d: {tuple(w[i : i + 3]) for i in range(len(w) - 2)} for d, t in docs for w in [t.split()]}
+    linked = {(a, b) for a in sets for b in sets if a < b and 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])}
+    root = {d: d for d in sets}
+    for _ in sets:
+        for a, b in linked:
+            root[a] = root[b] = min(root[a], root[b])
+    frame = spark.createDataFrame(docs, "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in minhash.near_duplicates(frame, 3, 85).collect()}
+    assert got == root and 1 < len(set(root.values())) < len(root)
+
+    w = minhash.parity_bitmaps(minhash.document_sets(frame, 3))
+    maps = {r.doc_id: (r.n, [x & (1 << 64) - 1 for x in r.w]) for r in w.collect()}
+    for a in sets:
+        for b in sets:
+            differ = sum((x ^ y).bit_count() for x, y in zip(maps[a][1], maps[b][1], strict=True))
+            assert maps[a][0] == len(sets[a]) and differ <= len(sets[a] ^ sets[b])
+    left, right = (w.select(*(minhash.F.col(c).alias(f"{c}_{k}") for c in ("doc_id", "n", "w"))) for k in "ab")
+    open_pairs = left.join(right, minhash.F.col("doc_id_a") < minhash.F.col("doc_id_b")).filter(minhash._parity_allows("w_a", "w_b", minhash.F.col("n_a") + minhash.F.col("n_b"), 85))
+    kept = {(r.doc_id_a, r.doc_id_b) for r in open_pairs.collect()}
+    assert linked <= kept and len(kept) < len(sets) * (len(sets) - 1) // 2
+
+
 def test_quality(spark, odd, none):
     docs = [(i, "\n".join(prose(12, i * 9 + k).capitalize() + "." for k in range(5))) for i in range(60)] + [(100 + i, "\n".join("### $$$ " * 6 for _ in range(5))) for i in range(60)]
     frame = spark.createDataFrame(docs, "doc_id long, text string")
