@@ -105,6 +105,11 @@ def _degree_tail(s, d):
     return gr.degree_tail(src.page_anchor_graph(s, d))
 
 
+@query("degree_hist_g1", f"WITH d AS (SELECT src, count(*) AS degree FROM ({EDGES['g1']}) GROUP BY src) SELECT degree, count(*) AS nodes FROM d GROUP BY degree")
+def _degree_hist(s, d):
+    return gr.degrees(src.BUILDERS["g1"](s, d)).groupBy("degree").agg(F.count(F.lit(1)).alias("nodes"))
+
+
 @query("label_hist_g2", "SELECT c_mktsegment AS label, count(*) AS n FROM customer GROUP BY 1")
 def _labels(s, d):
     return gr.label_histogram(src.copurchase_graph(s, d))
@@ -644,6 +649,20 @@ def _overall(s, d):
     return wl.table_of(s, wl.overall("g4", built(s, d, "g4"), 1, z=50))
 
 
+@query("workload_theta_g4")
+def _theta(s, d):
+    from path_by_example.plans import workloads as wl
+
+    return wl.table_of(s, wl.varied("g4", built(s, d, "g4"), "theta", (0.1, 0.5), 1, z=50))
+
+
+@query("workload_candidate_recall_g4")
+def _recall(s, d):
+    from path_by_example.plans import workloads as wl
+
+    return wl.table_of(s, wl.candidate_recall("g4", built(s, d, "g4"), 1))
+
+
 @query("workload_learners_g2")
 def _learners(s, d):
     from path_by_example.plans import workloads as wl

@@ -52,6 +52,8 @@ def exemplars(g: LabeledGraph, n: int, max_len: int, seed: int = 42) -> list[tup
 def _scores(truth, answer, exact, k: int) -> dict[str, float]:
     out = {r.metric: r.value for r in metrics.all_metrics(truth, answer, exact, k).collect()}
     out["true_nodes"], out["returned"] = float(truth.count()), float(answer.count())
+    # accuracy divides by k also where fewer than k nodes are true; this share does not
+    out["share_of_true"] = out["accuracy"] * k / out["true_nodes"] if out["true_nodes"] else None
     return out
 
 

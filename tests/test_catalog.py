@@ -6,7 +6,7 @@ from path_by_example.plans import catalog
 from tests.conftest import DATA, same_rows
 
 QUICK = [
-    "g1_edges", "g2_edges", "g3_edges", "g4_edges_tq", "g5_knn_edges" if "g5_knn_edges" in catalog.SQL else "g5_edges", "g6_edges", "g7_edges", "homophily_g7", "hops_g1", "trail_g4",
+    "g1_edges", "g2_edges", "g3_edges", "g4_edges_tq", "g5_knn_edges" if "g5_knn_edges" in catalog.SQL else "g5_edges", "g6_edges", "g7_edges", "homophily_g7", "degree_hist_g1", "hops_g1", "trail_g4",
     "paths_between_g2_bidirectional", "support_confidence_g4", "exhaustive_topk_g2", "tails2_roles", "tail_states_roles", "acceptance_join", "accept_ratio_by_ell",
     "stationary_6iter", "candidates_d2", "metric_kendall", "edge_cube", "asof_edges", "interval_edges", "stream_equiv", "udtf_prefixes", "roundtrip_csv",
 ]
