@@ -5,11 +5,11 @@ signature; an empty bin copies a bin drawn by a hash of its own number and of th
 densification). Bands of the signature are bucket keys. Texts with equal shingle sets are one class
 and only its smallest id goes on, so copies make no pairs. In every bucket all members are paired
 with one of them, its centre: a star, as many candidate edges as members. Candidates that the sizes
-of the sets and a one-bit sketch of the signature leave open are confirmed on full shingle sets.
+of the sets and their parity bitmaps leave open are confirmed on full shingle sets.
 Stars alone could miss a link between two members that are not both near the centre, so buckets that
 still hold several components get more stars around other centres, and at last a round that is complete:
 members outside the component of the first centre against all members of other components. Shingles that no other document of such buckets has bound what a set can
-share: members that they rule out leave, and pairs that they, the sizes, the sketches or the parity
+share: members that they rule out leave, and pairs that they, the sizes or the parity
 bitmaps rule out are never made. A parity bitmap holds, for each of its bits, whether an odd number of
 a set's shingles hash to it; two bitmaps differ in at most as many bits as the sets differ in shingles,
 so that bound never loses a link. Links that share no bucket are missed with probability (1 - s**rows)**bands, below 1e-7 at the similarities used here.
@@ -35,7 +35,6 @@ from path_by_example.llm.words import U, in_chunks, mix, window_hashes, words_of
 BANDS, ROWS = 32, 4
 MORE_CENTRES = 3
 N_BINS = BANDS * ROWS
-SKETCH_BITS = N_BINS
 PARITY_WORDS = 16
 _ATTEMPTS = 64
 
@@ -86,14 +85,8 @@ def band_keys(sign: np.ndarray, bands: int = BANDS, rows: int = ROWS) -> np.ndar
     return mix(keys ^ np.arange(bands, dtype=U), 99)
 
 
-def _sketch(sign: np.ndarray) -> np.ndarray:
-    """One bit of each bin, packed in 64-bit words."""
-    bits = (mix(sign, 5) & U(1)).astype(np.uint8)
-    return np.packbits(bits, axis=1).view(np.int64)
-
-
 def document_signatures(docs: DataFrame, size: int) -> DataFrame:
-    """(doc_id, n, lo, hi, keys array<long>, x, y): size, 128-bit hash, bucket keys and sketch of every set."""
+    """(doc_id, n, lo, hi, keys array<long>): size, 128-bit hash and bucket keys of every set."""
 
     def run(batches):
         for batch in in_chunks(batches, 1):
@@ -101,15 +94,14 @@ def document_signatures(docs: DataFrame, size: int) -> DataFrame:
             sign = signatures(sets)
             n = np.array([len(s) for s in sets])
             sums = [np.array([mix(s, salt).sum(dtype=U) for s in sets], U).view(np.int64) for salt in (11, 12)]
-            sketch = _sketch(sign)
             keys = band_keys(sign).view(np.int64).ravel()
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n, pa.int64()), *map(pa.array, sums), pa.ListArray.from_arrays(np.arange(0, len(keys) + 1, BANDS, dtype=np.int32), keys), pa.array(sketch[:, 0]), pa.array(sketch[:, 1])],
-                ["doc_id", "n", "lo", "hi", "keys", "x", "y"],
+                [batch.column(0), pa.array(n, pa.int64()), *map(pa.array, sums), pa.ListArray.from_arrays(np.arange(0, len(keys) + 1, BANDS, dtype=np.int32), keys)],
+                ["doc_id", "n", "lo", "hi", "keys"],
             )
 
     plain = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    return plain.mapInArrow(run, "doc_id long, n long, lo long, hi long, keys array<long>, x long, y long")
+    return plain.mapInArrow(run, "doc_id long, n long, lo long, hi long, keys array<long>")
 
 
 def document_sets(docs: DataFrame, size: int) -> DataFrame:
@@ -126,13 +118,9 @@ def document_sets(docs: DataFrame, size: int) -> DataFrame:
 
 
 def _may_link(a: str, b: str, percent: int) -> Column:
-    """What sizes and sketches leave open. Linked sets differ in (1 - s) / 2 of the bits; the allowance is over six deviations more."""
-    s = percent / 100
-    mean = (1 - s) / 2 * SKETCH_BITS
-    allowed = int(mean + 6.5 * (mean * (1 + s) / 2) ** 0.5) + 1
+    """What sizes leave open."""
     low, high = F.least(f"{a}.n", f"{b}.n"), F.greatest(f"{a}.n", f"{b}.n")
-    differ = lambda c: F.bit_count(F.col(f"{a}.{c}").bitwiseXOR(F.col(f"{b}.{c}")))
-    return (low * 100 >= high * percent) & (differ("x") + differ("y") <= allowed)
+    return low * 100 >= high * percent
 
 
 def parity_bitmaps(sets: DataFrame) -> DataFrame:
@@ -159,6 +147,13 @@ def _parity_allows(a: str, b: str, n: Column, percent: int) -> Column:
     return differ * (100 + percent) <= n * (100 - percent)
 
 
+def parity_open(pairs: DataFrame, maps: DataFrame, percent: int) -> DataFrame:
+    """The pairs (u, v) whose bitmaps leave a link open."""
+    left, right = (maps.select(F.col("doc_id").alias(c), F.col("n").alias(f"n_{c}"), F.col("w").alias(f"w_{c}")) for c in "uv")
+    met = pairs.join(left.hint("merge"), "u").join(right.hint("merge"), "v")
+    return met.filter(_parity_allows("w_u", "w_v", F.col("n_u") + F.col("n_v"), percent)).select("u", "v")
+
+
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (u, v) whose full sets have 100 * |intersection| >= percent * |union|."""
     left, right = (sets.select(F.col("doc_id").alias(c), F.col("s").alias(f"s_{c}")) for c in "uv")
@@ -199,7 +194,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     sign = written(document_signatures(docs, size), "signatures")
     nodes = sign.filter((F.col("n") > 0) & F.col("doc_id").isNotNull())
-    one = F.struct(F.col("doc_id").alias("rep"), "n", "x", "y", "keys")
+    one = F.struct(F.col("doc_id").alias("rep"), "n", "keys")
     reps = written(nodes.groupBy("lo", "hi", "n").agg(F.min(one).alias("m")).select("lo", "hi", "m.*"), "classes")
     classes = reps.select("lo", "hi", "n", "rep")
 
@@ -208,8 +203,8 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
     live = written(rows.join(shared.hint("merge"), "key"), "buckets")
     # The member with most company in its buckets is the best centre: an original rather than one of its copies.
     company = live.groupBy("rep").agg(F.sum("k").alias("d"))
-    member = F.struct("d", F.xxhash64("rep").alias("o"), "rep", "n", "x", "y")
-    seen = reps.select("rep", "n", "x", "y").join(company.hint("merge"), "rep").select("rep", member.alias("a"))
+    member = F.struct("d", F.xxhash64("rep").alias("o"), "rep", "n")
+    seen = reps.select("rep", "n").join(company.hint("merge"), "rep").select("rep", member.alias("a"))
     members = written(live.select("key", "rep").join(seen.hint("merge"), "rep").select("key", "a"), "members")
     centres = members.groupBy("key").agg(F.max("a").alias("b"))
     starred = written(members.join(centres.hint("merge"), "key"), "stars")
@@ -220,7 +215,8 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
     sets = written(document_sets(docs.join(wanted.hint("merge"), "doc_id", "left_semi"), size), "sets")
     repeated = nodes.groupBy("doc_id").agg(F.min("lo").alias("p"), F.max("lo").alias("q")).filter("p <> q").select("doc_id")
     same = nodes.join(repeated, "doc_id").join(classes, ["lo", "hi", "n"]).select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
-    links = written(confirmed(edges, sets, percent).unionByName(same), "confirmed")
+    close = written(parity_open(edges, parity_bitmaps(sets), percent), "open")
+    links = written(confirmed(close, sets, percent).unionByName(same), "confirmed")
     roots = components(links)
 
     held = _open_buckets(members, roots)

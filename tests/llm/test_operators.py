@@ -206,6 +206,20 @@ def test_minhash_group_around_the_threshold(spark):
     assert linked <= kept and len(kept) < len(sets) * (len(sets) - 1) // 2
 
 
+def test_minhash_short_texts(spark):
+    """Pairs of texts of 6 to 15 words around the threshold, against brute force: no bound drops a link between small sets."""
+    rng, docs = random.Random(12), []
+    for pair in range(3000):
+        n = 6 if pair % 2 else rng.randrange(6, 16)
+        words = [f"p{pair}w{k}" for k in range(n)]
+        other = [*words, f"p{pair}x"] if rng.random() < 0.8 else ["x", *words[1:], "y"]
+        docs += [(2 * pair, " ".join(words)), (2 * pair + 1, " ".join(other))]
+    sets = {d: {tuple(w[i : i + 3]) for i in range(len(w) - 2)} for d, t in docs for w in [t.split()]}
+    linked = {a for a in range(0, len(docs), 2) if 100 * len(sets[a] & sets[a + 1]) >= 80 * len(sets[a] | sets[a + 1])}
+    got = {r.doc_id: r.component_id for r in minhash.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string"), 3, 80).collect()}
+    assert {a for a in range(0, len(docs), 2) if got[a] == got[a + 1]} == linked and 1000 < len(linked) < 3000
+
+
 def test_quality(spark, odd, none):
     docs = [(i, "\n".join(prose(12, i * 9 + k).capitalize() + "." for k in range(5))) for i in range(60)] + [(100 + i, "\n".join("### $$$ " * 6 for _ in range(5))) for i in range(60)]
     frame = spark.createDataFrame(docs, "doc_id long, text string")
