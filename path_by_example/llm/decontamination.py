@@ -10,8 +10,10 @@ decided on words: the longest common subsequence of passage and surroundings mus
 of the passage, or ``paraphrase`` of it together with the answer (the ``answer`` column of the benchmark
 if it has one, else the most distinctive third of the passage's words).
 
-The benchmark is handled in groups of ``GROUP_ITEMS`` items, each with a space of its own; what is
-broadcast is bounded by a group (``GROUPS_A_PASS`` groups go through the documents at once).
+The benchmark is read in groups of ``GROUP_ITEMS`` items, whose passages are cut into runs of at most
+``RANK``, each with a space of its own: a space is as wide as its passages are many, so none of them is left
+without a place in it, whatever its words. What is broadcast is bounded by ``SPACES_A_PASS`` spaces that go through
+the documents at once; an item's passages may lie in several spaces, and its best verdict counts.
 
 Words are lower-cased runs of letters and digits (all non-ASCII characters count as letters). Defined
 results: null and empty texts match nothing, on either side; passages of fewer than ``SHORT`` words
@@ -36,7 +38,7 @@ RANK, OVERSAMPLE = 128, 16
 PASSAGE, STEP, SHORT = 64, 32, 8
 CLASSES = (8, 16, 32, 64)
 COSINE, VERBATIM, PARAPHRASE, ANSWER = 0.5, 0.8, 0.5, 0.75
-GROUP_ITEMS, GROUPS_A_PASS = 1024, 8
+GROUP_ITEMS, SPACES_A_PASS = 1024, 32
 _SUB = 1 << 14
 
 
@@ -164,11 +166,11 @@ def spaces(docs: DataFrame, benchmark: DataFrame) -> list[Space]:
     for g in range(n_groups):
         part = items if n_groups == 1 else items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(n_groups)) == g)
         passages = passages_of([tuple(r) for r in part.collect()])
-        if passages:
-            terms = np.unique(np.array([w for p in passages for w in p.words], U))
-            made.append(Space(passages, terms, np.zeros(0)))
-    for a in range(0, len(made), GROUPS_A_PASS):
-        some = made[a : a + GROUPS_A_PASS]
+        for a in range(0, len(passages), RANK):
+            some = passages[a : a + RANK]
+            terms = np.unique(np.array([w for p in some for w in p.words], U))
+            made.append(Space(some, terms, np.zeros(0)))
+    for some in passes(made):
         counts, total = document_frequencies(docs, [s.terms for s in some])
         for space, df in zip(some, counts, strict=True):
             space.idf = np.log((1 + total + len(space.passages)) / (1 + df)) + 0.05
@@ -176,6 +178,18 @@ def spaces(docs: DataFrame, benchmark: DataFrame) -> list[Space]:
     return made
 
 
+def passes(made: list[Space]) -> list[list[Space]]:
+    """Runs of about ``SPACES_A_PASS`` spaces; an item whose passages lie in neighbouring spaces is not parted."""
+    out: list[list[Space]] = []
+    for space in made:
+        parted = out and out[-1][-1].passages[-1].item == space.passages[0].item
+        if out and (len(out[-1]) < SPACES_A_PASS or parted):
+            out[-1].append(space)
+        else:
+            out.append([space])
+    return out
+
+
 def _finish(spark: SparkSession, space: Space) -> None:
     rows = [_weights(space, p.words) for p in space.passages]
     right = randomised_svd(spark, rows, len(space.terms))
@@ -295,6 +309,15 @@ def matches(space: Space, texts: pa.Array, cosine: float = COSINE) -> dict[tuple
     return out
 
 
+def best_matches(some: list[Space], texts: pa.Array) -> dict[tuple[int, int], tuple[float, bool]]:
+    """``matches`` over several spaces, one verdict for each text and item."""
+    out: dict[tuple[int, int], tuple[float, bool]] = {}
+    for space in some:
+        for at, found in matches(space, texts).items():
+            out[at] = max(out.get(at, found), found)
+    return out
+
+
 def contamination(docs: DataFrame, benchmark: DataFrame, made: list[Space] | None = None) -> DataFrame:
     """(doc_id, item_id, found, answered, verbatim) of documents that hold a benchmark item."""
     spark = docs.sparkSession
@@ -302,12 +325,12 @@ def contamination(docs: DataFrame, benchmark: DataFrame, made: list[Space] | Non
     kind = "doc_id long, item_id long, found double, answered boolean, verbatim boolean"
     out = spark.createDataFrame([], kind)
     plain = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    for a in range(0, len(made), GROUPS_A_PASS):
-        shared = spark.sparkContext.broadcast(made[a : a + GROUPS_A_PASS])
+    for some in passes(made):
+        shared = spark.sparkContext.broadcast(some)
 
         def judge(batches, shared=shared):
             for batch in in_chunks(batches, 1):
-                found = [(k, item, *v) for s in shared.value for (k, item), v in matches(s, batch.column(1)).items()]
+                found = [(k, item, *v) for (k, item), v in best_matches(shared.value, batch.column(1)).items()]
                 if found:
                     at, item, share, answered = (list(c) for c in zip(*found, strict=True))
                     yield pa.RecordBatch.from_arrays(
@@ -325,14 +348,13 @@ def without_contamination(docs: DataFrame, benchmark: DataFrame, text: str = "te
     made = spaces(docs.select(F.col(text).alias("text")), benchmark)
     at = docs.columns.index(text)
     out = docs
-    for a in range(0, len(made), GROUPS_A_PASS):
-        shared = spark.sparkContext.broadcast(made[a : a + GROUPS_A_PASS])
+    for some in passes(made):
+        shared = spark.sparkContext.broadcast(some)
 
         def sift(batches, shared=shared):
             for batch in in_chunks(batches, at):
                 keep = np.ones(batch.num_rows, bool)
-                for s in shared.value:
-                    keep[[k for k, _ in matches(s, batch.column(at))]] = False
+                keep[[k for k, _ in best_matches(shared.value, batch.column(at))]] = False
                 yield batch.filter(pa.array(keep))
 
         out = out.mapInArrow(sift, docs.schema)

@@ -286,6 +286,30 @@ def test_decontamination(spark, odd, none):
     assert decontamination.contamination(odd, bench.filter("false")).count() == 0
 
 
+def test_decontamination_of_many_items(spark):
+    """Items in words of their own beside several hundred that share words in threes, and one of many passages, which is found once."""
+    rng = random.Random(6)
+    shared = [[f"g{g}w{k}" for k in range(40)] for g in range(200)]
+    items = [(3 * g + k, " ".join(rng.sample(words, 40))) for g, words in enumerate(shared) for k in range(3)]
+    lone = [(1000 + i, " ".join(f"i{i}w{k}" for k in range(33))) for i in range(20)] + [(2000, prose(4300, 999))]
+    around = lambda: " ".join(rng.choice(rng.choice(shared)) if k % 2 else f"g{rng.randrange(200)}w0" for k in range(40))
+    docs = [(i, f"{around()} {t} {around()}") for i, t in lone]
+    schema = "long, text string"
+    got = [(r.doc_id, r.item_id) for r in decontamination.contamination(spark.createDataFrame(docs, f"doc_id {schema}"), spark.createDataFrame(items + lone, f"item_id {schema}")).collect()]
+    assert sorted(got) == [(i, i) for i, _ in lone]
+
+
+def test_space_covers_its_passages(spark, none):
+    """Every passage keeps its length in the latent space, as its space is as wide as its passages are many."""
+    items = [(i, " ".join(f"i{i}w{k}" for k in range(10))) for i in range(300)]
+    made = decontamination.spaces(none, spark.createDataFrame(items, "item_id long, text string"))
+    for space in made:
+        for p in space.passages:
+            at = np.searchsorted(space.terms, np.array(p.words, np.uint64))
+            assert np.linalg.norm(space.vectors[at].sum(axis=0)) > 0.99 * np.linalg.norm(space.idf[at])
+    assert sum(len(s.passages) for s in made) == 300
+
+
 def test_subsequences():
     def plain(a, b):
         row = [0] * (len(b) + 1)
