@@ -3,15 +3,18 @@
 Every line of a text gets one of two labels, bad (0) or good (1). A line's features are measured on
 its bytes and words, and it also sees the features of the lines before and after it. Emission
 weights, start weights and a 2 x 2 transition table are fitted by maximum likelihood on a bounded
-sample of labelled documents, whose lines all carry the label of their document. A document's score
-is the mean of its lines' forward-backward marginals for good, weighted by line length; the passes
-run over all documents of a batch at once, step by step along the lines.
+sample of labelled documents, whose lines carry the label of their document, and on as many mixed ones:
+a block of lines of a document of the other label is laid into each, so that the chain sees where good
+lines end and bad ones begin. A document's score is the mean of its lines' forward-backward marginals for
+good, weighted by line length; the passes run over all documents of a batch at once, step by step along
+the lines.
 
-Parameters: ``sample_docs`` labelled documents with the smallest key hash, of at most ``sample_lines``
-lines each, are used for fitting; everything else covers whole texts.
+Parameters: ``sample_docs`` labelled documents with the smallest key hash are used for fitting, whole;
+everything else covers whole texts of all documents.
 
 Defined results: a null or empty text is one empty line; without labelled rows the score is 0.5; null
-labels are not used; a document labelled more than once counts once for each of its labels.
+labels are not used; a document labelled more than once counts once for each of its labels; rows that
+repeat score alike; an input column named like the score is replaced by it, other columns pass through.
 """
 
 from __future__ import annotations
@@ -28,7 +31,7 @@ from pyspark.sql import types as T
 from path_by_example.llm.storage import table
 from path_by_example.llm.words import in_chunks, words_of
 
-SAMPLE_DOCS, SAMPLE_LINES = 2500, 300
+SAMPLE_DOCS = 2500
 RIDGE = 2.0
 _KINDS = 7  # lower-case and other letters, upper case, digits, marks of sentences, shouts, white space, symbols
 N_OWN = 13
@@ -108,12 +111,18 @@ def line_features(texts: pa.Array) -> Lines:
         ],
         axis=1,
     )
+    return Lines(first, size, with_neighbours(own, first))
+
+
+def with_neighbours(own: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """The lines' own features, those of the lines before and after, and whether a line opens or closes its text."""
+    last = first[1:] - 1
     before, after = np.zeros_like(own), np.zeros_like(own)
     before[1:], after[:-1] = own[:-1], own[1:]
     opens, closes = np.zeros(len(own)), np.zeros(len(own))
     opens[first[:-1]], closes[last] = 1, 1
     before[first[:-1]], after[last] = 0, 0
-    return Lines(first, size, np.hstack([own, before, after, opens[:, None], closes[:, None]]))
+    return np.hstack([own, before, after, opens[:, None], closes[:, None]])
 
 
 @dataclass
@@ -195,20 +204,40 @@ def _minimized(f, x: np.ndarray, steps: int = 80, memory: int = 8) -> np.ndarray
     return x
 
 
-def fit(lines: Lines, labels: np.ndarray) -> LineModel:
-    """``labels``: 0 or 1 for every text."""
+def mixed_documents(own: list[np.ndarray], labels: np.ndarray, block: int = 20, seed: int = 5) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(own features, line labels): into every text goes a block of at most ``block`` lines of a text of the other label."""
+    rng = np.random.default_rng(seed)
+    of = [np.flatnonzero(labels == k) for k in (0, 1)]
+    made = []
+    for k, lines in enumerate(own):
+        others = of[1 - labels[k]]
+        if not len(others):
+            continue
+        other = own[others[rng.integers(len(others))]]
+        n = int(rng.integers(1, min(block, len(other)) + 1))
+        a, at = int(rng.integers(len(other) - n + 1)), int(rng.integers(len(lines) + 1))
+        y = np.full(len(lines) + n, labels[k])
+        y[at : at + n] = 1 - labels[k]
+        made.append((np.concatenate([lines[:at], other[a : a + n], lines[at:]]), y))
+    return made
+
+
+def fit(lines: Lines, y: np.ndarray) -> LineModel:
+    """``y``: 0 or 1 for every line."""
     n = lines.features.shape[1]
-    if not len(labels):
+    if not len(y):
         return LineModel(np.zeros(n), np.ones(n), np.zeros(n), 0.0, 0.0, np.zeros((2, 2)))
     mean, scale = lines.features.mean(axis=0), lines.features.std(axis=0)
     scale = np.where(scale > 1e-9, scale, 1.0)
     x = (lines.features - mean) / scale
-    y = np.repeat(labels.astype(float), np.diff(lines.first))
+    y = y.astype(float)
     opens = lines.first[:-1]
-    inner = np.diff(lines.first) - 1
+    follows = np.ones(len(y), bool)
+    follows[opens] = False
+    after = np.flatnonzero(follows)
     seen = np.zeros((2, 2))
-    for k in (0, 1):
-        seen[k, k] = inner[labels == k].sum()
+    np.add.at(seen, (y[after - 1].astype(int), y[after].astype(int)), 1)
+    n_docs = len(opens)
 
     def loss(p: np.ndarray):
         weight, bias, start, change = p[:n], p[n], p[n + 1], p[n + 2 :].reshape(2, 2)
@@ -217,7 +246,7 @@ def fit(lines: Lines, labels: np.ndarray) -> LineModel:
         score = (y * margin).sum() + start * y[opens].sum() + (seen * change).sum()
         gap = good - y
         slope = np.concatenate([x.T @ gap, [gap.sum(), gap[opens].sum()], (pairs - seen).ravel()])
-        return (log_z - score + RIDGE / 2 * (p @ p)) / len(labels), (slope + RIDGE * p) / len(labels)
+        return (log_z - score + RIDGE / 2 * (p @ p)) / n_docs, (slope + RIDGE * p) / n_docs
 
     p = _minimized(loss, np.zeros(n + 6))
     return LineModel(mean, scale, p[:n], float(p[n]), float(p[n + 1]), p[n + 2 :].reshape(2, 2))
@@ -229,25 +258,29 @@ def is_held_out(key: str | Column) -> Column:
     return F.coalesce(F.crc32(text) % 3 == 1, F.lit(False))
 
 
-def fit_from(docs: DataFrame, labels: DataFrame, label: str = "quality", sample_docs: int = SAMPLE_DOCS, sample_lines: int = SAMPLE_LINES) -> LineModel:
+def fit_from(docs: DataFrame, labels: DataFrame, label: str = "quality", sample_docs: int = SAMPLE_DOCS) -> LineModel:
     """Learn from the labelled documents that are not held out."""
     usable = labels.filter(~is_held_out("doc_id") & F.col("doc_id").isNotNull() & F.col(label).isin(0, 1))
     drawn = usable.select("doc_id", F.col(label).cast("int").alias("y")).orderBy(F.xxhash64("doc_id"), "doc_id", "y").limit(sample_docs)
-    n_lines = F.length("text") - F.length(F.replace("text", F.lit("\n"), F.lit(""))) + 1
     chosen = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(F.broadcast(drawn), "doc_id")
 
     def measure(batches):
         for batch in in_chunks(batches, 1):
             lines = line_features(batch.column(1))
-            cut = [lines.features[a:b].astype(np.float32).tobytes() for a, b in zip(lines.first[:-1], lines.first[1:], strict=True)]
+            own = lines.features[:, :N_OWN].astype(np.float32)
+            cut = [own[a:b].tobytes() for a, b in zip(lines.first[:-1], lines.first[1:], strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(cut, pa.binary())], ["y", "f"])
 
-    rows = chosen.filter(n_lines <= sample_lines).select("y", "text").mapInArrow(measure, "y int, f binary").collect()
-    rows.sort(key=lambda r: bytes(r.f))
-    parts = [np.frombuffer(r.f, np.float32).reshape(-1, N_FEATURES) for r in rows]
-    first = np.cumsum([0, *map(len, parts)])
-    whole = np.concatenate([*parts, np.zeros((0, N_FEATURES))]).astype(float)
-    return fit(Lines(first, np.zeros(len(whole)), whole), np.array([r.y for r in rows], int))
+    rows = chosen.select("y", "text").mapInArrow(measure, "y int, f binary").collect()
+    rows.sort(key=lambda r: (bytes(r.f), r.y))
+    own = [np.frombuffer(r.f, np.float32).reshape(-1, N_OWN).astype(float) for r in rows]
+    labelled = np.array([r.y for r in rows], int)
+    parts = [(x, np.full(len(x), k)) for x, k in zip(own, labelled, strict=True)] + mixed_documents(own, labelled)
+    first = np.cumsum([0, *(len(x) for x, _ in parts)])
+    whole = np.concatenate([*(x for x, _ in parts), np.zeros((0, N_OWN))])
+    y = np.concatenate([*(k for _, k in parts), np.zeros(0, int)])
+    features = with_neighbours(whole, first) if len(whole) else np.zeros((0, N_FEATURES))
+    return fit(Lines(first, np.zeros(len(whole)), features), y)
 
 
 def document_scores(lines: Lines, model: LineModel) -> tuple[np.ndarray, np.ndarray]:

@@ -10,8 +10,9 @@ interchangeable; each gets a rank among them (counted per salted group and offse
 the groups before, so that a length that very many pieces share is never in one task) and takes the
 place that the plan gives to that rank.
 
-Ids are those of the byte-level BPE vocabulary; the same merges are run by a faster library, and texts
-with runs on which it slows down by the slower one. Strings that look like special tokens are text.
+Ids are those that the ``tokenizers`` library gives for the byte-level BPE file, added tokens of the file
+included where a text spells them. The same merges are run by a faster library with equal ids; runs without
+a break, on which its time is quadratic, go to the ``tokenizers`` library itself.
 
 Defined results: a null text is empty, so one end token; an empty frame has no pieces; rows that
 repeat a doc_id are documents of their own; extra columns are ignored.
@@ -21,6 +22,7 @@ from __future__ import annotations
 
 import base64
 import functools
+import json
 import re
 import zlib
 
@@ -32,6 +34,7 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from path_by_example.llm.storage import table, written
+from path_by_example.llm.words import in_chunks
 
 CAPACITY, END_ID = 1024, 2
 _LONG_RUN = re.compile(r"\S{1500}|\s{1500}")
@@ -44,22 +47,22 @@ def _file(name: str) -> str:
 
 
 @functools.cache
-def _fast(path: str):
+def _fast(path: str, whole: str):
     from path_by_example import _tokenizer_assets
     import tiktoken
 
     with open(path, "rb") as lines:
         ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
-    return tiktoken.Encoding("byte-bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    with open(whole, encoding="utf-8") as text:
+        added = {t["content"]: t["id"] for t in json.load(text)["added_tokens"]}
+    return tiktoken.Encoding("byte-bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=added)
 
 
 @functools.cache
 def _slow(path: str):
     from tokenizers import Tokenizer
 
-    made = Tokenizer.from_file(path)
-    made.encode_special_tokens = True
-    return made
+    return Tokenizer.from_file(path)
 
 
 def token_ids(text: str, vocabulary: tuple[str, str] | None = None) -> list[int]:
@@ -67,7 +70,7 @@ def token_ids(text: str, vocabulary: tuple[str, str] | None = None) -> list[int]
     ranks, whole = vocabulary or (_file("byte_bpe_50k.tiktoken"), _file("byte_bpe_50k.json"))
     if len(text) >= 1500 and _LONG_RUN.search(text):
         return _slow(whole).encode(text, add_special_tokens=False).ids
-    return _fast(ranks).encode_ordinary(text)
+    return _fast(ranks, whole).encode(text, allowed_special="all")
 
 
 def cut(n: int, capacity: int = CAPACITY) -> list[tuple[int, int]]:
@@ -80,7 +83,7 @@ def token_pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID
     """(doc_id, piece, start, length, ids_crc32) of every document."""
 
     def tokenize(batches):
-        for batch in batches:
+        for batch in in_chunks(batches, 1):
             ids_of, rows = batch.column(0), []
             for k, text in enumerate(batch.column(1)):
                 ids = np.array([*token_ids(text.as_py() or "", vocabulary), end_id], dtype="<u4")

@@ -4,16 +4,21 @@ A capture is three records: a request, a response (or, for a payload another pag
 revisit) and a metadata record; request and metadata name the main record in WARC-Concurrent-To.
 ``write_captures`` builds the records as strings and lets Spark's text writer put them down, on any
 file system Spark can write: a record ends in CR LF CR LF, the last LF being the writer's line end.
-``read_records`` takes archives whole through Spark's binary reader, plain or gzip (one member or
-one a record), and walks them by Content-Length, so a payload may hold anything. Files are bounded
-by ``records_per_file``. ``assemble`` groups the records of a capture by concurrent-to identifier
+``read_records`` takes archives through Spark's binary reader, plain or gzip (one member or one a
+record), unpacks them piece by piece and walks them by Content-Length, so a payload may hold anything and
+a task holds the packed file and one record. Files are bounded by records and, through them, by bytes:
+captures with payloads over ``LARGE`` bytes go to files of fewer records. ``assemble`` groups the records of a capture by concurrent-to identifier
 with partial aggregates only: no task gathers the records of a hot page or payload.
 
 Defined results: a null html is an empty payload; a null url is written as ``urn:page:`` and the
 page_id, and white space or control characters in a url are percent-encoded; a null page_id is
 written as an empty field and comes back null. Rows that repeat page_id, url and html have one
 record identifier and come back as often as they were put in; rows that share only the page_id are
-captures of their own. Of equal payloads the largest (page_id, url) is the response, nulls last.
+captures of their own. Of equal payloads the largest (page_id, url) is the response, nulls last. Damage
+in an archive ends no job: a record whose header is cut or states no length, or whose block or gzip member
+is cut short, comes back with ``damage`` saying so and with what there is of it, reading goes on at the next
+record, and ``assemble`` leaves damaged records out. Bytes between records are passed over. Other columns
+of pages are not read.
 """
 
 from __future__ import annotations
@@ -31,7 +36,8 @@ from pyspark.sql import functions as F
 from path_by_example.llm.storage import new_path, table
 
 DATE = "2024-01-01T00:00:00Z"
-RECORDS_PER_FILE = 12_000
+RECORDS_PER_FILE, LARGE, FILE_BYTES = 12_000, 1 << 17, 1 << 29
+_PIECE = 1 << 20
 CRLF = "\r\n"
 
 
@@ -117,62 +123,132 @@ def capture_records(pages: DataFrame, dedupe_from: int = 0) -> DataFrame:
         F.concat(F.lit("pageId: "), text(F.col("page_id")), F.lit(f"{CRLF}refersToPageId: "),
                  F.when(again, text(F.col("origin.page_id"))).otherwise(""), F.lit(CRLF)),
     )
-    return row.select(F.array(request, main, metadata).alias("records"))
+    return row.select(F.array(request, main, metadata).alias("records"), F.col("bytes").alias("payload_bytes"))
 
 
 def write_captures(pages: DataFrame, path: str | None = None, dedupe_from: int = 0, compression: str = "gzip") -> str:
     """Write the archive and return its folder."""
     path = path or new_path(pages.sparkSession, "warc")
-    rows = capture_records(pages, dedupe_from).select(F.explode("records").alias("value"))
-    rows.write.option("maxRecordsPerFile", RECORDS_PER_FILE).option("compression", compression).text(path)
+    rows = capture_records(pages, dedupe_from)
+    longest = pages.agg(F.max(F.octet_length(F.col("html").cast("string")))).first()[0] or 0
+
+    def put(some: DataFrame, n: int) -> None:
+        values = some.select(F.explode("records").alias("value"))
+        values.write.mode("append").option("maxRecordsPerFile", n).option("compression", compression).text(path)
+
+    if longest <= LARGE:
+        put(rows, RECORDS_PER_FILE)
+    else:  # three records a capture, of which one holds a payload
+        put(rows.filter(F.col("payload_bytes") <= LARGE), RECORDS_PER_FILE)
+        put(rows.filter(F.col("payload_bytes") > LARGE), 3 * max(1, FILE_BYTES // longest))
     return path
 
 
 FIELDS = (
     "record_type string, record_id string, concurrent_to string, refers_to string, target_uri string, date string, "
     "content_type string, header_digest string, http_length long, block_bytes long, payload_bytes long, "
-    "payload_digest string, fields map<string,string>, payload binary"
+    "payload_digest string, fields map<string,string>, payload binary, damage string"
 )
 _HEADER = re.compile(rb"^([^:\r\n]+):[ \t]*([^\r\n]*)", re.M)
+#: A header block longer than this is damage.
+HEADER_LIMIT = 1 << 20
 
 
-def _unpacked(content: bytes) -> bytes:
-    """Plain bytes of a file of gzip members, or of a plain file."""
+def _unpacked(content: bytes) -> Iterator[bytes]:
+    """The plain bytes of a file of gzip members, or of a plain file, in pieces; what a damaged member still gives comes first."""
     if content[:2] != b"\x1f\x8b":
-        return content
-    parts = []
-    while content[:2] == b"\x1f\x8b":
-        member = zlib.decompressobj(31)
-        parts.append(member.decompress(content) + member.flush())
-        content = member.unused_data
-    return b"".join(parts)
+        yield from (content[k : k + _PIECE] for k in range(0, len(content), _PIECE))
+        return
+    at = 0
+    while at >= 0:
+        member, taken = zlib.decompressobj(31), at
+        try:
+            while taken < len(content) and not member.eof:
+                piece = content[taken : taken + _PIECE]
+                taken += len(piece)
+                while piece and not member.eof:
+                    yield member.decompress(piece, _PIECE)
+                    piece = member.unconsumed_tail
+        except zlib.error:
+            member = None
+        # a sound member says where the next one starts; after a damaged one, the next that looks like one
+        at = content.find(b"\x1f\x8b\x08", taken - len(member.unused_data) if member and member.eof else at + 3)
+
+
+class _Pieces:
+    """Bytes that come in pieces, read from the front."""
+
+    def __init__(self, pieces: Iterator[bytes]):
+        self.pieces, self.held, self.ended = pieces, bytearray(), False
+
+    def more(self) -> bool:
+        piece = next(self.pieces, None)
+        self.ended = piece is None
+        self.held += piece or b""
+        return not self.ended
+
+    def find(self, mark: bytes, limit: int | None = None) -> int:
+        """The place of ``mark``; -1 if it doesn't come, or not within ``limit`` bytes."""
+        searched = 0
+        while (found := self.held.find(mark, searched)) < 0:
+            searched = max(0, len(self.held) - len(mark) + 1)
+            if (limit and len(self.held) > limit) or not self.more():
+                return -1
+        return found
+
+    def skip_to(self, mark: bytes) -> bool:
+        while (found := self.held.find(mark)) < 0:
+            del self.held[: max(0, len(self.held) - len(mark) + 1)]
+            if not self.more():
+                return False
+        del self.held[:found]
+        return True
+
+    def take(self, n: int) -> bytes:
+        """n bytes, or what is left."""
+        while len(self.held) < n and self.more():
+            pass
+        out = bytes(self.held[:n])
+        del self.held[:n]
+        return out
+
+
+def _text(raw: bytes) -> str:
+    return raw.decode("utf-8", "replace")
 
 
 def parsed(content: bytes) -> Iterator[dict]:
     """The records of one archive."""
-    data = _unpacked(content)
-    at = 0
-    while (at := data.find(b"WARC/", at)) >= 0:
-        end = data.index(b"\r\n\r\n", at)
-        head = {k.decode().lower(): v.decode() for k, v in reversed(_HEADER.findall(data, at, end))}
-        start, size = end + 4, int(head["content-length"])
-        block = data[start : start + size]
+    data = _Pieces(_unpacked(content))
+    while data.skip_to(b"WARC/"):
+        end = data.find(b"\r\n\r\n", HEADER_LIMIT)
+        if end < 0:  # no header ends here: the next mark may be that of a sound record
+            top, size, damage = b"", 0, "cut header"
+            data.take(5)
+        else:
+            top, damage = data.take(end + 4), None
+        head = {_text(k).lower(): _text(v) for k, v in reversed(_HEADER.findall(top))}
+        if damage is None:
+            stated = head.get("content-length", "").strip()
+            size, damage = (int(stated), None) if stated.isdecimal() else (0, "no length")
+        block = data.take(size)
+        if len(block) < size:
+            damage = "short block"
         kind, media = head.get("warc-type"), head.get("content-type", "")
         payload, length, fields = block, None, None
         if media.startswith("application/http"):
-            top, _, payload = block.partition(b"\r\n\r\n")
-            inner = {k.decode().lower(): v.decode() for k, v in _HEADER.findall(top)}
-            length = int(inner["content-length"]) if inner.get("content-length", "").isdigit() else None
+            inside, _, payload = block.partition(b"\r\n\r\n")
+            inner = {_text(k).lower(): _text(v) for k, v in _HEADER.findall(inside)}
+            length = int(inner["content-length"]) if inner.get("content-length", "").isdecimal() else None
         elif media.startswith("application/warc-fields"):
-            fields = [(k.decode(), v.decode()) for k, v in _HEADER.findall(block)]
+            fields = list({_text(k): _text(v) for k, v in reversed(_HEADER.findall(block))}.items())
         yield {
             "record_type": kind, "record_id": head.get("warc-record-id"), "concurrent_to": head.get("warc-concurrent-to"),
             "refers_to": head.get("warc-refers-to"), "target_uri": head.get("warc-target-uri"), "date": head.get("warc-date"),
-            "content_type": media, "header_digest": head.get("warc-payload-digest"), "http_length": length, "block_bytes": size,
+            "content_type": media, "header_digest": head.get("warc-payload-digest"), "http_length": length, "block_bytes": len(block),
             "payload_bytes": len(payload), "payload_digest": base64.b32encode(hashlib.sha1(payload).digest()).decode(),
-            "fields": fields, "payload": payload,
+            "fields": fields, "payload": payload, "damage": damage,
         }
-        at = start + size
 
 
 def read_records(spark: SparkSession, path: str, payloads: bool = True) -> DataFrame:
@@ -180,7 +256,7 @@ def read_records(spark: SparkSession, path: str, payloads: bool = True) -> DataF
     schema = pa.schema([
         *[(n, pa.string()) for n in ("record_type", "record_id", "concurrent_to", "refers_to", "target_uri", "date", "content_type", "header_digest")],
         ("http_length", pa.int64()), ("block_bytes", pa.int64()), ("payload_bytes", pa.int64()), ("payload_digest", pa.string()),
-        ("fields", pa.map_(pa.string(), pa.string())), ("payload", pa.binary()),
+        ("fields", pa.map_(pa.string(), pa.string())), ("payload", pa.binary()), ("damage", pa.string()),
     ])
 
     def walk(batches):
@@ -208,8 +284,8 @@ def assemble(records: DataFrame) -> DataFrame:
     to itself. ``copies`` counts main records of the same identifier.
     """
     main = F.col("record_type").isin("response", "revisit", "resource")
-    keyed = records.withColumn("capture_id", F.when(main, F.col("record_id")).otherwise(F.coalesce("concurrent_to", "record_id")))
-    body = F.struct(*[c for c in records.columns if c not in ("fields", "payload")], *[c for c in ("payload",) if c in records.columns])
+    keyed = records.filter("damage is null").withColumn("capture_id", F.when(main, F.col("record_id")).otherwise(F.coalesce("concurrent_to", "record_id")))
+    body = F.struct(*[c for c in records.columns if c not in ("fields", "payload", "damage")], *[c for c in ("payload",) if c in records.columns])
     field = lambda name: F.max(F.when(F.col("record_type") == "metadata", F.col("fields")[name]))
     return keyed.groupBy("capture_id").agg(
         F.count(F.when(main, 1)).alias("copies"),
