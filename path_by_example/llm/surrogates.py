@@ -3,29 +3,42 @@
 A surrogate is the image of the entity under a keyed permutation of all values of its format, so one
 entity has one surrogate everywhere (coreference) and two entities never share one (distinctness), with
 no table of entities to gather or look up and nothing to move: rows are rewritten where they are.
-Permutations are Feistel networks over the mixed radix of the format, keyed by type and format;
-values that fall outside it (an unlisted name that looks like a listed one, an address of a reserved
-block) are collisions with another class of values and are walked on from until one is inside.
+Permutations are keyed Feistel networks over the mixed radix of the format, conjugating a shift by one, so
+that no value is its own surrogate; values that fall outside the format (an unlisted name that looks like a
+listed one, an address of a reserved block) are collisions with another class of values and are walked on
+from until one is inside. A value stays as it is only where its format holds no other.
 
 Types: email (letters stay letters, digits stay digits, the top-level domain stays), IPv4 (public
-stays public, private private), IPv6, phone (the country code and the layout stay; layouts of one
-number agree), payment card (first digit and the validity of the check digit stay), IBAN (country and
-valid check digits stay), social security number, access key (prefix stays), password and token
-values (letters, cases and digits stay), and person names. A name is taken where a title stands
-before it or a listed given name before a capitalised word. Listed given names are permuted within
-their gender and script, listed or not surnames and other names letter by letter within the script,
-and a name's parts each map alone, so a full name and its surname after a title still agree.
+stays public, private private), IPv6 in any writing (zero groups stay zero), phone (the country code and the
+layout stay; layouts of one number agree), payment card (numbers with a valid check digit; first digit and
+validity stay), IBAN (country and valid check digits stay), social security number, access key (prefix
+stays), password and token values (letters, cases and digits stay), and person names.
+
+Names are taken where the text says that they are names: after a title, a phrase that introduces or addresses
+somebody, or a form field; where a listed given name stands beside a surname; and where two or three
+capitalised words stand next to an email address or phone number. A full name found anywhere in a document
+makes its other mentions there, whole or a part alone, mentions of a name. Two capitalised words with nothing
+beside them are left: titles, places and licenses look the same. Listed given names are permuted within their
+gender and script, other names letter by letter within the script, vowels to vowels; endings that show gender
+stay, and a name's parts each map alone, so a full name and its surname after a title still agree.
 
 ``surrogate_collisions`` checks results: digests of originals and surrogates must be one to one.
 
+The key has no default: whoever has it can undo the replacement. The registered query takes it from the
+session's ``spark.path_by_example.surrogate_key``; where that is not set it uses ``DEMONSTRATION_KEY``, which is
+public and fit for invented data only.
+
 Defined results: a null text stays null, an empty one empty; a text without personal data is unchanged;
-repeated rows change alike; other columns pass through.
+repeated rows change alike; the time for a text grows with its length, whatever runs it has; an input column
+named like ``entities_column`` is replaced by it, other columns pass through.
 """
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import hmac
+import ipaddress
 import re
 from collections.abc import Callable
 
@@ -37,34 +50,47 @@ from pyspark.sql import types as T
 from path_by_example.llm.storage import table
 from path_by_example.llm.words import in_chunks
 
-KEY = "replace-me-in-production"
+DEMONSTRATION_KEY = "invented data only"
 
 # Given names by script and gender, and titles.
 GIVEN = {
-    ("latin", "f"): "Anna Maria Emma Sophia Laura Julia Clara Elena Lucia Sarah Emily Alice Carmen Isabel Camille Chloe Ingrid Greta Hannah Mary Linda Susan Karen Nancy".split(),
-    ("latin", "m"): "John James Robert Michael William David Thomas Daniel Carlos Miguel Pedro Pablo Pierre Jacques Louis Henri Hans Karl Peter Stefan Lukas Felix Paul George".split(),
+    ("latin", "f"): "Anna Maria Emma Sophia Laura Julia Clara Elena Lucia Sarah Emily Alice Carmen Isabel Camille Chloe Ingrid Greta Hannah Mary Linda Susan Karen Nancy Giulia Chiara Francesca Aisha Fatima Layla Priya Ananya Mei Yuki Sakura Zofia Agnieszka Ayşe Nguyet Amina".split(),
+    ("latin", "m"): "John James Robert Michael William David Thomas Daniel Carlos Miguel Pedro Pablo Pierre Jacques Louis Henri Hans Karl Peter Stefan Lukas Felix Paul George Marco Matteo Luca Mohammed Ahmed Omar Rahul Arjun Wei Kenji Hiroshi Piotr Mehmet Kwame Lars Sven".split(),
     ("cyrillic", "f"): "Анна Мария Елена Ольга Наталья Ирина Татьяна Светлана Екатерина Юлия".split(),
     ("cyrillic", "m"): "Иван Пётр Сергей Алексей Дмитрий Андрей Михаил Николай Владимир Борис".split(),
     ("greek", "f"): "Μαρία Ελένη Κατερίνα Σοφία Άννα Ειρήνη Δήμητρα Γεωργία".split(),
     ("greek", "m"): "Γιώργος Δημήτρης Νίκος Γιάννης Κώστας Παναγιώτης Βασίλης Αντώνης".split(),
 }
-TITLES = "Mr Mrs Ms Miss Dr Prof Herr Frau Monsieur Madame Mme Mlle Señor Señora Sr Sra Sir Lady Господин Госпожа Κύριος Κυρία".split()
+TITLES = "Mr Mrs Ms Miss Dr Prof Herr Frau Monsieur Madame Mme Mlle Señor Señora Sr Sra Sir Lady Signor Signora Господин Госпожа Κύριος Κυρία".split()
+# What comes before a name. Phrases introduce or address somebody, fields end with a colon.
+PHRASES = [
+    "my name is", "I am", "I'm", "this is", "signed by", "written by", "dear", "regards,", "sincerely,", "contact", "ask for", "spoke to", "spoke with", "je m'appelle", "cher", "chère", "mein Name ist",
+    "ich heiße", "liebe", "lieber", "me llamo", "mi nombre es", "querido", "querida", "mi chiamo", "меня зовут", "με λένε",
+]
+FIELDS = "name author contact from to cc attn patient customer client employee applicant signed nom nombre autor имя".split()
+# Capitalised words that are no names, and endings of surnames that show gender.
+NOT_NAMES = set("The This That These Those Customer Service Support Team Sir Madam All Committee General Public License Our Your My We You It If In On At For And But Our Happy Sorry Hiring".split())
+ENDINGS = "ская ова ева ёва ина ая ский ов ев ёв ин ova eva ska ский ski οπούλου ίδου άκη όπουλος ίδης άκης ου ος ης".split()
 
 _LISTED = {name: (kind, k) for kind, names in GIVEN.items() for k, name in enumerate(names)}
 _ALPHABETS = {
     "latin": ("abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"),
-    "cyrillic": ("абвгдежзийклмнопрстуфхцчшщыэюя", "АБВГДЕЖЗИЙКЛМНОПРСТУФХЦЧШЩЫЭЮЯ"),
+    "cyrillic": ("абвгдежзийклмнопрстуфхцчшщыэюяё", "АБВГДЕЖЗИЙКЛМНОПРСТУФХЦЧШЩЫЭЮЯЁ"),
     "greek": ("αβγδεζηθικλμνξοπρστυφχψω", "ΑΒΓΔΕΖΗΘΙΚΛΜΝΞΟΠΡΣΤΥΦΧΨΩ"),
+    "accented": ("àáâãäåèéêëìíîïòóôõöøùúûüýçñšžčřďťňśźćńğşłđ", "ÀÁÂÃÄÅÈÉÊËÌÍÎÏÒÓÔÕÖØÙÚÛÜÝÇÑŠŽČŘĎŤŇŚŹĆŃĞŞŁĐ"),
+    "accented greek": ("άέήίόύώ", "ΆΈΉΊΌΎΏ"),
 }
-_VOWELS = set("aeiouyаеиоуыэюяαεηιουω")
+_VOWELS = set("aeiouyаеиоуыэюяёαεηιουωàáâãäåèéêëìíîïòóôõöøùúûüýάέήίόύώ")
 #: Vowels stay vowels and consonants consonants, so that surrogate names can be said.
-_NAME_LETTERS = ["".join(c for c in letters if (c.lower() in _VOWELS) == vowel) for pair in _ALPHABETS.values() for letters in pair for vowel in (True, False)]
+_NAME_LETTERS = [a for a in ("".join(c for c in letters if (c.lower() in _VOWELS) == vowel) for pair in _ALPHABETS.values() for letters in pair for vowel in (True, False)) if a]
 
 
 class Permutations:
     """Keyed permutations of range(n); ``tweak`` names the format."""
 
     def __init__(self, key: str):
+        if not key:
+            raise ValueError("a key is needed")
         self.key = hashlib.sha256(key.encode()).digest()
 
     def _round(self, tweak: bytes, k: int, value: int, bits: int) -> int:
@@ -72,25 +98,37 @@ class Permutations:
         seed = self.key + bytes([k]) + tweak + b"\0" + value.to_bytes(size + 1, "big")
         return int.from_bytes(hashlib.shake_256(seed).digest(size), "big") & ((1 << bits) - 1)
 
-    def _once(self, x: int, bits: int, tweak: bytes) -> int:
+    def _mixed(self, x: int, bits: int, tweak: bytes, back: bool = False) -> int:
         low_bits, high_bits = bits // 2, bits - bits // 2
         high, low = x >> low_bits, x & ((1 << low_bits) - 1)
-        for k in range(0, 10, 2):
-            high ^= self._round(tweak, k, low, high_bits)
-            low ^= self._round(tweak, k + 1, high, low_bits)
+        for k in range(9, -1, -1) if back else range(10):
+            if k % 2:
+                low ^= self._round(tweak, k, high, low_bits)
+            else:
+                high ^= self._round(tweak, k, low, high_bits)
         return high << low_bits | low
 
+    def _within(self, x: int, n: int, bits: int, tweak: bytes, back: bool = False) -> int:
+        """One keyed permutation of range(n), or its inverse: steps that leave the range are walked on from."""
+        x = self._mixed(x, bits, tweak, back)
+        while x >= n:
+            x = self._mixed(x, bits, tweak, back)
+        return x
+
     def image(self, x: int, n: int, tweak: str, inside: Callable[[int], bool] | None = None) -> int:
-        """Of x under a permutation of the members of range(n) that are inside."""
+        """Of x under a permutation of the members of range(n) that are inside, x among them.
+
+        All of range(n) is one cycle of it, so no member is its own image unless it is the only one.
+        """
         if n < 2:
             return x
         bits, tag = max(2, (n - 1).bit_length()), tweak.encode()
-        y = x
-        for _ in range(100_000):
-            y = self._once(y, bits, tag)
-            if y < n and (inside is None or inside(y)):
+        place = self._within(x, n, bits, tag, back=True)
+        while True:
+            place = (place + 1) % n
+            y = self._within(place, n, bits, tag)
+            if y == x or inside is None or inside(y):
                 return y
-        return x
 
     def derangement(self, x: int, n: int, tweak: str) -> int:
         """As ``image`` for a small n, and no x is its own image."""
@@ -138,7 +176,7 @@ def _octets(x: int) -> tuple[int, ...]:
 class Surrogates:
     """One method a type: the entity as written in, its surrogate as written out."""
 
-    def __init__(self, key: str = KEY):
+    def __init__(self, key: str):
         self.to = Permutations(key)
         self._known: dict[tuple[str, str], str] = {}
 
@@ -197,13 +235,32 @@ class Surrogates:
         return ".".join(map(str, _octets(made)))
 
     def ipv6(self, text: str) -> str:
-        return self.by_class(text, "ipv6", ["0123456789abcdef" if text == text.lower() else "0123456789ABCDEF"])
+        groups = [int(g, 16) for g in ipaddress.IPv6Address(text).exploded.split(":")]
+        first = groups[:1] if groups[0] and any(groups[1:]) else []  # the kind of network stays
+        there = [g for g in groups[len(first) :] if g]
+        value, n = 0, 1
+        for g in there:
+            value, n = value * 65535 + g - 1, n * 65535
+        made = self.to.image(value, n, f"ipv6/{first}/" + "".join("01"[g > 0] for g in groups))
+        new = []
+        for _ in there:
+            made, g = divmod(made, 65535)
+            new.insert(0, g + 1)
+        rest = iter(first + new)
+        out = [next(rest) if g else 0 for g in groups]
+        full = all(len(g) == 4 for g in text.split(":"))
+        plain = ":".join(f"{g:04x}" if full else f"{g:x}" for g in out)
+        if "::" in text:  # the same run of zero groups is left out
+            head, tail = (len([g for g in part.split(":") if g]) for part in text.split("::"))
+            show = lambda some: ":".join(f"{g:x}" for g in some)
+            plain = show(out[:head]) + "::" + show(out[8 - tail :] if tail else [])
+        return plain.upper() if text != text.lower() else plain
 
     def phone(self, text: str) -> str:
-        country = re.match(r"\+(\d{1,3})(?=[ .(-])", text)
-        code = country[1] if country else ""
+        country = re.match(r"\+(\d{1,3})(?=[ .(-])|\+(1)(?=\d{10}$)|\+(\d\d)", text)
+        code = country[country.lastindex] if country else ""
         own = _digits(text)[len(code) :]
-        if code == "1" or (not code and len(own) == 10):
+        if code == "1" or (not code and len(own) == 10 and own[0] != "0"):
             made = self.number(own, "phone/1", lambda d: (d[0] > "1") == (own[0] > "1") and (d[3:4] > "1") == (own[3:4] > "1"))
         else:
             made = self.number(own, f"phone/{code}", lambda d: (d[0] == "0") == (own[0] == "0"))
@@ -241,57 +298,162 @@ class Surrogates:
         return " ".join(self._name_part(w) for w in text.split(" "))
 
     def _name_part(self, word: str) -> str:
-        if "-" in word:
-            return "-".join(self._name_part(w) if w else w for w in word.split("-"))
+        for mark in "-'’":
+            if mark in word:
+                return mark.join(self._name_part(w) if w else w for w in word.split(mark))
         if word in _LISTED:
             (script, gender), k = _LISTED[word]
             names = GIVEN[script, gender]
             return names[self.to.derangement(k, len(names), f"given/{script}/{gender}")]
-        # letters outside the alphabets, accented ones say, stay where they are and so are part of the format
-        return self.by_class(word, "name", _NAME_LETTERS, lambda x: x not in _LISTED)
+        end = next((e for e in ENDINGS if word.endswith(e) and len(word) >= len(e) + 2), word[-1] if word[-1:] in _GENDERED and len(word) > 2 else "")
+        stem = word[: len(word) - len(end)]
+        # characters outside the alphabets, and the ending, stay and so are part of the format
+        same_end = lambda x: x + end not in _LISTED and next((e for e in ENDINGS if (x + end).endswith(e) and len(x + end) >= len(e) + 2), end) == end
+        return self.by_class(stem, f"name/{end}", _NAME_LETTERS, same_end) + end
 
 
-_NAME_WORD = r"[A-ZÀ-ÖØ-ÞΑ-ΩΆ-ΏА-ЯЁ][a-zß-öø-ÿά-ώа-яё]+(?:-[A-ZÀ-ÖØ-ÞΑ-ΩА-ЯЁ][a-zß-öø-ÿά-ώа-яё]+)?"
+_GENDERED = set("aаяαη")
+_UP, _LOW = "A-ZÀ-ÖØ-ÞŚŹĆŃŠŽČŘĎŤŇĞŞŁĐΑ-ΩΆ-ΏА-ЯЁ", "a-zß-öø-ÿśźćńšžčřďťňğşłđıά-ώа-яё"
+_NAME_WORD = rf"(?:[{_UP}]['’])?[{_UP}][{_LOW}]+(?:[{_UP}][{_LOW}]+)?(?:[-'’][{_UP}][{_LOW}]+)?"
+_SURNAME_FIRST = rf"[{_UP}][{_LOW}]+(?:ова|ева|ёва|ина|ая|ов|ев|ёв|ин|ий|ский|ко|ук|юк|ян|дзе|швили|όπουλος|οπούλου|ίδης|άκης|άκη)"
 PATTERNS = {
-    "email": r"(?P<email>[A-Za-z0-9][A-Za-z0-9._%+-]*@(?:[A-Za-z0-9-]+\.)+[A-Za-z]{2,})",
     "secret": r"(?i:\b(?:password|passwd|pwd|secret|token|api[_-]?key)\b)\s*[=:]\s*[\"']?(?P<secret>[^\s\"'<>]{6,})",
     "access_key": r"\b(?P<access_key>(?:AKIA|ASIA)[0-9A-Z]{16})\b",
     "iban": r"\b(?P<iban>[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?)\b",
-    "ipv6": r"(?<![0-9A-Fa-f:])(?P<ipv6>(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4})(?![0-9A-Fa-f:])",
-    "ipv4": r"(?<![\d.])(?P<ipv4>(?:(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)\.){3}(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d))(?!\.?\d)",
-    "phone": r"(?<![\w+])(?P<phone>\+\d{1,3}[ .-]?\(\d{1,4}\)[ .-]?\d{2,4}[ .-]?\d{3,4}|\+\d{1,3}(?:[ .-]\d{2,4}){2,4}|\(\d{3}\) ?\d{3}[ .-]\d{4}|\d{3}[.-]\d{3}[.-]\d{4})(?!\w)",
-    "card": r"(?<![\w.-])(?P<card>[2-6]\d{3}([ -]?)\d{4}\2\d{4}\2\d{4}|3[47]\d{2}([ -]?)\d{6}\3\d{5})(?![\w-])",
+    "ipv6": r"(?<![0-9A-Za-z:.])(?P<ipv6>(?:[0-9A-Fa-f]{1,4})?:[0-9A-Fa-f:]{1,36}[0-9A-Fa-f])(?![0-9A-Za-z:])",
+    "ipv4": r"(?<![\d.])(?<![Vv]ersion )(?<!\bv)(?P<ipv4>(?:(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)\.){3}(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d))(?!\.?\d)",
+    "card": r"(?<![\w.-])(?P<card>[2-6]\d{3}(?P<gap>[ -]?)\d{4}(?P=gap)\d{4}(?P=gap)\d{4}|3[47]\d{2}(?P<gap2>[ -]?)\d{6}(?P=gap2)\d{5})(?![\w-])",
+    "phone": r"(?<![\w+])(?P<phone>\+\d{1,3}[ .-]?\(\d{1,4}\)[ .-]?\d{2,4}[ .-]?\d{3,4}|\+\d{1,3}(?:[ .-]\d{1,8}){1,6}|\+\d{8,15}|\(\d{3}\) ?\d{3}[ .-]\d{4}|\d{3}[.-]\d{3}[.-]\d{4}|(?<!\d )\d{3} \d{3} \d{4}(?! \d)|0\d{2,4}[ /-]\d{5,8})(?!\w)",
     "ssn": r"(?<![\w-])(?P<ssn>\d{3}-\d{2}-\d{4})(?![\w-])",
 }
 
 
-def _compiled() -> tuple[re.Pattern, re.Pattern, re.Pattern]:
-    parts = {**PATTERNS, "card": r"(?<![\w.-])(?P<card>[2-6]\d{3}(?P<gap>[ -]?)\d{4}(?P=gap)\d{4}(?P=gap)\d{4}|3[47]\d{2}(?P<gap2>[ -]?)\d{6}(?P=gap2)\d{5})(?![\w-])"}
-    marked = re.compile("|".join(parts.values()))
-    titled = rf"\b(?:{'|'.join(sorted(TITLES, key=len, reverse=True))})\.? (?P<titled>{_NAME_WORD}(?: {_NAME_WORD}){{0,2}})"
-    given = rf"\b(?P<given>(?:{'|'.join(sorted(_LISTED, key=len, reverse=True))})(?: {_NAME_WORD}){{1,2}})"
-    return marked, re.compile(rf"{titled}|{given}"), re.compile(r"[^\W\d_]\.? [A-ZÀ-ÞΆ-ΩЀ-Я]")
+def _alternatives(some) -> str:
+    return "|".join(map(re.escape, sorted(some, key=len, reverse=True)))
 
 
-_MARKED, _NAMED, _MAY_NAME = _compiled()
-_MAY_MARK = re.compile(r"[@\d]|(?i:pass?w|pwd|secret|token|api[_-]?key)")
-_TITLE_OR_GIVEN = re.compile("|".join(sorted({*TITLES, *_LISTED}, key=len, reverse=True)))
+def _compiled() -> tuple[re.Pattern, re.Pattern, re.Pattern]:
+    several = rf"{_NAME_WORD}(?: {_NAME_WORD}){{1,2}}"
+    titled = rf"\b(?:{_alternatives(TITLES)})\.? (?P<titled>{_NAME_WORD}(?: {_NAME_WORD}){{0,2}})"
+    given = rf"\b(?P<given>(?:{_alternatives(_LISTED)})(?: {_NAME_WORD}){{1,2}})"
+    first = rf"\b(?P<first>{_SURNAME_FIRST} (?:{_alternatives(_LISTED)}))\b"
+    phrase = rf"\b(?i:{_alternatives(PHRASES)})\s{{1,3}}(?P<phrase>{several})"
+    field = rf"\b(?i:{_alternatives(FIELDS)}) ?: ?(?P<field>{several})"
+    return re.compile("|".join(PATTERNS.values())), re.compile("|".join([titled, given, first, phrase, field])), re.compile(several)
+
+
+_MARKED, _NAMED, _SEVERAL = _compiled()
+_ONE = re.compile(rf"(?<!\w){_NAME_WORD}(?!\w)")
+_MAY_MARK = re.compile(r"[@\d]|::|AKIA|ASIA|(?i:pass?w|pwd|secret|token|api[_-]?key)")
+_MAY_NAME = re.compile(rf"[^\W\d_][.:,]?\s{{1,3}}[{_UP}]|:[{_UP}]")
+_MAY_BE_NAMED = re.compile(rf"{_alternatives({*TITLES, *_LISTED})}|(?i:{_alternatives(PHRASES)})|(?i:{_alternatives(FIELDS)}) ?:")
+_DOMAIN = re.compile(r"(?:[A-Za-z0-9-]+\.)+[A-Za-z]{2,}")
+_MAILBOX = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
+_BESIDE = re.compile(r"[ \t,;:(<\[-]{1,4}\Z")
+
+
+def _emails(text: str) -> list[tuple[int, int, str]]:
+    """From every @ to both sides: the time is that of the text's length."""
+    found, at, free = [], text.find("@"), 0
+    while at >= 0:
+        after = _DOMAIN.match(text, at + 1)
+        if after:
+            a = at
+            while a > free and text[a - 1] in _MAILBOX:
+                a -= 1
+            while a < at and not text[a].isalnum():
+                a += 1
+            if a < at:
+                found.append((a, after.end(), "email"))
+                free = after.end()
+        at = text.find("@", max(at + 1, free))
+    return found
+
+
+def _sound(kind: str, value: str) -> bool:
+    """What a pattern alone can't tell."""
+    if kind == "card":
+        d = _digits(value)
+        return int(d[-1]) == _luhn(d[:-1])
+    if kind == "phone":
+        return 7 <= len(_digits(value)) <= 15
+    if kind == "ipv6":
+        try:
+            groups = [g for g in ipaddress.IPv6Address(value).compressed.split(":") if g]
+        except ValueError:
+            return False
+        return len(groups) > 2 or (len(groups) == 2 and groups[0][:2] in ("fe", "fc", "fd", "20", "26", "2a"))
+    return True
+
+
+def _apart(some: list[tuple[int, int, str]]) -> list[tuple[int, int, str]]:
+    """Without those that overlap one that is earlier in the list, in order."""
+    starts, kept = [], {}
+    for a, b, kind in some:
+        k = bisect.bisect(starts, a)
+        if (k == 0 or kept[starts[k - 1]][1] <= a) and (k == len(starts) or b <= starts[k]):
+            starts.insert(k, a)
+            kept[a] = (a, b, kind)
+    return [kept[a] for a in starts]
+
+
+def _name_span(text: str, a: int, b: int, least: int) -> tuple[int, int] | None:
+    """Without leading and trailing words that are no names; None if fewer than ``least`` are left."""
+    words = [(m.start() + a, m.end() + a) for m in re.finditer(r"\S+", text[a:b])]
+    while words and text[slice(*words[0])] in NOT_NAMES:
+        words.pop(0)
+    while words and text[slice(*words[-1])] in NOT_NAMES:
+        words.pop()
+    return (words[0][0], words[-1][1]) if len(words) >= least else None
+
+
+def _names(text: str, marked: list[tuple[int, int, str]]) -> list[tuple[int, int, str]]:
+    found = []
+    if _MAY_BE_NAMED.search(text):
+        for m in _NAMED.finditer(text):
+            if span := _name_span(text, *m.span(m.lastgroup), 1 if m.lastgroup == "titled" else 2):
+                found.append((*span, "name"))
+    for a, b, kind in marked:
+        if kind in ("email", "phone"):
+            before = _BESIDE.search(text[max(0, a - 4) : a])
+            if before:
+                end = a - len(before[0])
+                last = None
+                for m in _SEVERAL.finditer(text, max(0, end - 80), end):
+                    last = m
+                if last and last.end() == end and len(set(last[0].split())) > 1 and (span := _name_span(text, *last.span(), 2)):
+                    found.append((*span, "name"))
+    if found:
+        # the same name elsewhere in the document, whole or a part of it: runs of words of names, one of them of three letters at least
+        parts = {w for a, b, _ in found for w in text[a:b].split() if w not in NOT_NAMES}
+        run: tuple[int, int, bool] | None = None
+        for m in _ONE.finditer(text):
+            if m[0] in parts:
+                a, b = m.span()
+                long = len(m[0]) > 2
+                if run and a == run[1] + 1 and text[run[1]] == " ":
+                    run = (run[0], b, run[2] or long)
+                    continue
+                if run and run[2]:
+                    found.append((run[0], run[1], "name"))
+                run = (a, b, long)
+        if run and run[2]:
+            found.append((run[0], run[1], "name"))
+    return found
 
 
 def entities(text: str) -> list[tuple[int, int, str]]:
     """(start, end, type) in order, without overlaps; an earlier mark wins, then marks before names."""
     found: list[tuple[int, int, str]] = []
     if _MAY_MARK.search(text):
+        found = _emails(text)
         for m in _MARKED.finditer(text):
             kind = next(k for k in PATTERNS if m[k] is not None)
-            found.append((*m.span(kind), kind))
-    if _MAY_NAME.search(text) and _TITLE_OR_GIVEN.search(text):
-        taken = found[:]
-        for m in _NAMED.finditer(text):
-            a, b = m.span("titled" if m["titled"] else "given")
-            if all(b <= x or a >= y for x, y, _ in taken):
-                found.append((a, b, "name"))
-    return sorted(found)
+            if _sound(kind, m[kind]):
+                found.append((*m.span(kind), kind))
+        found = _apart(sorted(found))
+    names = _names(text, found) if _MAY_NAME.search(text) else []
+    return _apart(found + names) if names else found
 
 
 def replaced(text: str, surrogates: Surrogates) -> tuple[str, list[tuple[str, str, str]]]:
@@ -305,10 +467,10 @@ def replaced(text: str, surrogates: Surrogates) -> tuple[str, list[tuple[str, st
     return ("".join([*out, text[at:]]), made) if made else (text, made)
 
 
-_CANONICAL = {"email": str.lower, "phone": lambda t: _digits(t)[-10:], "card": _digits, "iban": lambda t: t.replace(" ", "")}
+_CANONICAL = {"email": str.lower, "phone": lambda t: _digits(t)[-10:], "card": _digits, "iban": lambda t: t.replace(" ", ""), "ipv6": lambda t: ipaddress.IPv6Address(t).exploded}
 
 
-def with_surrogates(docs: DataFrame, key: str = KEY, text: str = "text", entities_column: str | None = None) -> DataFrame:
+def with_surrogates(docs: DataFrame, key: str, text: str = "text", entities_column: str | None = None) -> DataFrame:
     """``docs`` with personal data replaced in ``text``; no row moves.
 
     ``entities_column`` adds an array of (type, original, surrogate), the last two as keyed digests.
@@ -348,7 +510,11 @@ def surrogate_collisions(rewritten: DataFrame, entities_column: str = "entities"
     return several("surrogate", "original", "shared surrogate").unionByName(several("original", "surrogate", "split entity"))
 
 
+def surrogate_key(spark: SparkSession) -> str:
+    return spark.conf.get("spark.path_by_example.surrogate_key", None) or DEMONSTRATION_KEY
+
+
 def op4_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    rewritten = with_surrogates(docs, entities_column="entities")
+    rewritten = with_surrogates(docs, surrogate_key(spark), entities_column="entities")
     return rewritten.select("doc_id", "text", F.size("entities").alias("n_entities"), "entities")
