@@ -21,7 +21,7 @@ from path_by_example.llm.line_crf import fit_from, with_quality
 from path_by_example.llm.minhash import near_duplicates
 from path_by_example.llm.packing import packed_documents
 from path_by_example.llm.storage import free_name, table, written
-from path_by_example.llm.surrogates import with_surrogates
+from path_by_example.llm.surrogates import surrogate_key, with_surrogates
 
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -69,7 +69,7 @@ def drop_benchmarks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def replace_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """n_chars follows the new text."""
-    rewritten = with_surrogates(docs)
+    rewritten = with_surrogates(docs, surrogate_key(spark))
     return rewritten.withColumn("n_chars", F.char_length("text").cast("long")) if "n_chars" in docs.columns else rewritten
 
 
