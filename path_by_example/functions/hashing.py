@@ -14,11 +14,6 @@ def hash_number(*parts: Column | str | int) -> Column:
     return F.conv(F.substring(F.md5(F.concat_ws("|", *texts)), 1, 12), 16, 10).cast("long")
 
 
-def hash_uniform(*parts: Column | str | int) -> Column:
-    """In [0, 1)."""
-    return hash_number(*parts) / F.lit(float(1 << BITS))
-
-
 def duck_hash(expression: str) -> str:
     """The DuckDB text of ``hash_number`` over an expression that gives the joined parts."""
     return f"('0x' || substr(md5({expression}), 1, 12))::BIGINT"

@@ -60,8 +60,8 @@ class Automaton:
         keep = lambda some: frozenset(number[q] for q in some if q in number)
         return Automaton(len(live), arcs, keep(self.initial), keep(self.final), tuple(self.names[q] for q in live) if self.names else ())
 
-    def determinized(self, limit: int = 20_000) -> Automaton:
-        """The subset automaton; state 0 is initial. Fails beyond ``limit`` states."""
+    def determinized(self, limit: int | None = None) -> Automaton:
+        """The subset automaton; state 0 is initial. Fails beyond ``limit`` states, where one is given."""
         moves, letters = self.moves(), self.alphabet
         start = frozenset(self.initial)
         number, todo, arcs = {start: 0}, deque([start]), set()
@@ -71,7 +71,7 @@ class Automaton:
                 following = frozenset().union(*(moves.get((q, a), ()) for q in now))
                 if following:
                     if following not in number:
-                        if len(number) >= limit:
+                        if limit is not None and len(number) >= limit:
                             raise OverflowError("subset construction exceeds its limit")
                         number[following] = len(number)
                         todo.append(following)

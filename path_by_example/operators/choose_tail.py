@@ -8,10 +8,11 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from path_by_example.operators.automaton import Automaton, Runner, Word
+from path_by_example.operators.order import numbered
 from path_by_example.operators.tails import infer_small, tails_by_length
+from path_by_example.scratch import written
 
 FOLDS, OMEGA = 5, 0.8
 
@@ -21,8 +22,8 @@ def fold_words(paths: DataFrame, folds: int = FOLDS, unit: str = "path") -> Data
     rows = paths.select(F.concat_ws("/", "word").alias("unit"), "word").distinct()
     if unit == "path":
         rows = paths.select(F.concat_ws("/", F.col("path").cast("array<string>")).alias("unit"), "word")
-    order = Window.orderBy(F.md5("unit"), "unit", F.concat_ws("/", "word"))
-    return rows.withColumn("fold", ((F.row_number().over(order) - 1) % folds).cast("int"))
+    order = [F.md5("unit"), F.col("unit"), F.concat_ws("/", "word")]
+    return numbered(rows, order, "_place").withColumn("fold", ((F.col("_place") - 1) % folds).cast("int")).drop("_place")
 
 
 def fold_ratios(folded: DataFrame, folds: int = FOLDS) -> DataFrame:
@@ -34,17 +35,18 @@ def fold_ratios(folded: DataFrame, folds: int = FOLDS) -> DataFrame:
     others = F.filter(F.sequence(F.lit(0), F.lit(folds - 1)), lambda f: f != F.col("fold"))
     train = each.select("word", F.explode(others).alias("held")).select(F.col("held").alias("fold"), "word").distinct()
     longest = train.groupBy("fold").agg(F.max(F.size("word")).alias("most"))
-    tailed = tails_by_length(train.join(longest, "fold"), ["fold", "most"], F.col("most")).drop("most")
+    tailed = written(tails_by_length(train.join(longest, "fold"), ["fold", "most"], F.col("most")).drop("most"), "tails")
     start = tailed.filter(F.size("prefix") == 0).select("fold", "ell", "key")
     final = tailed.filter(F.contains(F.concat(F.col("key"), F.lit(",")), F.lit("[],")) | F.contains("key", F.lit("[]]"))).select("fold", "ell", "key").distinct()
     final = final.filter(F.col("key") != "[]")
     parent = tailed.select("fold", "ell", F.col("prefix").alias("up"), F.col("key").alias("p"))
-    arcs = (
+    arcs = written(
         tailed.filter(F.size("prefix") > 0)
         .select("fold", "ell", F.slice("prefix", F.lit(1), F.size("prefix") - 1).alias("up"), F.element_at("prefix", -1).alias("symbol"), F.col("key").alias("q"))
         .join(parent, ["fold", "ell", "up"])
         .select("fold", "ell", "p", "symbol", "q")
-        .distinct()
+        .distinct(),
+        "arcs",
     )
     held = each.select("fold", "word").join(start, "fold")
     top = each.agg(F.max(F.size("word"))).first()[0] or 0
@@ -53,7 +55,7 @@ def fold_ratios(folded: DataFrame, folds: int = FOLDS) -> DataFrame:
     now = held
     for k in range(1, top + 1):
         at = now.filter(F.size("word") >= k).withColumnRenamed("key", "p").withColumn("symbol", F.element_at("word", k))
-        now = at.join(arcs, ["fold", "ell", "p", "symbol"]).select("fold", "word", "ell", F.col("q").alias("key")).distinct()
+        now = written(at.join(arcs, ["fold", "ell", "p", "symbol"]).select("fold", "word", "ell", F.col("q").alias("key")).distinct(), "runs")
         done = done.unionByName(now.filter(F.size("word") == k))
     good = done.join(final, ["fold", "ell", "key"], "left_semi").select("fold", "ell", "word").distinct().groupBy("fold", "ell").agg(F.count(F.lit(1)).alias("k"))
     return start.select("fold", "ell").join(total, "fold").join(good, ["fold", "ell"], "left").select("fold", "ell", (F.coalesce("k", F.lit(0)) / F.col("n")).alias("ratio"))
@@ -127,16 +129,24 @@ class Inferred:
         return Runner(self.automaton)
 
 
+def infer_from_rows(rows: list[tuple[list[int], Word]], folds: int = FOLDS, omega: float = OMEGA, unit: str = "path", search: str = "binary", ell: int | None = None) -> Inferred:
+    """From (node ids, word) of the paths of an exemplar pair, in one task."""
+    words = [w for _, w in rows]
+    units = [("/".join(map(str, p)), w) for p, w in rows] if unit == "path" else [("/".join(w), w) for w in set(words)]
+    best = ell or best_tail_length_small(units, folds, omega, search)
+    return Inferred(infer_small(set(words), best), best, len(rows), len(set(words)))
+
+
 def infer_from_paths(paths: DataFrame, folds: int = FOLDS, omega: float = OMEGA, unit: str = "path", search: str = "binary", driver_words: int = 20_000, ell: int | None = None) -> Inferred:
-    """From the paths of an exemplar pair (path, word). Beyond ``driver_words`` paths all steps stay on frames."""
+    """From the paths of an exemplar pair (path, word). Beyond ``driver_words`` paths all steps stay on frames, with the same result.
+
+    Frames try all lengths at once, whichever ``search`` is asked for; both searches find the same length.
+    """
     from path_by_example.operators.tails import infer_automaton
 
     head = paths.select("path", "word").limit(driver_words + 1).collect()
     if len(head) <= driver_words:
-        words = [tuple(r.word) for r in head]
-        units = [("/".join(map(str, r.path)), tuple(r.word)) for r in head] if unit == "path" else [("/".join(w), w) for w in set(words)]
-        best = ell or best_tail_length_small(units, folds, omega, search)
-        return Inferred(infer_small(words, best), best, len(head), len(set(words)))
+        return infer_from_rows([(r.path, tuple(r.word)) for r in head], folds, omega, unit, search, ell)
     distinct = paths.select("word").distinct()
     best = ell or best_tail_length(fold_words(paths, folds, unit), folds, omega)
     return Inferred(infer_automaton(distinct, best), best, paths.count(), distinct.count())

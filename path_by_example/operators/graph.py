@@ -7,16 +7,22 @@ different labels are edges of their own. A null label is the symbol ``''``.
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import dataclass, replace
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from path_by_example.functions.hashing import hash_number
+from path_by_example.operators.compact import CompactGraph
 from path_by_example.scratch import written
 
 SYMBOL_MODES = ("node", "edge", "pair", "interleave")
+#: A graph of at most as many moves is gathered as arrays of some 25 bytes a move.
+COMPACT_MOVES = 2_000_000
+SEPARATOR = "\x1f"
 
 
 @dataclass(frozen=True)
@@ -55,6 +61,26 @@ class LabeledGraph:
         }[self.symbols]
         return both.select("src", "dst", word.alias("word")).distinct()
 
+    def compact(self, most: int = COMPACT_MOVES) -> CompactGraph | None:
+        """The graph as arrays, where it has at most ``most`` moves; they are counted before anything is gathered."""
+        known = self.__dict__.get("_compact")
+        if known is None or known[0] < most:
+            word = F.concat_ws(SEPARATOR, "word")
+            moves = self.steps().select("src", "dst", word.alias("word"))
+            found = None
+            if moves.count() <= most:
+                rows = moves.toArrow()
+                codes = rows.column("word").combine_chunks().dictionary_encode()
+                names = [tuple(w.split(SEPARATOR)) if self.symbols == "interleave" else (w,) for w in codes.dictionary.to_pylist()]
+                order = sorted(range(len(names)), key=names.__getitem__)
+                place = np.empty(len(names), np.int64)
+                place[order] = np.arange(len(names))
+                letter = place[codes.indices.to_numpy()] if len(names) else np.zeros(0, np.int64)
+                found = CompactGraph.of(rows.column("src").to_numpy(), rows.column("dst").to_numpy(), letter, [names[k] for k in order])
+            known = (most, found)
+            object.__setattr__(self, "_compact", known)
+        return known[1]
+
     def restricted(self, alphabet: list[str]) -> LabeledGraph:
         """Only edges whose label is in the alphabet of an edge-symbol automaton; the filter reaches the scan."""
         return replace(self, edges=self.edges.filter(F.col("label").isin(alphabet)))
@@ -66,9 +92,10 @@ def degrees(g: LabeledGraph) -> DataFrame:
 
 def degree_tail(g: LabeledGraph) -> DataFrame:
     """(degree, nodes, at_least): how many nodes have each degree, and at least that degree."""
+    from path_by_example.operators.order import numbered
+
     counts = degrees(g).groupBy("degree").agg(F.count(F.lit(1)).alias("nodes"))
-    higher = Window.orderBy(F.desc("degree")).rowsBetween(Window.unboundedPreceding, 0)
-    return counts.withColumn("at_least", F.sum("nodes").over(higher))
+    return numbered(counts, [F.desc("degree")], "_place", {"at_least": "nodes"}).drop("_place")
 
 
 def label_histogram(g: LabeledGraph, of: str = "vertices") -> DataFrame:
@@ -106,12 +133,14 @@ def sampled_sources(g: LabeledGraph, n: int | None, seed: int = 42) -> DataFrame
     return nodes if n is None else nodes.orderBy(hash_number(F.lit(seed), F.col("id")), "id").limit(n)
 
 
-def pair_distances(g: LabeledGraph, sources: DataFrame, max_hops: int = 32) -> DataFrame:
-    """(source, id, hop) for pairs reached from the sources: many searches as one frame."""
+def pair_distances(g: LabeledGraph, sources: DataFrame, max_hops: int | None = None) -> DataFrame:
+    """(source, id, hop) for pairs reached from the sources: many searches as one frame, until nothing is new."""
     moves = g.edges.select(F.col("src").alias("id"), F.col("dst").alias("next")).distinct()
     seen = written(sources.select(F.col("id").alias("source"), "id", F.lit(0).alias("hop")), "pairs")
     frontier = seen
-    for hop in range(1, max_hops + 1):
+    for hop in itertools.count(1):
+        if max_hops is not None and hop > max_hops:
+            break
         reached = frontier.join(moves, "id").select("source", F.col("next").alias("id")).distinct()
         frontier = written(reached.join(seen, ["source", "id"], "left_anti").withColumn("hop", F.lit(hop)), "pairs")
         if frontier.isEmpty():
@@ -120,7 +149,7 @@ def pair_distances(g: LabeledGraph, sources: DataFrame, max_hops: int = 32) -> D
     return seen
 
 
-def effective_diameter(g: LabeledGraph, q: float = 0.9, sources: int | None = 30, max_hops: int = 32) -> float:
+def effective_diameter(g: LabeledGraph, q: float = 0.9, sources: int | None = 30, max_hops: int | None = None) -> float:
     """The interpolated q-quantile of distances of reached pairs, from sampled sources."""
     far = pair_distances(g, sampled_sources(g, sources), max_hops).filter("hop > 0")
     return float(far.agg(F.percentile("hop", F.lit(q)).alias("d")).first().d or 0.0)
@@ -140,6 +169,6 @@ def small_subgraphs(g: LabeledGraph, n_graphs: int = 15, max_nodes: int = 6, see
     near = pair_distances(g, sampled_sources(g, n_graphs, seed), 2)
     order = Window.partitionBy("source").orderBy("hop", hash_number(F.lit(seed), F.col("id")), "id")
     first = near.withColumn("r", F.row_number().over(order)).filter(F.col("r") <= max_nodes)
-    names = Window.orderBy(hash_number(F.lit(seed), F.col("source")), "source")
+    names = Window.orderBy(hash_number(F.lit(seed), F.col("source")), "source")  # n_graphs rows
     graphs = first.select("source").distinct().withColumn("graph", F.row_number().over(names))
     return first.join(graphs, "source").select("graph", "source", "id", "hop")

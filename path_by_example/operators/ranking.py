@@ -2,19 +2,23 @@
 
 A round draws paths for every node left, adds them to running counters, ranks by confidence and drops the
 worst share. It ends when the k best are the same in two rounds in turn, or when dropping would leave no
-more than k: then the ranking before the drop stands. Counters are all that is kept of the samples.
+more than k: then the ranking before the drop stands. Counters are all that is kept of the samples, and
+hashes of distinct accepted paths only where support is counted by them.
 """
 
 from __future__ import annotations
 
+import itertools
 import math
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from path_by_example.operators.automaton import Automaton, Runner
 from path_by_example.operators.graph import LabeledGraph
+from path_by_example.operators.order import numbered
 from path_by_example.operators.sampling import SAMPLERS
 from path_by_example.scratch import removed, written
 
@@ -30,10 +34,12 @@ class Ranked:
     answer: DataFrame
     rounds: int
     trace: list[dict] = field(default_factory=list)
+    draws: int = 0
+    rejected: int = 0
 
 
-def _counters(sample: DataFrame, run: Runner) -> DataFrame:
-    """(v, tries, draws, hits, seen): weights where the sampler gives them, hashes of distinct accepted paths."""
+def _counters(sample: DataFrame, run: Runner, distinct: bool = False) -> DataFrame:
+    """(v, tries, draws, hits, simple): weights where the sampler gives them; with ``distinct`` also ``seen``, hashes of accepted paths."""
     weight = F.col("weight") if "weight" in sample.columns else F.lit(1.0)
     hit = F.col("ok") & run.accepts(F.col("word"))
     return sample.groupBy("v").agg(
@@ -41,17 +47,18 @@ def _counters(sample: DataFrame, run: Runner) -> DataFrame:
         F.sum(F.when(F.col("ok"), weight).otherwise(0.0)).alias("draws"),
         F.sum(F.when(hit, weight).otherwise(0.0)).alias("hits"),
         F.count_if(F.col("ok")).cast("double").alias("simple"),
-        F.collect_set(F.when(hit, F.xxhash64("path", "word"))).alias("seen"),
+        *([F.collect_set(F.when(hit, F.xxhash64("path", "word"))).alias("seen")] if distinct else []),
     )
 
 
 def update_counters(old: DataFrame | None, new: DataFrame) -> DataFrame:
+    """Sums of both; ``fresh`` and ``fresh_simple`` are of the new round alone."""
+    new = new.withColumn("fresh", F.col("tries")).withColumn("fresh_simple", F.col("simple"))
     if old is None:
         return new
-    both = old.unionByName(new)
-    return both.groupBy("v").agg(
-        *[F.sum(c).alias(c) for c in ("tries", "draws", "hits", "simple")], F.array_distinct(F.flatten(F.collect_list("seen"))).alias("seen")
-    )
+    both = old.withColumn("fresh", F.lit(0.0)).withColumn("fresh_simple", F.lit(0.0)).unionByName(new)
+    seen = [F.array_distinct(F.flatten(F.collect_list("seen"))).alias("seen")] if "seen" in new.columns else []
+    return both.groupBy("v").agg(*[F.sum(c).alias(c) for c in ("tries", "draws", "hits", "simple", "fresh", "fresh_simple")], *seen)
 
 
 def estimates(counters: DataFrame, sizes: DataFrame, mode: str = "scaled") -> DataFrame:
@@ -62,7 +69,7 @@ def estimates(counters: DataFrame, sizes: DataFrame, mode: str = "scaled") -> Da
     confidence = F.coalesce(F.try_divide("hits", "draws"), F.lit(0.0))
     support = {
         "scaled": confidence * F.coalesce(F.col("bound") * F.try_divide("simple", "tries"), F.lit(0.0)),
-        "distinct": F.size("seen").cast("double"),
+        "distinct": F.size("seen").cast("double") if mode == "distinct" else F.lit(0.0),
         "draws": F.col("hits"),
     }[mode]
     return base.select("v", confidence.alias("confidence"), support.alias("support"), F.col("simple").cast("long").alias("n_sampled"))
@@ -73,14 +80,13 @@ def top_k(ranked: DataFrame, k: int) -> list[int]:
 
 
 def prune(ranked: DataFrame, percent: float, size: int) -> DataFrame:
-    """Without the worst ``percent`` of ``size`` nodes, one at least."""
-    return ranked.orderBy(*by_rank()).limit(max(0, size - max(1, math.ceil(size * percent / 100))))
+    """Without the worst ``percent`` of ``size`` nodes, one at least. Rows are numbered range by range, in no single task."""
+    left = max(0, size - max(1, math.ceil(size * percent / 100)))
+    return numbered(ranked, by_rank(), "_place").filter(F.col("_place") <= left).drop("_place")
 
 
 def finish(ranked: DataFrame, k: int, theta: float, when: str = "last") -> DataFrame:
     """(rank, v, confidence, support, n_sampled)."""
-    from pyspark.sql.window import Window
-
     kept = ranked if when == "none" else ranked.filter(F.col("support") >= theta - 1e-9)
     best = kept.orderBy(*by_rank()).limit(k)
     return best.withColumn("rank", F.row_number().over(Window.orderBy(*by_rank()))).select("rank", "v", "confidence", "support", "n_sampled")
@@ -88,20 +94,23 @@ def finish(ranked: DataFrame, k: int, theta: float, when: str = "last") -> DataF
 
 def rank_candidates(
     g: LabeledGraph, m: Automaton, s: int, nodes: DataFrame, k: int, theta: float, z: int = 1000, percent: float = 20, max_len: int = 4,
-    sampler: str = "walk_count", seed: int = 42, support_when: str = "last", support_mode: str = "scaled", max_rounds: int = 40, skip: tuple[int, ...] = (),
+    sampler: str = "walk_count", seed: int = 42, support_when: str = "last", support_mode: str = "scaled", max_rounds: int | None = None, skip: tuple[int, ...] = (),
 ) -> Ranked:
+    """``max_rounds``: none, unless a number of rounds is what is asked for (one round is the ablation without iteration)."""
     if support_when not in SUPPORT_WHEN or support_mode not in SUPPORT_MODES:
         raise ValueError("unknown support rule")
     source = SAMPLERS[sampler](g, s, max_len)
     run = Runner(m)
     left = written(nodes.select("v").distinct().filter(~F.col("v").isin([s, *skip])).join(source.sizes.select("v"), "v", "left_semi"), "candidates")
     size = left.count()
-    counters, best, trace, ranked = None, None, [], None
-    for turn in range(1, max_rounds + 1):
-        if not size:
+    counters, best, trace, ranked, work = None, None, [], None, (0, 0)
+    for turn in itertools.count(1):
+        if not size or (max_rounds is not None and turn > max_rounds):
             break
-        drawn = _counters(source.draw(left, z, turn, seed), run)
+        drawn = _counters(source.draw(left, z, turn, seed), run, support_mode == "distinct")
         counters = written(update_counters(counters if counters is None else counters.join(left, "v", "left_semi"), drawn), "counters")
+        done = counters.agg(F.sum("fresh").alias("tries"), F.sum("fresh_simple").alias("simple")).first()
+        work = (work[0] + int(done.tries), work[1] + int(done.tries - done.simple))
         ranked = written(estimates(counters, source.sizes, support_mode), "ranked")
         allowed = ranked.filter(F.col("support") >= theta - 1e-9) if support_when == "each" else ranked
         kept = written(prune(allowed, percent, allowed.count() if support_when == "each" else size), "kept")
@@ -119,4 +128,4 @@ def rank_candidates(
     if ranked is None:
         spark = g.edges.sparkSession
         ranked = spark.createDataFrame([], "v long, confidence double, support double, n_sampled long")
-    return Ranked(finish(ranked, k, theta, "last" if support_when == "each" else support_when), len(trace), trace)
+    return Ranked(finish(ranked, k, theta, "last" if support_when == "each" else support_when), len(trace), trace, *work)

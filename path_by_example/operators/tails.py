@@ -12,11 +12,9 @@ from collections.abc import Iterable
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from path_by_example.operators.automaton import Automaton, Word
-
-DRIVER_WORDS = 20_000
+from path_by_example.operators.order import numbered
 
 
 def prefixes(words: DataFrame) -> DataFrame:
@@ -63,7 +61,8 @@ def tail_states(tailed: DataFrame, words: DataFrame) -> DataFrame:
     states = keyed.groupBy("state_key").agg(
         F.count(F.lit(1)).alias("n_prefixes"), F.bool_or(F.size("prefix") == 0).alias("is_initial"), F.bool_or("f").alias("is_final")
     )
-    return states.withColumn("q", (F.dense_rank().over(Window.orderBy("state_key")) - 1).cast("int"))
+    # one row a key: its number is its rank
+    return numbered(states, [F.asc("state_key")], "_place").withColumn("q", (F.col("_place") - 1).cast("int")).drop("_place")
 
 
 def tail_transitions(tailed: DataFrame) -> DataFrame:

@@ -2,6 +2,7 @@
 
 The product of graph and automaton is built only where it can be reached from the start. A state's
 successors are its distinct product moves; accepting states and dead ends may also return to the start.
+A step of the walk is a join and a sum over frames; on a graph that fits a broadcast, ``compact`` runs all steps in one task.
 """
 
 from __future__ import annotations
@@ -10,9 +11,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from path_by_example.functions.hashing import hash_number, hash_uniform
+from path_by_example.functions.draws import uniform_column
 from path_by_example.operators.automaton import Automaton, accept_all
 from path_by_example.operators.graph import LabeledGraph, hops
+from path_by_example.operators.order import numbered
 from path_by_example.scratch import removed, written
 
 BETA = 0.2
@@ -29,35 +31,44 @@ def _arcs(g: LabeledGraph, m: Automaton) -> DataFrame:
     return spark.createDataFrame([(p, [a], q) for p, a, q in sorted(m.arcs)], "q int, word array<string>, q2 int")
 
 
-def product_transitions(g: LabeledGraph, m: Automaton, s: int, rule: str = "either", max_rounds: int = 64) -> DataFrame:
-    """(v, q, v2, q2, p): the reachable part, rows of a state summing to 1 where it has successors."""
+#: Automata of at most as many arcs are broadcast.
+BROADCAST_ARCS = 200_000
+
+
+def product_transitions(g: LabeledGraph, m: Automaton, s: int, rule: str = "either") -> DataFrame:
+    """(v, q, v2, q2, p): the reachable part, the rows of every state summing to 1.
+
+    States without successors, and without a return by the rule, return to the start with certainty.
+    """
     if rule not in RULES:
         raise ValueError(f"rule must be one of {RULES}")
     spark = g.edges.sparkSession
     steps = g.steps().select(F.col("src").alias("v"), F.col("dst").alias("v2"), "word")
     if g.symbols == "edge":  # the alphabet's filter reaches the scan
         steps = steps.filter(F.element_at("word", 1).isin(m.alphabet))
-    moves = steps.join(F.broadcast(_arcs(g, m)), "word").select("v", "q", "v2", "q2")
+    arcs = _arcs(g, m)
+    moves = steps.join(F.broadcast(arcs) if len(m.arcs) <= BROADCAST_ARCS else arcs, "word").select("v", "q", "v2", "q2")
     start = spark.createDataFrame([(s, q) for q in sorted(m.initial)], "v long, q int")
-    seen, frontier, met = start, start, None
-    for _ in range(max_rounds):
-        ahead = written(frontier.join(moves, ["v", "q"]).distinct(), "product")
-        met = ahead if met is None else met.unionByName(ahead)
-        frontier = written(ahead.select(F.col("v2").alias("v"), F.col("q2").alias("q")).distinct().join(seen, ["v", "q"], "left_anti"), "product")
+    seen, frontier = start, start
+    while True:
+        ahead = frontier.join(moves, ["v", "q"]).select(F.col("v2").alias("v"), F.col("q2").alias("q")).distinct()
+        frontier = written(ahead.join(seen, ["v", "q"], "left_anti"), "product")
         if frontier.isEmpty():
             break
         seen = seen.unionByName(frontier)
+    met = written(seen.join(moves, ["v", "q"]).distinct(), "product")
     final = F.col("q").isin(sorted(m.final) or [-1])
     home = F.broadcast(start.select(F.col("v").alias("v2"), F.col("q").alias("q2")))
-    dead = seen.join(met.select("v", "q").distinct(), ["v", "q"], "left_anti")
+    stuck = seen.join(met.select("v", "q").distinct(), ["v", "q"], "left_anti")
+    dead = stuck
     if rule == "literal":
         goes_on = met.filter(~F.col("q2").isin(sorted(m.final) or [-1])).select("v", "q").distinct()
         dead = seen.join(goes_on, ["v", "q"], "left_anti")
     accepting = seen.filter(final)
-    back = {"either": accepting.unionByName(dead), "both": accepting.join(dead, ["v", "q"], "left_semi"), "literal": accepting.unionByName(dead)}[rule]
-    arcs = met.unionByName(back.distinct().crossJoin(home)).distinct()
-    count = F.count(F.lit(1)).over(Window.partitionBy("v", "q"))
-    return written(arcs.select("v", "q", "v2", "q2", (F.lit(1.0) / count).alias("p")), "product")
+    back = accepting.join(dead, ["v", "q"], "left_semi") if rule == "both" else accepting.unionByName(dead)
+    arcs = met.unionByName(back.unionByName(stuck).distinct().crossJoin(home)).distinct()
+    degree = arcs.groupBy("v", "q").agg(F.count(F.lit(1)).alias("n"))
+    return written(arcs.join(degree, ["v", "q"]).select("v", "q", "v2", "q2", (F.lit(1.0) / F.col("n")).alias("p")), "product")
 
 
 def _start_mass(spark, m: Automaton, s: int) -> DataFrame:
@@ -65,57 +76,67 @@ def _start_mass(spark, m: Automaton, s: int) -> DataFrame:
     return spark.createDataFrame([(s, q, share) for q in sorted(m.initial)], "v long, q int, mass double")
 
 
-def _moved(now: DataFrame, product: DataFrame, start: DataFrame, beta: float) -> DataFrame:
-    """One step; what stands on states without successors returns to the start."""
-    flow = now.join(product, ["v", "q"]).groupBy(F.col("v2").alias("v"), F.col("q2").alias("q")).agg(F.sum(F.col("mass") * F.col("p")).alias("mass"))
-    lost = now.join(product.select("v", "q").distinct(), ["v", "q"], "left_anti").agg(F.coalesce(F.sum("mass"), F.lit(0.0)).alias("lost"))
-    home = start.crossJoin(F.broadcast(lost)).select("v", "q", (F.col("mass") * (F.lit(beta) + F.lit(1 - beta) * F.col("lost"))).alias("mass"))
-    both = flow.select("v", "q", (F.col("mass") * (1 - beta)).alias("mass")).unionByName(home)
-    return both.groupBy("v", "q").agg(F.sum("mass").alias("mass"))
+#: Steps between two writes where no stop rule has to look at each.
+STEPS_A_WRITE = 4
 
 
 def stationary(g: LabeledGraph, m: Automaton, s: int, beta: float = BETA, iters: int = 100, tol: float = 1e-9, eta: float | None = None, rule: str = "either", product: DataFrame | None = None) -> DataFrame:
     """(v, q, mass) by power iteration: until the change is below ``tol``, or ``iters`` steps.
 
-    With ``eta`` it also stops when the hubs stay the same for two steps in turn.
+    With ``eta`` it also stops when the hubs stay the same for two steps in turn. A step is one join and one
+    sum; where a stop rule looks at it, the step carries the mass before, so that one aggregate serves both rules.
     """
     spark = g.edges.sparkSession
     product = product_transitions(g, m, s, rule) if product is None else product
-    start = _start_mass(spark, m, s)
-    now, mark, same = written(start, "mass"), None, 0
-    for k in range(iters):
-        following = written(_moved(now, product, start, beta), "mass")
-        if tol > 0:
-            old = now.withColumnRenamed("mass", "before")
-            change = following.join(old, ["v", "q"], "full").agg(F.sum(F.abs(F.coalesce("mass", F.lit(0.0)) - F.coalesce("before", F.lit(0.0))))).first()[0]
-        if k:
-            removed(now)
-        now = following
-        if tol > 0 and change < tol:
+    home = _start_mass(spark, m, s).withColumn("mass", F.col("mass") * F.lit(beta))
+    now, old, mark, same = _start_mass(spark, m, s), None, None, 0
+    watched = tol > 0 or eta is not None
+    for k in range(1, iters + 1):
+        flow = now.join(product, ["v", "q"]).select(F.col("v2").alias("v"), F.col("q2").alias("q"), (F.col("mass") * F.col("p") * F.lit(1 - beta)).alias("mass"))
+        parts = flow.unionByName(home)
+        if not watched:
+            now = parts.groupBy("v", "q").agg(F.sum("mass").alias("mass"))
+            if k % STEPS_A_WRITE == 0:
+                now = written(now, "mass")
+            continue
+        with_old = parts.withColumn("before", F.lit(0.0)).unionByName(now.select("v", "q", F.lit(0.0).alias("mass"), F.col("mass").alias("before")))
+        following = written(with_old.groupBy("v", "q").agg(F.sum("mass").alias("mass"), F.sum("before").alias("before")), "mass")
+        if old is not None:
+            removed(old)
+        old, now = following, following.select("v", "q", "mass").filter("mass > 0")
+        node = following.groupBy("v").agg(F.sum("mass").alias("phi"), F.sum(F.abs(F.col("mass") - F.col("before"))).alias("gap"))
+        hub = (F.col("phi") >= F.lit(eta if eta is not None else 2.0)) & (F.col("v") != s)
+        seen = node.agg(F.sum("gap").alias("gap"), F.count_if(hub).alias("n"), F.bit_xor(F.when(hub, F.xxhash64("v"))).alias("h")).first()
+        if tol > 0 and seen.gap < tol:
             break
         if eta is not None:
-            found = hubs(centrality(now), s, eta).agg(F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("v")).alias("h")).first()
-            same = same + 1 if found == mark else 0
-            mark = found
+            same = same + 1 if (seen.n, seen.h) == mark else 0
+            mark = (seen.n, seen.h)
             if same >= 2:
                 break
-    return now
+    return now if watched or iters % STEPS_A_WRITE == 0 else written(now, "mass")
 
 
 def simulate_walks(g: LabeledGraph, m: Automaton, s: int, beta: float = BETA, n_walkers: int = 256, steps: int = 40, seed: int = 42, rule: str = "either") -> DataFrame:
-    """(v, q, mass): visit frequencies of walkers that move in step; every choice is a hash."""
+    """(v, q, mass): visit frequencies of walkers that move in step; every choice is a hash.
+
+    A state's ways are numbered rows, so a hub is as many rows as it has ways and never one row of all.
+    """
     product = product_transitions(g, m, s, rule)
     spark = g.edges.sparkSession
-    ways = written(product.groupBy("v", "q").agg(F.sort_array(F.collect_list(F.struct("v2", "q2"))).alias("ways")), "ways")
+    each = Window.partitionBy("v", "q").orderBy("v2", "q2")
+    ways = product.select("v", "q", "v2", "q2", (F.row_number().over(each) - 1).cast("long").alias("way"))
+    degree = product.groupBy("v", "q").agg(F.count(F.lit(1)).alias("n"))
+    ways, degree = written(ways, "ways"), written(degree, "degrees")
     q0 = min(m.initial)
     now = written(spark.range(n_walkers).select(F.col("id").alias("walker"), F.lit(s).cast("long").alias("v"), F.lit(q0).alias("q")), "walkers")
     met = now.select("v", "q")
     for k in range(steps):
-        n = F.size("ways")
-        pick = F.element_at("ways", (F.pmod(hash_number(F.lit(seed), F.col("walker"), F.lit(k), F.lit("way")), n) + 1).cast("int"))
-        home = (hash_uniform(F.lit(seed), F.col("walker"), F.lit(k), F.lit("home")) < beta) | F.col("ways").isNull()
-        at = lambda c, z, home=home, pick=pick: F.when(home, F.lit(z)).otherwise(pick[c])
-        now = now.join(ways, ["v", "q"], "left").select("walker", at("v2", s).cast("long").alias("v"), at("q2", q0).cast("int").alias("q"))
+        home = uniform_column(seed, F.col("walker"), k, 1) < beta
+        pick = F.floor(uniform_column(seed, F.col("walker"), k, 2) * F.col("n")).cast("long")
+        drawn = now.join(degree, ["v", "q"]).withColumn("way", F.when(~home, pick))
+        moved = drawn.join(ways, ["v", "q", "way"], "left")
+        now = moved.select("walker", F.coalesce("v2", F.lit(s).cast("long")).alias("v"), F.coalesce("q2", F.lit(q0)).alias("q"))
         if k % 5 == 4:
             now = written(now, "walkers")
         met = met.unionByName(now.select("v", "q"))
@@ -143,10 +164,8 @@ def hubs(phi: DataFrame, s: int, eta: float) -> DataFrame:
 
 def hub_curve(phi: DataFrame, s: int) -> DataFrame:
     """(rank, v, gain, total): the running share of the ranked nodes."""
-    order = Window.orderBy(F.desc("phi"), "v")
-    return phi.filter(F.col("v") != s).select(
-        F.row_number().over(order).alias("rank"), "v", F.col("phi").alias("gain"), F.sum("phi").over(order.rowsBetween(Window.unboundedPreceding, 0)).alias("total")
-    )
+    others = phi.filter(F.col("v") != s).select("v", F.col("phi").alias("gain"))
+    return numbered(others, [F.desc("gain"), F.asc("v")], "rank", {"total": "gain"}).select("rank", "v", "gain", "total")
 
 
 def candidates(g: LabeledGraph, hub_nodes: DataFrame, d: int = 2, direction: str = "out") -> DataFrame:

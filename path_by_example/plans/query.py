@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from path_by_example.operators import baselines, bounds
 from path_by_example.operators.automaton import Automaton
 from path_by_example.operators.choose_tail import Inferred, infer_from_paths
+from path_by_example.operators.compact import CompactGraph
 from path_by_example.operators.graph import LabeledGraph, effective_diameter, hops
 from path_by_example.operators.mml import infer_mml_swept
 from path_by_example.operators.paths import paths_between, sources_frame
@@ -41,12 +42,13 @@ class Params:
     z: int | str = 1000
     percent: float = 20
     max_len: int | None = None
-    max_rounds: int = 40
+    max_rounds: int | None = None
     sampler: str = "walk_count"
     seed: int = 42
     support_when: str = "last"
     support_mode: str = "scaled"
     include_exemplar: bool = False
+    engine: str = "auto"  # compact: one task a query; frames: all executors a query; auto: compact where the graph is small enough
 
 
 @dataclass
@@ -59,10 +61,18 @@ class Report:
     hub_nodes: int = 0
     candidate_nodes: int = 0
     rounds: int = 0
-    regex: str = ""
+    product_states: int = 0
+    draws: int = 0
+    rejected: int = 0
+    automaton: Automaton | None = None
     seconds: dict[str, float] = field(default_factory=dict)
     trace: list[dict] = field(default_factory=list)
 
+    @property
+    def regex(self) -> str:
+        """The automaton as an expression; worked out when asked for, as it can be long."""
+        return str(automaton_to_regex(self.automaton)) if self.automaton else ""
+
 
 def path_bound(g: LabeledGraph, p: Params) -> int:
     return p.max_len or max(1, math.ceil(effective_diameter(g)))
@@ -72,6 +82,26 @@ def support_count(theta: float, n_paths: int) -> int:
     return max(1, math.ceil(theta * n_paths - 1e-9)) if theta < 1 else int(theta)
 
 
+def draws_a_node(p: Params) -> int:
+    return p.z if isinstance(p.z, int) else bounds.z_for_order(0.05, 0.1)
+
+
+COMPACT_SAMPLERS, COMPACT_WALKS = ("walk_count", "hash"), ("power", "plain", "none")
+
+
+def compact_of(g: LabeledGraph, p: Params) -> CompactGraph | None:
+    """The graph as arrays where the parameters allow it and it is small enough."""
+    able = p.sampler in COMPACT_SAMPLERS and p.walk in COMPACT_WALKS and p.support_mode != "distinct"
+    if p.engine == "frames" or not able:
+        if p.engine == "compact":
+            raise ValueError("these parameters need frames")
+        return None
+    found = g.compact()
+    if found is None and p.engine == "compact":
+        raise ValueError("the graph has too many moves to be gathered")
+    return found
+
+
 def infer(g: LabeledGraph, s: int, t: int, p: Params, max_len: int) -> Inferred:
     """Phase 1."""
     paths = written(paths_between(g, s, t, max_len).select("path", "word"), "exemplar")
@@ -102,24 +132,32 @@ def _search(g: LabeledGraph, m: Automaton, s: int, t: int | None, p: Params, max
     report.candidate_nodes, report.hub_nodes = nodes.count(), found.count() if found is not None else 0
     report.seconds["candidates"] = time.time() - began
     began = time.time()
-    z = p.z if isinstance(p.z, int) else bounds.z_for_order(0.05, 0.1)
     skip = () if t is None or p.include_exemplar else (t,)
-    ranked = rank_candidates(g, m, s, nodes, p.k, theta, z, p.percent, max_len, p.sampler, p.seed, p.support_when, p.support_mode, p.max_rounds, skip)
+    ranked = rank_candidates(g, m, s, nodes, p.k, theta, draws_a_node(p), p.percent, max_len, p.sampler, p.seed, p.support_when, p.support_mode, p.max_rounds, skip)
     answer = written(ranked.answer, "answer")
     report.seconds["ranking"] = time.time() - began
-    report.rounds, report.trace = ranked.rounds, ranked.trace
+    report.rounds, report.trace, report.draws, report.rejected = ranked.rounds, ranked.trace, ranked.draws, ranked.rejected
     return answer
 
 
+def _answered(g: LabeledGraph, queries: list[tuple], p: Params, max_len: int, **asked) -> tuple[DataFrame, Report]:
+    """One query by the batch: its answer and its report."""
+    from path_by_example.plans.batch import answers, report_of, solved
+
+    rows = solved(g, queries, {"": p}, max_len, **asked)
+    return answers(rows, "guided").select("rank", "v", "confidence", "support", "n_sampled"), report_of(rows, max_len)
+
+
 def exemplar_query(g: LabeledGraph, s: int, t: int, params: Params | None = None, **changes) -> tuple[DataFrame, Report]:
     """(rank, v, confidence, support, n_sampled) of the k nodes whose paths from s are most like those to t."""
     p = replace(params or Params(), **changes)
-    report = Report()
+    max_len = path_bound(g, p)
+    if compact_of(g, p) is not None:
+        return _answered(g, [(0, s, t, None)], p, max_len)
+    report = Report(max_len=max_len)
     began = time.time()
-    report.max_len = path_bound(g, p)
     got = infer(g, s, t, p, report.max_len)
-    report.n_paths, report.ell, report.states = got.n_paths, got.ell, got.automaton.n_states
-    report.regex = str(automaton_to_regex(got.automaton)) if got.automaton.n_states <= 12 else ""
+    report.n_paths, report.ell, report.states, report.automaton = got.n_paths, got.ell, got.automaton.n_states, got.automaton
     report.theta = support_count(p.theta, got.n_paths)
     report.seconds["inference"] = time.time() - began
     return _search(g, got.automaton, s, t, p, report.max_len, report.theta, report), report
@@ -128,13 +166,16 @@ def exemplar_query(g: LabeledGraph, s: int, t: int, params: Params | None = None
 def rank_by_regex(g: LabeledGraph, s: int, regex: str, params: Params | None = None, **changes) -> tuple[DataFrame, Report]:
     """Phases 2a and 2b for a given expression; theta is a count here."""
     p = replace(params or Params(), **changes)
+    max_len = path_bound(g, p)
+    if compact_of(g, p) is not None:
+        return _answered(g, [(0, s, None, regex)], p, max_len)
     m = regex_to_automaton(parse_regex(regex))
-    report = Report(max_len=path_bound(g, p), states=m.n_states, regex=regex, theta=max(1, int(p.theta)))
+    report = Report(max_len=max_len, states=m.n_states, automaton=m, theta=max(1, int(p.theta)))
     return _search(g, m, s, None, p, report.max_len, report.theta, report), report
 
 
 def exhaustive_query(g: LabeledGraph, s: int, t: int, params: Params | None = None, **changes) -> tuple[DataFrame, DataFrame, Inferred, float]:
-    """(answer, true confidences, automaton, seconds) of the exhaustive method."""
+    """(answer, true confidences, automaton, seconds) of the exhaustive method, on frames."""
     p = replace(params or Params(), **changes)
     began = time.time()
     max_len = path_bound(g, p)
@@ -148,10 +189,10 @@ def exhaustive_query(g: LabeledGraph, s: int, t: int, params: Params | None = No
 
 
 def uniform_query(g: LabeledGraph, s: int, t: int, params: Params | None = None, **changes) -> tuple[DataFrame, float]:
+    """(answer, seconds) of uniform sampling, on frames."""
     p = replace(params or Params(), **changes)
     began = time.time()
     max_len = path_bound(g, p)
     got = infer(g, s, t, p, max_len)
-    z = p.z if isinstance(p.z, int) else bounds.z_for_order(0.05, 0.1)
-    answer = baselines.uniform_sampling(g, got.automaton, s, t, p.k, support_count(p.theta, got.n_paths), z, max_len, p.sampler, p.seed, p.support_mode)
+    answer = baselines.uniform_sampling(g, got.automaton, s, t, p.k, support_count(p.theta, got.n_paths), draws_a_node(p), max_len, p.sampler, p.seed, p.support_mode)
     return written(answer, "answer"), time.time() - began
