@@ -63,12 +63,12 @@ def update_counters(old: DataFrame | None, new: DataFrame) -> DataFrame:
 
 def estimates(counters: DataFrame, sizes: DataFrame, mode: str = "scaled") -> DataFrame:
     """(v, confidence, support, n_sampled). ``scaled`` support is confidence times the estimated number of
-    paths (walks times the share of tries that were paths); ``distinct`` counts distinct accepted paths
-    sampled, ``draws`` accepted draws."""
+    paths (walks times the share of tries that were paths), to the nearest whole number, as it estimates a
+    count and the threshold is one; ``distinct`` counts distinct accepted paths sampled, ``draws`` accepted draws."""
     base = counters.join(sizes, "v", "left")
     confidence = F.coalesce(F.try_divide("hits", "draws"), F.lit(0.0))
     support = {
-        "scaled": confidence * F.coalesce(F.col("bound") * F.try_divide("simple", "tries"), F.lit(0.0)),
+        "scaled": F.floor(confidence * F.coalesce(F.col("bound") * F.try_divide("simple", "tries"), F.lit(0.0)) + F.lit(0.5)).cast("double"),
         "distinct": F.size("seen").cast("double") if mode == "distinct" else F.lit(0.0),
         "draws": F.col("hits"),
     }[mode]

@@ -78,7 +78,7 @@ class Counters:
         if self.p.support_mode == "draws":
             support = hits.astype(float)
         else:
-            support = confidence * np.divide(self.source.bound[nodes] * n, tries, out=np.zeros(len(nodes)), where=tries > 0)
+            support = np.floor(confidence * np.divide(self.source.bound[nodes] * n, tries, out=np.zeros(len(nodes)), where=tries > 0) + 0.5)
         order = np.lexsort((nodes, -support, -confidence))
         return nodes[order], confidence[order], support[order]
 

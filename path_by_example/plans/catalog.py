@@ -18,8 +18,9 @@ from path_by_example.operators.automaton import Automaton, accepts
 from path_by_example.operators.choose_tail import best_lengths, fold_ratios, fold_words
 from path_by_example.operators.ranking import finish
 from path_by_example.operators.regex import parse_regex, regex_to_automaton
-from path_by_example.plans.query import infer, Params, support_count
-from path_by_example.scratch import written
+from path_by_example.plans import workloads as wl
+from path_by_example.plans.query import Params, infer, support_count
+from path_by_example.scratch import there, written
 from path_by_example.sources import graphs as src
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -88,10 +89,17 @@ STEPS = {g: f"SELECT e.src, e.dst, n.label AS a FROM ({EDGES[g]}) e JOIN ({NODES
 }
 
 
+_BUILT: dict[tuple[str, str, str], gr.LabeledGraph] = {}
+
+
 def built(spark: SparkSession, sf_dir: str, name: str) -> gr.LabeledGraph:
-    """A graph of the experiments, written once so that loops scan it and don't rebuild it."""
-    g = src.interaction_graph(spark, sf_dir, TQ) if name == "g4" else src.BUILDERS[name](spark, sf_dir)
-    return gr.LabeledGraph(written(g.vertices, "vertices"), written(g.edges, "edges"), g.directed, g.symbols)
+    """A graph of the experiments, written once an application so that loops and later queries scan it and don't rebuild it."""
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    known = _BUILT.get(key)
+    if known is None or not (there(known.vertices) and there(known.edges)):
+        g = src.interaction_graph(spark, sf_dir, TQ) if name == "g4" else src.BUILDERS[name](spark, sf_dir)
+        known = _BUILT[key] = gr.LabeledGraph(written(g.vertices, "vertices"), written(g.edges, "edges"), g.directed, g.symbols)
+    return known
 
 
 for _g in ("g1", "g2", "g3", "g5", "g6", "g7"):
@@ -137,7 +145,7 @@ SELECT id, min(hop)::INTEGER AS hop FROM h GROUP BY id"""
 
 @query("hops_g1", sql_hops(EDGES["g1"], "SELECT 3 AS id", 4))
 def _hops(s, d):
-    g = src.order_precedence_graph(s, d)
+    g = built(s, d, "g1")
     return gr.hops(g, pt.sources_frame(g, 3), 4)
 
 
@@ -441,9 +449,12 @@ SURVEY = [79, 100, 76, 100, 64, 98, 98, 98, 64, 64, 100, 62, 100, 62, 100]
 
 @query("zsize_bounds", "WITH x(f, delta) AS (VALUES " + ", ".join(f"({f}::DOUBLE, {d}::DOUBLE)" for f, d in _FD) + "), z AS (SELECT unnest([10, 100, 1000]) AS z) SELECT f, delta, z::INTEGER AS z, round(exp(-delta * delta * f * z / 2), 9) AS lower_tail, round(exp(-delta * delta * z / 3), 9) AS order_tail FROM x, z")
 def _zsize(s, d):
-    x = s.createDataFrame(_FD, "f double, delta double").withColumn("z", F.explode(F.array(F.lit(10), F.lit(100), F.lit(1000))))
-    lower = F.exp(-F.col("delta") * F.col("delta") * F.col("f") * F.col("z") / 2)
-    return x.select("f", "delta", "z", F.round(lower, 9).alias("lower_tail"), F.round(F.exp(-F.col("delta") * F.col("delta") * F.col("z") / 3), 9).alias("order_tail"))
+    whole = None
+    for f, delta in _FD:
+        for z in (10, 100, 1000):
+            one = s.range(1).select(F.lit(f).alias("f"), F.lit(delta).alias("delta"), F.lit(z).alias("z"), F.round(bounds.lower_tail(f, delta, z), 9).alias("lower_tail"), F.round(bounds.order_tail(delta, z), 9).alias("order_tail"))
+            whole = one if whole is None else whole.unionByName(one)
+    return whole
 
 
 @query("survey_shares", "SELECT count(*) AS questions, round(avg(x), 6) AS mean_share, count(*) FILTER (x = 100) AS unanimous FROM (SELECT unnest([" + ", ".join(f"{x}.0::DOUBLE" for x in SURVEY) + "]) AS x)")
@@ -452,10 +463,17 @@ def _survey(s, d):
     return rows.agg(F.count(F.lit(1)).alias("questions"), F.round(F.avg("x"), 6).alias("mean_share"), F.count_if(F.col("x") == 100).alias("unanimous"))
 
 
-@query("survey_pvalues")
+_YES = ", ".join(f"({i}, {float(round(58 * x / 100))}::DOUBLE)" for i, x in enumerate(SURVEY))
+_ERFC = "0.0::DOUBLE"
+for _c in reversed(bounds.ERFC_TERMS):
+    _ERFC = f"(({_ERFC}) * t + ({_c}::DOUBLE))"
+
+
+@query("survey_pvalues", f"""WITH q(question, yes) AS (VALUES {_YES}), x AS (SELECT *, abs(yes - 29) / (sqrt(58::DOUBLE) / 2) / sqrt(2::DOUBLE) AS x FROM q), t AS (SELECT *, 1 / (1 + 0.5::DOUBLE * x) AS t FROM x)
+SELECT question, yes, round(yes / 58, 9) AS share, round(least(1::DOUBLE, t * exp(-x * x + {_ERFC})), 9) AS p_value FROM t""")
 def _pvalues(s, d):
     yes = s.createDataFrame([(i, float(round(58 * x / 100))) for i, x in enumerate(SURVEY)], "question int, yes double")
-    return bounds.survey_significance(yes)
+    return bounds.survey_significance(yes).withColumn("share", F.round("share", 9)).withColumn("p_value", F.round("p_value", 9))
 
 
 # ---- relational operators around the methods ---------------------------------------------------
@@ -478,6 +496,36 @@ query("edge_pivot", "SELECT o_orderstatus AS status, " + ", ".join(f"count(*) FI
 )
 
 
+@query("asof_join", f"""WITH e AS (SELECT dst, ts, max(src) AS src FROM ({_ALL4}) GROUP BY dst, ts), t AS (SELECT event_id, user_id, ts FROM events WHERE event_type = 'purchase')
+SELECT t.event_id, e.src, e.ts AS edge_ts FROM t ASOF LEFT JOIN e ON t.user_id = e.dst AND t.ts >= e.ts""")
+def _asof_join(s, d):
+    """For each purchase the latest edge into its user up to then: both sides in one sorted pass a user, no pairs."""
+    e = _g4(s, d).groupBy(F.col("dst").alias("user_id"), "ts").agg(F.max("src").alias("src")).select("user_id", "ts", F.lit(0).alias("side"), F.lit(None).cast("long").alias("event_id"), F.struct("src", F.col("ts").alias("edge_ts")).alias("e"))
+    t = src.table(s, d, "events").filter("event_type = 'purchase'").select("user_id", "ts", F.lit(1).alias("side"), "event_id", F.lit(None).cast("struct<src: bigint, edge_ts: timestamp>").alias("e"))
+    w = Window.partitionBy("user_id").orderBy("ts", "side").rowsBetween(Window.unboundedPreceding, 0)
+    met = e.unionByName(t.withColumn("e", F.col("e").cast(e.schema["e"].dataType))).withColumn("e", F.last("e", ignorenulls=True).over(w))
+    return met.filter("side = 1").select("event_id", "e.src", "e.edge_ts")
+
+
+@query("event_statistics", """SELECT event_type, count(*) AS n, round(quantile_cont(value, 0.5), 6) AS median, round(quantile_cont(value, 0.95), 6) AS p95, true AS sketch_holds FROM events GROUP BY event_type""")
+def _statistics(s, d):
+    """Percentiles, and two sketches of distinct users that stay within their error of the exact count."""
+    e = src.table(s, d, "events")
+    exact, near = F.count_distinct("user_id"), F.approx_count_distinct("user_id", 0.02)
+    sketch = F.hll_sketch_estimate(F.hll_sketch_agg("user_id"))
+    return e.groupBy("event_type").agg(
+        F.count(F.lit(1)).alias("n"), F.round(F.percentile("value", F.lit(0.5)), 6).alias("median"), F.round(F.percentile("value", F.lit(0.95)), 6).alias("p95"),
+        ((F.abs(near - exact) <= 0.1 * exact + 1) & (F.abs(sketch - exact) <= 0.1 * exact + 1)).alias("sketch_holds"),
+    )
+
+
+@query("usual_event", """SELECT user_id, arg_min(event_type, (-n, event_type)) AS usual FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL) GROUP BY user_id""")
+def _usual(s, d):
+    """The mode, ties to the smaller name."""
+    counts = src.table(s, d, "events").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("n"))
+    return counts.groupBy("user_id").agg(F.min(F.struct((-F.col("n")).alias("n"), "event_type")).alias("t")).select("user_id", F.col("t.event_type").alias("usual"))
+
+
 @query("asof_edges", f"""SELECT src, dst, max(ts) AS ts, arg_max(label, (ts, label)) AS label FROM ({EDGES['g4']}) GROUP BY src, dst""")
 def _asof(s, d):
     """The latest edge of each pair as of a time."""
@@ -548,6 +596,48 @@ def _windows(s, d):
     return edge_counts(src.table(s, d, "events")).select("start", "event_type", "n")
 
 
+@query("event_windows_sliding", """SELECT start, event_type, count(*) AS n FROM (SELECT event_type, unnest([time_bucket(INTERVAL 15 MINUTE, ts) - i * INTERVAL 15 MINUTE for i in [0, 1, 2, 3]]) AS start FROM events) GROUP BY ALL""")
+def _sliding(s, d):
+    from path_by_example.streaming.edges import edge_counts
+
+    return edge_counts(src.table(s, d, "events"), "sliding").select("start", "event_type", "n")
+
+
+@query("event_windows_session", """WITH x AS (SELECT event_type, ts, coalesce(ts > lag(ts) OVER w + INTERVAL 1 HOUR, true)::INTEGER AS opens FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts)),
+y AS (SELECT *, sum(opens) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM x) SELECT min(ts) AS start, max(ts) + INTERVAL 1 HOUR AS "end", event_type, count(*) AS n FROM y GROUP BY event_type, k""")
+def _sessions(s, d):
+    from path_by_example.streaming.edges import edge_counts
+
+    return edge_counts(src.table(s, d, "events"), "session")
+
+
+@query("stream_pairs", """WITH e AS (SELECT *, json_extract_string(props, '$.k') AS k FROM events) SELECT a.user_id AS src, b.user_id AS dst, a.event_id AS e1, b.event_id AS e2
+FROM e a JOIN e b ON a.k = b.k AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE""")
+def _stream_pairs(s, d):
+    """A stream joined with itself within ten minutes, written by batches and read again."""
+    from path_by_example.streaming import edges as st
+
+    return st.kept(st.consecutive_pairs(st.table_stream(s, d), "10 minutes"), s).select("src", "dst", "e1", "e2")
+
+
+@query("stream_without_replays", "SELECT event_id, user_id, event_type FROM events")
+def _stream_once(s, d):
+    """Every event sent twice, and once taken."""
+    from path_by_example.streaming import edges as st
+
+    twice = st.table_stream(s, d).withColumn("copy", F.explode(F.array(F.lit(0), F.lit(1))))
+    return st.kept(st.without_replays(twice), s).select("event_id", "user_id", "event_type")
+
+
+@query("stream_with_nodes", "SELECT event_id, e.user_id AS dst, c_mktsegment AS node FROM events e LEFT JOIN customer ON c_custkey = e.user_id")
+def _stream_nodes(s, d):
+    """A stream joined with a table."""
+    from path_by_example.streaming import edges as st
+
+    nodes = src.table(s, d, "customer").select(F.col("c_custkey").alias("id"), F.col("c_mktsegment").alias("label"))
+    return st.kept(st.with_nodes(st.table_stream(s, d).withColumn("dst", F.col("user_id")), nodes), s).select("event_id", "dst", "node")
+
+
 @query("udf_acceptance", "SELECT array_to_string(word, '/') AS word, list_contains(word, 'system') AS accepted FROM (" + _ROLES + ")")
 def _udf(s, d):
     from path_by_example.functions import udfs
@@ -589,12 +679,22 @@ def _paths_sql(s, d):
     return formats.paths_by_sql(s, 15, 3).select("v", joined("path"), joined("word"), F.col("len").cast("int").alias("len"))
 
 
-@query("effective_diameter_g2")
+def sql_pairs(graph: str, n: int, hops: int) -> str:
+    """CTE far (source, id, hop): distances from the first n sources in hash order."""
+    return f"""WITH RECURSIVE e AS MATERIALIZED (SELECT DISTINCT src, dst FROM ({EDGES[graph]})),
+so AS (SELECT src AS source FROM (SELECT DISTINCT src FROM e) ORDER BY {duck_hash("'42|' || src")}, src LIMIT {n}),
+h AS (SELECT source, source AS id, 0 AS hop FROM so UNION SELECT h.source, e.dst, h.hop + 1 FROM h JOIN e ON h.id = e.src WHERE h.hop < {hops}),
+far AS (SELECT source, id, min(hop)::INTEGER AS hop FROM h GROUP BY ALL)"""
+
+
+@query("effective_diameter_g2", f"{sql_pairs('g2', 30, 16)} SELECT round(quantile_cont(hop, 0.9), 9)::DOUBLE AS diameter FROM far WHERE hop > 0")
 def _diameter(s, d):
-    return s.createDataFrame([(gr.effective_diameter(built(s, d, "g2"), sources=10),)], "diameter double")
+    return s.createDataFrame([(round(gr.effective_diameter(built(s, d, "g2")), 9),)], "diameter double")
 
 
-@query("small_subgraphs_g5")
+@query("small_subgraphs_g5", f"""{sql_pairs('g5', 15, 2)}, f AS (SELECT *, row_number() OVER (PARTITION BY source ORDER BY hop, {duck_hash("'42|' || id")}, id) AS r FROM far),
+gn AS (SELECT source, row_number() OVER (ORDER BY {duck_hash("'42|' || source")}, source)::INTEGER AS graph FROM so)
+SELECT graph, source, id, hop FROM f JOIN gn USING (source) WHERE r <= 6""")
 def _small(s, d):
     return gr.small_subgraphs(built(s, d, "g5"))
 
@@ -609,18 +709,130 @@ def _cost(s, d):
     return tl.inference_cost(src.role_strings(s, d), 2)
 
 
-@query("complexity_terms")
+@query("complexity_terms", f"""{sql_walk(_T)}, hs AS (SELECT v FROM m{_T} GROUP BY v HAVING sum(mass) >= 0.01::DOUBLE AND v <> {_START}),
+h AS (SELECT v, 0 AS hop FROM hs UNION SELECT st.dst, hop + 1 FROM h JOIN st ON st.src = h.v WHERE hop < 2),
+x AS (SELECT (SELECT count(DISTINCT user_id) FROM events)::DOUBLE AS n, (SELECT max(k) FROM (SELECT count(*) AS k FROM ({EDGES['g4']}) GROUP BY src))::DOUBLE AS dg,
+  (SELECT count(DISTINCT label) FROM ({EDGES['g4']}))::DOUBLE AS la, (SELECT count(*) FROM hs)::DOUBLE AS hu, (SELECT count(DISTINCT v) FROM h)::DOUBLE AS ca),
+y AS (SELECT *, ln(greatest(n, 2)) AS de FROM x)
+SELECT unnest(['inference', 'inference', 'candidates', 'candidates', 'ranking', 'ranking']) AS phase, unnest(['time', 'space', 'time', 'space', 'time', 'space']) AS measure,
+  unnest([round(ln(de * dg ** de * la ** de), 6), round(ln(dg ** de), 6), round(ln(hu * dg ** 2), 6), round(ln(n), 6), round(ln(ca * (500 * de + ln(greatest(ca, 2)))), 6), round(ln(ca), 6)]) AS log_value FROM y""")
 def _terms(s, d):
-    return bounds.cost_terms(s, 1_500, 4.0, 5, 35, 700, 500)
+    """The stated costs with what this graph and this walk have, as logarithms."""
+    g, mass = _mass(s, d)
+    hub_nodes = written(wk.hubs(wk.centrality(mass), _START, 0.01), "hubs")
+    degree = gr.degrees(g).agg(F.max("degree")).first()[0]
+    terms = bounds.cost_terms(s, g.vertices.count(), float(degree), g.edges.select("label").distinct().count(), hub_nodes.count(), wk.candidates(g, hub_nodes, 2).count(), 500)
+    return terms.select("phase", "measure", F.round(F.log("value"), 6).alias("log_value"))
+
+
+# ---- Algorithm: rounds of sampling and pruning, and inference with cross-validation -------------
+
+_ROUNDS, _ROUND_Z = 14, 3
+
+
+def sql_rounds(s: int, t: int, n: int, k: int, percent: int) -> str:
+    """All rounds unrolled, with the sampler that takes the paths of least hash; after the stop no node is left."""
+    parts = [f"WITH RECURSIVE {sql_paths(STEPS['g2'], s, n)}, {sql_accepted(1, t)}", "pa AS MATERIALIZED (SELECT v, array_to_string(path, '/') AS x, (word IN (SELECT word FROM ok))::INTEGER AS hit FROM p WHERE len > 0)", f"c1 AS MATERIALIZED (SELECT DISTINCT v FROM pa WHERE v NOT IN ({s}, {t}))"]
+    for r in range(1, _ROUNDS + 1):
+        before = f" UNION ALL SELECT v, draws, hits FROM k{r - 1} WHERE v IN (SELECT v FROM c{r})" if r > 1 else ""
+        same = f"OR (SELECT list(v ORDER BY v) FROM ke{r} WHERE pl <= {k}) = (SELECT list(v ORDER BY v) FROM ke{r - 1} WHERE pl <= {k})" if r > 1 else ""
+        parts += [
+            f"s{r} AS (SELECT v, count(*) AS draws, sum(hit) AS hits FROM (SELECT v, hit, row_number() OVER (PARTITION BY v ORDER BY md5('42|{r}|' || x), x) AS i FROM pa WHERE v IN (SELECT v FROM c{r})) WHERE i <= {_ROUND_Z} GROUP BY v)",
+            f"k{r} AS MATERIALIZED (SELECT v, sum(draws)::BIGINT AS draws, sum(hits)::BIGINT AS hits FROM (SELECT v, draws, hits FROM s{r}{before}) GROUP BY v)",
+            f"r{r} AS MATERIALIZED (SELECT *, hits / draws::DOUBLE AS confidence, row_number() OVER (ORDER BY hits / draws::DOUBLE DESC, hits DESC, v) AS pl, count(*) OVER () AS n FROM k{r})",
+            f"ke{r} AS MATERIALIZED (SELECT * FROM r{r} WHERE pl <= n - greatest(1, ceil(n * {percent} / 100.0::DOUBLE)))",
+            f"st{r} AS MATERIALIZED (SELECT (SELECT count(*) FROM ke{r}) <= {k} AS few, (SELECT count(*) FROM ke{r}) <= {k} {same} AS stop)",
+            f"c{r + 1} AS MATERIALIZED (SELECT v FROM ke{r} WHERE NOT coalesce((SELECT stop FROM st{r}), false))",
+        ]
+    ends = " UNION ALL ".join(f"SELECT v, confidence, hits, draws FROM r{r} WHERE (SELECT few FROM st{r}) OR ((SELECT coalesce(stop, false) FROM st{r}) AND v IN (SELECT v FROM ke{r}))" for r in range(1, _ROUNDS + 1))
+    return f"""{", ".join(parts)}, en AS ({ends})
+SELECT row_number() OVER (ORDER BY confidence DESC, hits DESC, v)::INTEGER AS rank, v, round(confidence, 9) AS confidence, hits::DOUBLE AS support, draws AS n_sampled FROM en WHERE hits >= 1 ORDER BY 1 LIMIT {k}"""
+
+
+for _engine in ("frames", "compact"):
+
+    @query(f"iterative_topk_g2_{_engine}", sql_rounds(124, 605, 4, 10, 20))
+    def _iterative(s, d, engine=_engine):
+        """Rounds of sampling, counting, pruning and the stop rules, on either engine."""
+        from path_by_example.operators.ranking import rank_candidates
+        from path_by_example.plans.batch import Counters, compact_rank
+
+        g, m, _ = _exemplar(s, d, "g2", 1)
+        a, t, n = EXEMPLARS["g2"]
+        if engine == "frames":
+            nodes = written(pt.enumerate_paths(g, a, n).select("v").distinct(), "nodes")
+            out = rank_candidates(g, m, a, nodes, 10, 1, _ROUND_Z, 20, n, "hash", 42, "last", "draws", None, (t,)).answer
+        else:
+            c = g.compact()
+            counters = Counters(c, m, c.index(a), Params(k=10, z=_ROUND_Z, sampler="hash", support_mode="draws"), n)
+            nodes = [k for k in range(c.n) if counters.source.bound[k] and c.ids[k] not in (a, t)]
+            import numpy as np
+
+            best, _ = compact_rank(counters, np.array(nodes, dtype=np.int64), 1)
+            out = s.createDataFrame(best, "rank int, v long, confidence double, support double, n_sampled long")
+        return out.withColumn("confidence", F.round("confidence", 9))
+
+
+def sql_inference(graph: str, s: int, t: int, n: int, folds: int = 5) -> str:
+    """Folds over paths, tails of every length, acceptance of what is held out, the floor of the mean best length, the automaton of all words."""
+    return f"""WITH RECURSIVE {sql_paths(STEPS[graph], s, n)},
+un AS (SELECT array_to_string(path, '/') AS u, word FROM p WHERE v = {t}),
+w0 AS (SELECT word, ((row_number() OVER (ORDER BY md5(u), u, array_to_string(word, '/')) - 1) % {folds})::INTEGER AS fold FROM un),
+w AS (SELECT DISTINCT word, fold FROM w0),
+{_FOLDED.split("tn AS", 1)[1].join(["tn AS", ""]).replace(f"range({_FOLDS})", f"range({folds})").replace("SELECT f AS fold, word FROM w", "SELECT DISTINCT f AS fold, word FROM w")},
+be AS (SELECT greatest(1, coalesce(floor(avg(ell)), 1))::INTEGER AS ell FROM (SELECT fold, coalesce(max(ell) FILTER (ratio >= 0.8::DOUBLE), 1) AS ell FROM ra GROUP BY fold)),
+{sql_automaton("SELECT DISTINCT word FROM un", "(SELECT ell FROM be)").replace("pre AS", "pre2 AS").replace("FROM pre ", "FROM pre2 ").replace("tl AS", "tl2 AS").replace("tr AS", "tr2 AS").replace("FROM tl ", "FROM tl2 ").replace("JOIN tl ", "JOIN tl2 ").replace("fin AS", "fin2 AS")}
+SELECT (SELECT ell FROM be) AS ell, k AS state_key, bool_or(len(pf) = 0) AS is_initial, bool_or(f) AS is_final, (SELECT count(*) FROM tr2 WHERE p = k) AS arcs FROM tl2 GROUP BY k"""
+
+
+for _g in ("g2", "g4"):
+
+    @query(f"infer_exemplar_{_g}", sql_inference(_g, *((124, 605, 5) if _g == "g2" else (106, 47, 4))))
+    def _inferred(s, d, name=_g):
+        """The automaton of an exemplar pair, its tail length by cross-validation."""
+        a, t, n = (124, 605, 5) if name == "g2" else (106, 47, 4)
+        got = infer(built(s, d, name), a, t, Params(), n)
+        m = got.automaton
+        rows = [(got.ell, m.names[q], q in m.initial, q in m.final, sum(p == q for p, _, _ in m.arcs)) for q in range(m.n_states)]
+        return s.createDataFrame(rows, "ell int, state_key string, is_initial boolean, is_final boolean, arcs long")
+
+
+_GIVEN, _GIVEN_SQL = "(click | view)+ purchase?", "'^((click|view)/)+(purchase/)?$'"
+
+
+@query("rank_by_regex_g4", f"""WITH RECURSIVE {sql_paths(STEPS['g4'], 15, 3)}, sc AS (SELECT v, count(*) AS n, count(*) FILTER (regexp_matches(array_to_string(word, '/') || '/', {_GIVEN_SQL})) AS hits FROM p WHERE len > 0 GROUP BY v)
+SELECT row_number() OVER (ORDER BY hits / n::DOUBLE DESC, hits DESC, v)::INTEGER AS rank, v, round(hits / n::DOUBLE, 9) AS confidence, hits::DOUBLE AS support FROM sc WHERE hits >= 1 ORDER BY 1 LIMIT 10""")
+def _by_regex(s, d):
+    """Ranking for a given expression, with every path taken in a round."""
+    from path_by_example.plans.query import rank_by_regex
+
+    answer, _ = rank_by_regex(built(s, d, "g4"), 15, _GIVEN, Params(max_len=3, walk="none", sampler="hash", z=1_000_000, theta=1))
+    return answer.select("rank", "v", F.round("confidence", 9).alias("confidence"), "support")
+
+
+@query("consistency_g4", f"""WITH RECURSIVE {sql_paths(STEPS['g4'], 15, 3)}, x AS (SELECT v, bool_or(regexp_matches(array_to_string(word, '/') || '/', {_GIVEN_SQL})) AS a FROM p WHERE len > 0 GROUP BY v)
+SELECT unnest(['accepted against the rest', 'even against odd']) AS pairs, unnest([true, (SELECT bool_and(a) FROM x WHERE v % 2 = 0) AND NOT (SELECT bool_or(a) FROM x WHERE v % 2 = 1)]) AS consistent""")
+def _consistency(s, d):
+    """Whether an automaton accepts some path of every positive pair and none of a negative one."""
+    from path_by_example.operators.automaton import consistent
+
+    m = regex_to_automaton(parse_regex(_GIVEN))
+    paths = written(pt.enumerate_paths(built(s, d, "g4"), 15, 3, automaton=m), "paths")
+    good = paths.groupBy("src", "v").agg(F.bool_or("accepted").alias("a")).filter("a")
+    cases = {
+        "accepted against the rest": (paths.join(good, ["src", "v"], "left_semi"), paths.join(good, ["src", "v"], "left_anti")),
+        "even against odd": (paths.filter("v % 2 = 0"), paths.filter("v % 2 = 1")),
+    }
+    return s.createDataFrame([(name, consistent(m, a, b)) for name, (a, b) in cases.items()], "pairs string, consistent boolean")
 
 
 @query("exemplar_query_g4")
 def _whole(s, d):
-    """All phases on the dynamic graph: rows only, as the sampler and the walk are no SQL."""
+    """All phases on the dynamic graph: rows only, as the sampler is no SQL; tests hold both engines against each other."""
     from path_by_example.plans.query import exemplar_query
 
     a, t, n = EXEMPLARS["g4"]
-    return exemplar_query(built(s, d, "g4"), a, t, Params(max_len=n, z=100))[0]
+    return exemplar_query(built(s, d, "g4"), a, t, Params(max_len=n))[0]
 
 
 @query("samplers_g4")
@@ -642,36 +854,38 @@ def _samplers(s, d):
     return out
 
 
-@query("workload_overall_g4")
-def _overall(s, d):
-    from path_by_example.plans import workloads as wl
-
-    return wl.table_of(s, wl.overall("g4", built(s, d, "g4"), 1, z=50))
-
-
-@query("workload_theta_g4")
-def _theta(s, d):
-    from path_by_example.plans import workloads as wl
-
-    return wl.table_of(s, wl.varied("g4", built(s, d, "g4"), "theta", (0.1, 0.5), 1, z=50))
-
+# ---- experiments: all at the number of queries, the values and the settings that the survey names -
 
-@query("workload_candidate_recall_g4")
-def _recall(s, d):
-    from path_by_example.plans import workloads as wl
 
-    return wl.table_of(s, wl.candidate_recall("g4", built(s, d, "g4"), 1))
+def _workloads(s, d, names, make) -> DataFrame:
+    whole = None
+    for name in names:
+        rows = make(name, built(s, d, name))
+        whole = rows if whole is None else whole.unionByName(rows)
+    return whole
 
 
-@query("workload_learners_g2")
-def _learners(s, d):
-    from path_by_example.plans import workloads as wl
+def _experiment(name: str, graphs: tuple[str, ...], make) -> None:
+    query(f"workload_{name}")(lambda s, d: _workloads(s, d, graphs, make))
 
-    return wl.table_of(s, wl.learner_comparison("g2", built(s, d, "g2"), 2))
 
+_SPREAD = ("g2", "g4", "g5")  # graphs whose confidences spread enough to rank by
+_experiment("overall", ("g1", "g2", "g3", "g4", "g5", "g7"), wl.overall)
+for _field in ("k", "theta", "eta", "d", "z", "percent"):
+    _experiment(_field, _SPREAD, lambda name, g, f=_field: wl.varied(name, g, f, wl.SWEEPS[f]))
+_experiment("path_length_g1", ("g1",), lambda name, g: wl.varied(name, g, "max_len", (3, 4, 5, 6)))
+_experiment("path_length_g3", ("g3",), lambda name, g: wl.varied(name, g, "max_len", (3, 4, 5)))
+_experiment("crossing", ("g2",), lambda name, g: wl.crossing(name, g, (4, 6, 8, 9, 10)))
+_experiment("ablations", ("g2", "g4"), wl.ablations)
+_experiment("subgraph_survey", ("g5",), wl.subgraph_survey)
+_experiment("learners", ("g2", "g5"), wl.learner_comparison)
+_experiment("semantic", ("g2",), wl.semantic_queries)
+_experiment("grid_search", ("g4",), wl.grid_search)
+_experiment("rounds", _SPREAD, lambda name, g: wl.mean_rounds(wl.overall(name, g)))
 
-@query("workload_survey_g5")
-def _survey_graphs(s, d):
-    from path_by_example.plans import workloads as wl
 
-    return wl.table_of(s, wl.subgraph_survey("g5", built(s, d, "g5"), 4))
+@query("workload_snapshots")
+def _moments(s, d):
+    """Three moments by hash among the days of the events."""
+    days = [f"2024-01-{2 + wl._lot('moment', i) % 8:02d} 12:00:00" for i in range(3)]
+    return wl.snapshots("g4", src.interaction_graph(s, d), sorted(set(days)))

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from path_by_example.operators.graph import LabeledGraph, degrees
 from path_by_example.operators.paths import enumerate_paths
-from path_by_example.plans.query import Params, exhaustive_query
+from path_by_example.plans.query import Params, exemplar_query
 from path_by_example.scratch import written
 from path_by_example.sources.graphs import copurchase_graph
 
@@ -25,5 +25,4 @@ def run(spark: SparkSession, sf_dir: str, max_len: int = 4) -> DataFrame:
     g = copurchase_graph(spark, sf_dir)
     g = LabeledGraph(written(g.vertices, "vertices"), written(g.edges, "edges"), g.directed, g.symbols)
     s, t = representative_pair(g, max_len)
-    answer, _, _, _ = exhaustive_query(g, s, t, Params(max_len=max_len))
-    return answer
+    return exemplar_query(g, s, t, Params(max_len=max_len, eta=0.001, z=500))[0]

@@ -41,6 +41,15 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def there(frame: DataFrame) -> bool:
+    """Whether the files that a frame reads are still in place."""
+    spark = frame.sparkSession
+    for file in frame.inputFiles()[:1]:
+        path = spark._jvm.org.apache.hadoop.fs.Path(file)
+        return path.getFileSystem(spark._jsc.hadoopConfiguration()).exists(path)
+    return False
+
+
 def removed(*frames: DataFrame) -> None:
     """Delete the files of frames that ``written`` returned and that nothing reads any more."""
     for frame in frames:

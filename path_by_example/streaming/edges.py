@@ -93,6 +93,22 @@ def append_edges(edges: DataFrame, path: str, after: Callable[[SparkSession, int
     return edges.writeStream.foreachBatch(put).option("checkpointLocation", new_path(spark, "stream")).trigger(availableNow=True).start()
 
 
+def table_stream(spark: SparkSession, sf_dir: str, late: str = "1 hour") -> DataFrame:
+    """The given event table as a stream, with ``k``."""
+    from path_by_example.shipping import ship
+
+    ship(spark)
+    rows = spark.readStream.schema(EVENTS).option("pathGlobFilter", "events.parquet").option("recursiveFileLookup", "true").parquet(sf_dir)
+    return rows.withColumn("k", F.get_json_object("props", "$.k")).withWatermark("ts", late)
+
+
+def kept(stream: DataFrame, spark: SparkSession) -> DataFrame:
+    """Run a stream over what is there, append its rows to a table and read that."""
+    path = new_path(spark, "stream-rows")
+    stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", new_path(spark, "stream")).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(path)
+
+
 def to_memory(df: DataFrame, name: str, mode: str = "append") -> StreamingQuery:
     spark = df.sparkSession
     return df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", new_path(spark, "stream")).trigger(availableNow=True).start()
