@@ -7,8 +7,9 @@ A'(A X), the driver orthogonalises a matrix with as many rows as the benchmark h
 folded into that space window by window, in windows of the length class of the passages, four to a
 window length. Windows whose cosine with a passage reaches ``cosine`` are candidates. A candidate is
 decided on words: the longest common subsequence of passage and surroundings must hold ``verbatim``
-of the passage, or ``paraphrase`` of it together with the answer (the ``answer`` column of the benchmark
-if it has one, else the most distinctive third of the passage's words).
+of the passage, or ``paraphrase`` of it together with the answer: ``ANSWER`` of the words of the benchmark's
+``answer`` column, or, where an item has none, words that carry ``WORTH`` of the passage's inverse document
+frequencies, as what texts share by chance are words that all texts have.
 
 The benchmark is read in groups of ``GROUP_ITEMS`` items, whose passages are cut into runs of at most
 ``RANK``, each with a space of its own: a space is as wide as its passages are many, so none of them is left
@@ -23,6 +24,7 @@ in ``without_contamination``, passed through.
 
 from __future__ import annotations
 
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -31,13 +33,13 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from path_by_example.llm.storage import table
+from path_by_example.llm.storage import table, written
 from path_by_example.llm.words import U, Words, in_chunks, words_of
 
 RANK, OVERSAMPLE = 128, 16
 PASSAGE, STEP, SHORT = 64, 32, 8
 CLASSES = (8, 16, 32, 64)
-COSINE, VERBATIM, PARAPHRASE, ANSWER = 0.5, 0.8, 0.5, 0.75
+COSINE, VERBATIM, PARAPHRASE, ANSWER, WORTH = 0.5, 0.8, 0.5, 0.75, 0.45
 GROUP_ITEMS, SPACES_A_PASS = 1024, 32
 _SUB = 1 << 14
 
@@ -51,6 +53,7 @@ class Passage:
     item: int
     words: list[int]
     answer: list[int] = field(default_factory=list)
+    worth: dict[int, float] = field(default_factory=dict)
 
 
 @dataclass
@@ -156,38 +159,40 @@ def randomised_svd(spark: SparkSession, rows: list[tuple[np.ndarray, np.ndarray]
     return basis @ turned[:, np.argsort(-values)[: min(rank, width)]]
 
 
-def spaces(docs: DataFrame, benchmark: DataFrame) -> list[Space]:
-    """One space for each group of items; ``benchmark``: (item_id, text) and perhaps ``answer``."""
-    spark = docs.sparkSession
+def _unfinished(benchmark: DataFrame) -> Iterator[Space]:
+    """The spaces of one group of items after the other; only the group at hand is held."""
     answer = F.col("answer").cast("string") if "answer" in benchmark.columns else F.lit(None).cast("string")
     items = benchmark.select(F.col("item_id").cast("long"), F.col("text").cast("string"), answer.alias("answer")).filter("text is not null")
     n_groups = -(-items.count() // GROUP_ITEMS)
-    made = []
     for g in range(n_groups):
         part = items if n_groups == 1 else items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(n_groups)) == g)
         passages = passages_of([tuple(r) for r in part.collect()])
         for a in range(0, len(passages), RANK):
             some = passages[a : a + RANK]
-            terms = np.unique(np.array([w for p in some for w in p.words], U))
-            made.append(Space(some, terms, np.zeros(0)))
-    for some in passes(made):
-        counts, total = document_frequencies(docs, [s.terms for s in some])
-        for space, df in zip(some, counts, strict=True):
-            space.idf = np.log((1 + total + len(space.passages)) / (1 + df)) + 0.05
-            _finish(spark, space)
-    return made
+            yield Space(some, np.unique(np.array([w for p in some for w in p.words], U)), np.zeros(0))
 
 
-def passes(made: list[Space]) -> list[list[Space]]:
+def passes(made: Iterable[Space]) -> Iterator[list[Space]]:
     """Runs of about ``SPACES_A_PASS`` spaces; an item whose passages lie in neighbouring spaces is not parted."""
-    out: list[list[Space]] = []
+    run: list[Space] = []
     for space in made:
-        parted = out and out[-1][-1].passages[-1].item == space.passages[0].item
-        if out and (len(out[-1]) < SPACES_A_PASS or parted):
-            out[-1].append(space)
-        else:
-            out.append([space])
-    return out
+        parted = run and run[-1].passages[-1].item == space.passages[0].item
+        if len(run) >= SPACES_A_PASS and not parted:
+            yield run
+            run = []
+        run.append(space)
+    if run:
+        yield run
+
+
+def spaces(docs: DataFrame, benchmark: DataFrame) -> Iterator[list[Space]]:
+    """The spaces of each pass over the documents; ``benchmark``: (item_id, text) and perhaps ``answer``."""
+    for some in passes(_unfinished(benchmark)):
+        counts, total = document_frequencies(docs, [s.terms for s in some])
+        for space, df in zip(some, counts, strict=True):
+            space.idf = np.log((1 + total + len(space.passages)) / (1 + df)) + 0.05
+            _finish(docs.sparkSession, space)
+        yield some
 
 
 def _finish(spark: SparkSession, space: Space) -> None:
@@ -198,8 +203,9 @@ def _finish(spark: SparkSession, space: Space) -> None:
     latent /= np.maximum(np.linalg.norm(latent, axis=1, keepdims=True), 1e-12)
     for p in space.passages:
         if not p.answer:
-            distinct = sorted(set(p.words), key=lambda h: (-space.idf[np.searchsorted(space.terms, U(h))], h))
-            p.answer = distinct[: max(1, len(distinct) // 3)]
+            at = {h: float(space.idf[np.searchsorted(space.terms, U(h))]) for h in set(p.words)}
+            total = sum(at.values())
+            p.worth = {h: w / total for h, w in at.items()}
     longest = np.array([len(p.words) for p in space.passages])
     kind = np.array([next(c for c in CLASSES if n <= c) for n in longest])
     for c in CLASSES:
@@ -230,7 +236,10 @@ def _masks(words: list[int]) -> dict[int, int]:
 def verdict(passage: Passage, masks: dict[int, int], region: list[int]) -> tuple[float, bool] | None:
     """(share of the passage found in order, answer found) where that is contamination."""
     n, there = len(passage.words), set(region)
-    answered = sum(w in there for w in passage.answer) >= ANSWER * len(passage.answer)
+    if passage.answer:
+        answered = sum(w in there for w in passage.answer) >= ANSWER * len(passage.answer)
+    else:
+        answered = sum(x for w, x in passage.worth.items() if w in there) >= WORTH
     least = 1.0 if n < SHORT else PARAPHRASE if answered else VERBATIM
     if sum(m.bit_count() for w, m in masks.items() if w in there) < least * n:  # no subsequence can be as long
         return None
@@ -318,14 +327,13 @@ def best_matches(some: list[Space], texts: pa.Array) -> dict[tuple[int, int], tu
     return out
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, made: list[Space] | None = None) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """(doc_id, item_id, found, answered, verbatim) of documents that hold a benchmark item."""
     spark = docs.sparkSession
-    made = spaces(docs, benchmark) if made is None else made
     kind = "doc_id long, item_id long, found double, answered boolean, verbatim boolean"
     out = spark.createDataFrame([], kind)
     plain = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    for some in passes(made):
+    for some in spaces(docs, benchmark):
         shared = spark.sparkContext.broadcast(some)
 
         def judge(batches, shared=shared):
@@ -338,17 +346,21 @@ def contamination(docs: DataFrame, benchmark: DataFrame, made: list[Space] | Non
                         ["doc_id", "item_id", "found", "answered", "verbatim"],
                     )
 
-        out = out.unionByName(plain.mapInArrow(judge, kind))
+        # written pass by pass, so that no more than one pass's spaces are held
+        out = out.unionByName(written(plain.mapInArrow(judge, kind), "contaminated"))
+        shared.destroy()
     return out
 
 
 def without_contamination(docs: DataFrame, benchmark: DataFrame, text: str = "text") -> DataFrame:
     """The rows of ``docs`` that hold no benchmark item, with all columns; no row moves."""
     spark = docs.sparkSession
-    made = spaces(docs.select(F.col(text).alias("text")), benchmark)
     at = docs.columns.index(text)
-    out = docs
-    for some in passes(made):
+    out, before = docs, None
+    for some in spaces(docs.select(F.col(text).alias("text")), benchmark):
+        if before is not None:  # the pass before has been over the documents: its spaces can go
+            out = written(out, "sifted")
+            before.destroy()
         shared = spark.sparkContext.broadcast(some)
 
         def sift(batches, shared=shared):
@@ -357,7 +369,7 @@ def without_contamination(docs: DataFrame, benchmark: DataFrame, text: str = "te
                 keep[[k for k, _ in best_matches(shared.value, batch.column(at))]] = False
                 yield batch.filter(pa.array(keep))
 
-        out = out.mapInArrow(sift, docs.schema)
+        out, before = out.mapInArrow(sift, docs.schema), shared
     return out
 
 

@@ -34,6 +34,7 @@ from path_by_example.llm.words import U, in_chunks, mix, window_hashes, words_of
 
 BANDS, ROWS = 32, 4
 MORE_CENTRES = 3
+PART_MEMBERS = 128
 N_BINS = BANDS * ROWS
 PARITY_WORDS = 16
 _ATTEMPTS = 64
@@ -232,7 +233,12 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
         centre = held.groupBy("key").agg(F.max(F.struct(rank.alias("r"), "a", "c", "w", "root")).alias("b"))
         one = held.join(centre.hint("merge"), "key").filter(F.col("root") != F.col("b.root"))
         if last:
-            one = one.select("key", "a", "c", "w", "root").join(held.select(F.col("key").alias("k2"), F.struct("a", "c", "w", "root").alias("b")), F.col("key") == F.col("k2"), "inner")
+            # a bucket's members are dealt in parts, each of which meets all others of the bucket: no task holds a hot bucket's pairs
+            sizes = held.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / F.lit(PART_MEMBERS)).cast("int").alias("parts"))
+            part = F.pmod(F.xxhash64("a.rep"), F.col("parts")).cast("int")
+            all_of = held.join(sizes.hint("merge"), "key").select(F.col("key").alias("k2"), F.struct("a", "c", "w", "root").alias("b"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("p2"))
+            one = one.select("key", "a", "c", "w", "root").join(sizes.hint("merge"), "key").withColumn("part", part)
+            one = one.join(all_of, (F.col("key") == F.col("k2")) & (F.col("part") == F.col("p2")), "inner")
         inner = F.least("c", "b.c")
         enough = inner * 100 >= (F.col("a.n") + F.col("b.a.n") - inner) * percent
         near = _parity_allows("w", "b.w", F.col("a.n") + F.col("b.a.n"), percent)

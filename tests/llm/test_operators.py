@@ -304,7 +304,7 @@ def test_decontamination_of_many_items(spark):
 def test_space_covers_its_passages(spark, none):
     """Every passage keeps its length in the latent space, as its space is as wide as its passages are many."""
     items = [(i, " ".join(f"i{i}w{k}" for k in range(10))) for i in range(300)]
-    made = decontamination.spaces(none, spark.createDataFrame(items, "item_id long, text string"))
+    made = [space for some in decontamination.spaces(none, spark.createDataFrame(items, "item_id long, text string")) for space in some]
     for space in made:
         for p in space.passages:
             at = np.searchsorted(space.terms, np.array(p.words, np.uint64))
@@ -492,3 +492,18 @@ def test_pipeline_keeps_every_document(spark):
     assert corpus_pipeline.keep_one_of_each(spark, docs.filter("false"), "").count() == 0
     good = corpus_pipeline.keep_good(spark, docs, f"{DATA}/sf0.001")
     assert good.columns == docs.columns and {r.score for r in good.collect()} <= {"s"}
+
+
+def test_paraphrases_without_an_answer(spark):
+    """Items of which a third or more of the words are replaced are found, by the right item, and unrelated texts are left."""
+    rng = random.Random(21)
+    usual, rare = [f"u{k}" for k in range(60)], [f"r{k}" for k in range(4000)]
+    text = lambda n: [rng.choice(usual) if rng.random() < 0.5 else rng.choice(rare) for _ in range(n)]
+    items = [(i, text(rng.choice([30, 50, 64]))) for i in range(60)]
+    docs, want = [(1000 + k, " ".join(text(300))) for k in range(200)], set()
+    for i, words in items:
+        gone = set(rng.sample(range(len(words)), int(0.38 * len(words))))
+        docs.append((i, " ".join([*text(40), *(rng.choice(rare) if k in gone else w for k, w in enumerate(words)), *text(40)])))
+        want.add((i, i))
+    got = {(r.doc_id, r.item_id) for r in decontamination.contamination(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame([(i, " ".join(w)) for i, w in items], "item_id long, text string")).collect()}
+    assert len(got & want) >= 0.9 * len(want) and got <= want
