@@ -875,7 +875,7 @@ for _field in ("k", "theta", "eta", "d", "z", "percent"):
     _experiment(_field, _SPREAD, lambda name, g, f=_field: wl.varied(name, g, f, wl.SWEEPS[f]))
 _experiment("path_length_g1", ("g1",), lambda name, g: wl.varied(name, g, "max_len", (3, 4, 5, 6)))
 _experiment("path_length_g3", ("g3",), lambda name, g: wl.varied(name, g, "max_len", (3, 4, 5)))
-_experiment("crossing", ("g2",), lambda name, g: wl.crossing(name, g, (4, 6, 8, 9, 10)))
+_experiment("crossing", ("g2",), lambda name, g: wl.crossing(name, g, (4, 6, 8, 9)))
 _experiment("ablations", ("g2", "g4"), wl.ablations)
 _experiment("subgraph_survey", ("g5",), wl.subgraph_survey)
 _experiment("learners", ("g2", "g5"), wl.learner_comparison)
