@@ -34,7 +34,7 @@ from path_by_example.llm.words import U, in_chunks, mix, window_hashes, words_of
 
 BANDS, ROWS = 32, 4
 MORE_CENTRES = 3
-PART_MEMBERS = 128
+PART_MEMBERS = 4096
 N_BINS = BANDS * ROWS
 PARITY_WORDS = 16
 _ATTEMPTS = 64
