@@ -332,21 +332,47 @@ def _alternatives(some) -> str:
     return "|".join(map(re.escape, sorted(some, key=len, reverse=True)))
 
 
-def _compiled() -> tuple[re.Pattern, re.Pattern, re.Pattern]:
-    several = rf"{_NAME_WORD}(?: {_NAME_WORD}){{1,2}}"
-    titled = rf"\b(?:{_alternatives(TITLES)})\.? (?P<titled>{_NAME_WORD}(?: {_NAME_WORD}){{0,2}})"
-    given = rf"\b(?P<given>(?:{_alternatives(_LISTED)})(?: {_NAME_WORD}){{1,2}})"
-    first = rf"\b(?P<first>{_SURNAME_FIRST} (?:{_alternatives(_LISTED)}))\b"
-    phrase = rf"\b(?i:{_alternatives(PHRASES)})\s{{1,3}}(?P<phrase>{several})"
-    field = rf"\b(?i:{_alternatives(FIELDS)}) ?: ?(?P<field>{several})"
-    return re.compile("|".join(PATTERNS.values())), re.compile("|".join([titled, given, first, phrase, field])), re.compile(several)
+_SEVERAL = re.compile(rf"{_NAME_WORD}(?: {_NAME_WORD}){{1,2}}")
+_ONE = re.compile(rf"(?<!\w){_NAME_WORD}(?!\w)")
+_MARKED = {kind: re.compile(pattern) for kind, pattern in PATTERNS.items()}
+#: What a text must hold for a pattern to be worth its time.
+_TRIGGERS = {
+    "iban": re.compile(r"[A-Z]{2}\d\d"), "ipv4": re.compile(r"\d\.\d{1,3}\.\d"), "card": re.compile(r"\d{4}[ -]?\d{4}|3[47]\d{2}[ -]\d"),
+    "phone": re.compile(r"\+\d|\(\d{3}\)|\d{3}[ .-]\d{3}[ .-]\d|0\d{2,4}[ /-]\d{5}"), "ssn": re.compile(r"\d-\d\d-\d"),
+}
+_DIGIT = re.compile(r"\d")
+_SECRET_WORDS = ("pass", "pwd", "secret", "token", "api")
+
+
+def _marks(text: str, low: str) -> list[tuple[int, int, str]]:
+    """By type, in the order that decides between marks which start at one place."""
+    found = _emails(text) if "@" in text else []
+    worth = []
+    if any(w in low for w in _SECRET_WORDS):
+        worth.append("secret")
+    if "AKIA" in text or "ASIA" in text:
+        worth.append("access_key")
+    if "::" in text or text.count(":") > 6:
+        worth.append("ipv6")
+    if _DIGIT.search(text):
+        worth += [kind for kind, trigger in _TRIGGERS.items() if trigger.search(text)]
+    for kind in worth:
+        found += [(*m.span(kind), kind) for m in _MARKED[kind].finditer(text) if _sound(kind, m[kind])]
+    return _apart(sorted(found, key=lambda x: (x[0], -x[1]))) if found else found
 
 
-_MARKED, _NAMED, _SEVERAL = _compiled()
-_ONE = re.compile(rf"(?<!\w){_NAME_WORD}(?!\w)")
-_MAY_MARK = re.compile(r"[@\d]|::|AKIA|ASIA|(?i:pass?w|pwd|secret|token|api[_-]?key)")
-_MAY_NAME = re.compile(rf"[^\W\d_][.:,]?\s{{1,3}}[{_UP}]|:[{_UP}]")
-_MAY_BE_NAMED = re.compile(rf"{_alternatives({*TITLES, *_LISTED})}|(?i:{_alternatives(PHRASES)})|(?i:{_alternatives(FIELDS)}) ?:")
+def _alternatives(some) -> str:
+    return "|".join(map(re.escape, sorted(some, key=len, reverse=True)))
+
+
+_INTRODUCED = re.compile(rf"\b(?i:{_alternatives(PHRASES)})\s{{1,3}}(?P<name>{_SEVERAL.pattern})")
+_FIELD = re.compile(rf"\b(?i:{_alternatives(FIELDS)}) ?: ?(?P<name>{_SEVERAL.pattern})")
+_SURNAME = re.compile(_SURNAME_FIRST)
+_AFTER_TITLE = re.compile(rf"\.? (?P<name>{_NAME_WORD}(?: {_NAME_WORD}){{0,2}})")
+_AFTER_GIVEN = re.compile(rf"(?: {_NAME_WORD}){{1,2}}")
+_CAPITALISED = re.compile(rf"(?<!\w)[{_UP}][{_LOW}]+(?!\w)")
+_CUES = {*TITLES, *_LISTED}
+_LOW_PHRASES, _LOW_FIELDS = [p.lower() for p in PHRASES], [f.lower() for f in FIELDS]
 _DOMAIN = re.compile(r"(?:[A-Za-z0-9-]+\.)+[A-Za-z]{2,}")
 _MAILBOX = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _BESIDE = re.compile(r"[ \t,;:(<\[-]{1,4}\Z")
@@ -407,12 +433,32 @@ def _name_span(text: str, a: int, b: int, least: int) -> tuple[int, int] | None:
     return (words[0][0], words[-1][1]) if len(words) >= least else None
 
 
-def _names(text: str, marked: list[tuple[int, int, str]]) -> list[tuple[int, int, str]]:
+def _names(text: str, low: str, marked: list[tuple[int, int, str]]) -> list[tuple[int, int, str]]:
     found = []
-    if _MAY_BE_NAMED.search(text):
-        for m in _NAMED.finditer(text):
-            if span := _name_span(text, *m.span(m.lastgroup), 1 if m.lastgroup == "titled" else 2):
-                found.append((*span, "name"))
+
+    def put(a: int, b: int, least: int) -> None:
+        if span := _name_span(text, a, b, least):
+            found.append((*span, "name"))
+
+    if not _CUES.isdisjoint(_CAPITALISED.findall(text)):
+        before = None
+        for m in _CAPITALISED.finditer(text):
+            word = m[0]
+            if word in _CUES:
+                if word not in _LISTED:
+                    if after := _AFTER_TITLE.match(text, m.end()):
+                        put(*after.span("name"), 1)
+                elif after := _AFTER_GIVEN.match(text, m.end()):
+                    put(m.start(), after.end(), 2)
+                elif before and before.end() + 1 == m.start() and text[before.end()] == " " and _SURNAME.fullmatch(before[0]):
+                    put(before.start(), m.end(), 2)
+            before = m
+    if any(p in low for p in _LOW_PHRASES):
+        for m in _INTRODUCED.finditer(text):
+            put(*m.span("name"), 2)
+    if ":" in text and any(p in low for p in _LOW_FIELDS):
+        for m in _FIELD.finditer(text):
+            put(*m.span("name"), 2)
     for a, b, kind in marked:
         if kind in ("email", "phone"):
             before = _BESIDE.search(text[max(0, a - 4) : a])
@@ -444,15 +490,9 @@ def _names(text: str, marked: list[tuple[int, int, str]]) -> list[tuple[int, int
 
 def entities(text: str) -> list[tuple[int, int, str]]:
     """(start, end, type) in order, without overlaps; an earlier mark wins, then marks before names."""
-    found: list[tuple[int, int, str]] = []
-    if _MAY_MARK.search(text):
-        found = _emails(text)
-        for m in _MARKED.finditer(text):
-            kind = next(k for k in PATTERNS if m[k] is not None)
-            if _sound(kind, m[kind]):
-                found.append((*m.span(kind), kind))
-        found = _apart(sorted(found))
-    names = _names(text, found) if _MAY_NAME.search(text) else []
+    low = text.lower()
+    found = _marks(text, low)
+    names = _names(text, low, found)
     return _apart(found + names) if names else found
 
 
