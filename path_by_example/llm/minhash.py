@@ -35,6 +35,7 @@ from path_by_example.llm.words import U, in_chunks, mix, window_hashes, words_of
 BANDS, ROWS = 32, 4
 MORE_CENTRES = 3
 PART_MEMBERS = 4096
+CHUNK = 1 << 21
 N_BINS = BANDS * ROWS
 PARITY_WORDS = 16
 _ATTEMPTS = 64
@@ -90,7 +91,7 @@ def document_signatures(docs: DataFrame, size: int) -> DataFrame:
     """(doc_id, n, lo, hi, keys array<long>): size, 128-bit hash and bucket keys of every set."""
 
     def run(batches):
-        for batch in in_chunks(batches, 1):
+        for batch in in_chunks(batches, 1, CHUNK):
             sets = shingle_sets(batch, 1, size)
             sign = signatures(sets)
             n = np.array([len(s) for s in sets])
@@ -109,7 +110,7 @@ def document_sets(docs: DataFrame, size: int) -> DataFrame:
     """(doc_id, s array<long>): full shingle sets."""
 
     def run(batches):
-        for batch in in_chunks(batches, 1):
+        for batch in in_chunks(batches, 1, CHUNK):
             sets = shingle_sets(batch, 1, size)
             ends = np.cumsum([0, *map(len, sets)])
             flat = np.concatenate([*sets, np.zeros(0, U)]).view(np.int64)

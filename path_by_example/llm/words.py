@@ -19,7 +19,7 @@ import pyarrow.compute as pc
 U = np.uint64
 LONG_WORD = 256
 _BYTE_BASE, _WORD_BASE = 0x9E3779B97F4A7C15 | 1, 0xD1342543DE82EF95 | 1
-_CHUNK = 1 << 21
+_CHUNK = 1 << 19
 
 
 class _Powers:
