@@ -24,6 +24,7 @@ in ``without_contamination``, passed through.
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 
@@ -279,9 +280,9 @@ def _windows(space: Space, words: Words, ids: np.ndarray, cosine: float):
                 upto = -(-(b - a) * unit // size)
                 window = level[:upto] + level[1 : upto + 1] + level[2 : upto + 2] + level[3 : upto + 3]
                 norm = np.sqrt(np.einsum("ij,ij->i", window, window))
-                for w, p in zip(*np.nonzero(window @ latent >= np.maximum(cosine * norm, 1e-6)[:, None]), strict=True):
-                    at = a + int(w) * (size // unit)
-                    yield int(owner[at]), int(first[at]), 4 * size, int(passages[p])
+                w, p = np.nonzero(window @ latent >= np.maximum(cosine * norm, 1e-6)[:, None])
+                at = a + w * (size // unit)
+                yield from zip(owner[at].tolist(), first[at].tolist(), itertools.repeat(4 * size), passages[p].tolist())
             if 4 * size >= reach:
                 break
             level = level[0::2] + level[1::2]
@@ -296,20 +297,25 @@ def matches(space: Space, texts: pa.Array, cosine: float = COSINE) -> dict[tuple
         return out
     ids = _term_ids(space.terms, words.hash)
     masks: dict[int, dict[int, int]] = {}
-    member: dict[int, np.ndarray] = {}
+    worth: dict[int, np.ndarray] = {}
     done: set[tuple[int, int, int]] = set()
+    bounds = words.first.tolist()
     for k, at, size, p in _windows(space, words, ids, cosine):
         passage = space.passages[p]
         if out.get((k, passage.item), (0.0, False))[0] == 1.0:
             continue
-        low = max(int(words.first[k]), at - size // 2)
-        high = min(int(words.first[k + 1]), at + size + size // 2)
+        low, high = max(bounds[k], at - size // 2), min(bounds[k + 1], at + size + size // 2)
         if p not in masks:
             masks[p] = _masks(passage.words)
-            member[p] = np.zeros(len(space.terms) + 1, bool)
-            member[p][_term_ids(space.terms, np.array(passage.words, U))] = True
-        # a subsequence of PARAPHRASE of the passage needs as many words of the passage around
-        if (k, p, low) in done or np.count_nonzero(member[p][ids[low:high]]) < PARAPHRASE * len(passage.words):
+            worth[p] = np.zeros(len(space.terms) + 1)
+            for w in set(passage.words):
+                worth[p][np.searchsorted(space.terms, U(w))] = passage.worth.get(w, 1.0)
+        if (k, p, low) in done:
+            continue
+        # a subsequence of a share of the passage needs as many words of the passage around, and no fewer are worth enough
+        around = worth[p][ids[low:high]]
+        n = np.count_nonzero(around)
+        if n < PARAPHRASE * len(passage.words) or (n < VERBATIM * len(passage.words) and around.sum() < WORTH):
             continue
         done.add((k, p, low))
         found = verdict(passage, masks[p], words.hash[low:high].tolist())
