@@ -70,12 +70,11 @@ EDGES = {
     "g6": f"""SELECT DISTINCT unnest([p, w]) AS src, unnest([w, p]) AS dst, '' AS label FROM (
       SELECT page_id AS p, {src.WORD_ID} + {duck_hash("x")} AS w
       FROM (SELECT page_id, unnest(regexp_extract_all(html, '<a href="/([^"]*)"', 1)) AS x FROM pages))""",
-    "g7": f"""SELECT DISTINCT x.doc_id AS src, y.doc_id AS dst, '' AS label FROM
-      (SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) x
-      JOIN (SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) y ON x.line = y.line AND x.doc_id <> y.doc_id
-      WHERE length(x.line) >= {src.SHARED_LINE_CHARS} AND x.line IN (
-        SELECT line FROM (SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents)
-        GROUP BY line HAVING count(*) BETWEEN 2 AND {src.SHARED_LINE_DOCS})""",
+    "g7": f"""WITH l AS (SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents),
+      k AS (SELECT line, count(*) AS n, min(doc_id) AS centre FROM l WHERE length(line) >= {src.SHARED_LINE_CHARS} GROUP BY line HAVING count(*) > 1),
+      m AS (SELECT l.doc_id, l.line, n, centre FROM l JOIN k ON l.line = k.line)
+      SELECT DISTINCT x.doc_id AS src, y.doc_id AS dst, '' AS label FROM m x JOIN m y ON x.line = y.line AND x.doc_id <> y.doc_id
+      WHERE x.n <= {src.SHARED_LINE_DOCS} OR x.doc_id = x.centre OR y.doc_id = x.centre""",
 }
 NODES = {
     "g1": "SELECT o_orderkey AS id, o_orderpriority AS label FROM orders",
@@ -328,7 +327,8 @@ query("prefixes_roles", f"SELECT DISTINCT array_to_string(list_slice(word, 1, i)
 query("suffixes_roles", f"SELECT DISTINCT array_to_string(list_slice(word, len(word) - i + 1, len(word)), '/') AS suffix FROM ({_ROLES}) w, unnest(range(0, least(2, len(word)) + 1)) r(i)")(
     lambda s, d: tl.suffixes(src.role_strings(s, d), 2).select(joined("suffix"))
 )
-query("event_words", """SELECT word, count(*) AS n FROM (SELECT array_to_string(list_slice(list(event_type ORDER BY ts, event_id), 1, 6), '/') AS word FROM events GROUP BY user_id, ts::DATE) GROUP BY word""")(
+query("event_words", """WITH p AS (SELECT user_id, ts::DATE AS day, event_type, row_number() OVER (PARTITION BY user_id, ts::DATE ORDER BY ts, event_id) - 1 AS i FROM events)
+    SELECT word, count(*) AS n FROM (SELECT array_to_string(list(event_type ORDER BY i), '/') AS word FROM p GROUP BY user_id, day, i // 6) GROUP BY word""")(
     lambda s, d: src.event_strings(s, d).select(joined("word"), "n")
 )
 

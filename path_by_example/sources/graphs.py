@@ -186,7 +186,7 @@ def page_anchor_graph(spark: SparkSession, sf_dir: str) -> LabeledGraph:
 
 
 def document_overlap_graph(spark: SparkSession, sf_dir: str, label: str = "lang") -> LabeledGraph:
-    """G7: documents that share a longer line which few documents hold, undirected."""
+    """G7: documents that share a longer line, undirected; a line of more than ``SHARED_LINE_DOCS`` documents links each to its smallest."""
     docs = table(spark, sf_dir, "documents")
     lines = (
         docs.select("doc_id", F.explode(F.array_distinct(F.split("text", "\n"))).alias("line"))
@@ -194,11 +194,14 @@ def document_overlap_graph(spark: SparkSession, sf_dir: str, label: str = "lang"
         .select("doc_id", F.md5("line").alias("h"))
         .distinct()
     )
-    held = lines.groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n").between(2, SHARED_LINE_DOCS)).select("h")
-    few = lines.join(held, "h").groupBy("h").agg(F.collect_list("doc_id").alias("d"))
-    pairs = few.select(F.explode("d").alias("src"), "d").select("src", F.explode("d").alias("dst")).filter("src < dst").distinct()
-    named = F.col("lang") if label == "lang" else F.concat_ws("/", "lang", "source")
+    held = lines.groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("centre")).filter("n > 1")
+    is_few = F.col("n") <= SHARED_LINE_DOCS
+    few = lines.join(held.filter(is_few).select("h"), "h").groupBy("h").agg(F.collect_list("doc_id").alias("d"))
+    pairs = few.select(F.explode("d").alias("src"), "d").select("src", F.explode("d").alias("dst")).filter("src < dst")
+    stars = lines.join(held.filter(~is_few).select("h", "centre"), "h").filter("doc_id <> centre").select(F.col("centre").alias("src"), F.col("doc_id").alias("dst"))
+    pairs = pairs.unionByName(stars).distinct()
     ends = pairs.select(F.explode(F.array("src", "dst")).alias("doc_id")).distinct()
+    named = F.col("lang") if label == "lang" else F.concat_ws("/", "lang", "source")
     nodes = docs.join(ends, "doc_id", "left_semi").select(F.col("doc_id").alias("id"), named.alias("label"))
     return LabeledGraph.from_frames(nodes, pairs, False, "node")
 
@@ -222,11 +225,12 @@ def role_strings(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def event_strings(spark: SparkSession, sf_dir: str, longest: int = 6) -> DataFrame:
-    """S2: (word, n): the first event types of each user's day."""
-    events = table(spark, sf_dir, "events")
-    row = F.struct("ts", "event_id", "event_type")
-    days = events.groupBy("user_id", F.to_date("ts").alias("day")).agg(F.slice(F.sort_array(F.collect_list(row)), 1, longest).alias("e"))
-    words = days.select(F.transform("e", lambda x: x["event_type"]).alias("word"))
+    """S2: (word, n): the event types of each user's day, cut into consecutive words of ``longest``."""
+    dated = table(spark, sf_dir, "events").withColumn("day", F.to_date("ts"))
+    place = F.row_number().over(Window.partitionBy("user_id", "day").orderBy("ts", "event_id")) - 1
+    row = F.struct("place", "event_type")
+    pieces = dated.withColumn("place", place).groupBy("user_id", "day", F.floor(F.col("place") / longest).alias("piece")).agg(F.sort_array(F.collect_list(row)).alias("e"))
+    words = pieces.select(F.transform("e", lambda x: x["event_type"]).alias("word"))
     return words.groupBy("word").agg(F.count(F.lit(1)).alias("n"))
 
 
