@@ -263,3 +263,42 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
 def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words of A-Z lower-cased, shingles of three, links at 85 per cent."""
     return near_duplicates(table(spark, sf_dir, "documents"), size=3, percent=85)
+
+
+_UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+
+#: Sets that are equal stand for each other. Of two sets that link, the rarest shingles, as many as the
+#: threshold lets one set lack and one more, share one: those make the pairs that full sets confirm.
+SQL = {
+    "op9_minhash": f"""
+WITH RECURSIVE d AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), '{_UPPER}', '{_UPPER.lower()}'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+t AS (
+  SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS i, len(w) AS n_words FROM d),
+s AS (
+  SELECT DISTINCT doc_id, array_to_string(list(word) OVER ahead, ' ') AS x, i, n_words
+  FROM t WINDOW ahead AS (PARTITION BY doc_id ORDER BY i ROWS BETWEEN CURRENT ROW AND 2 FOLLOWING)),
+u AS (
+  SELECT DISTINCT doc_id, md5(x) AS x FROM s WHERE i <= greatest(1, n_words - 2)),
+c AS (
+  SELECT doc_id, count(*) AS n, md5(string_agg(x, '' ORDER BY x)) AS k FROM u GROUP BY doc_id),
+r AS (
+  SELECT k, n, min(doc_id) AS rep FROM c GROUP BY k, n),
+v AS (
+  SELECT rep, n, x, count(*) OVER (PARTITION BY x) AS held FROM r JOIN u ON rep = doc_id),
+p AS (
+  SELECT rep, n, x FROM v QUALIFY row_number() OVER (PARTITION BY rep ORDER BY held, x) <= n - (85 * n + 99) // 100 + 1),
+q AS (
+  SELECT DISTINCT a.rep AS a, b.rep AS b, a.n + b.n AS both_n FROM p a JOIN p b ON a.x = b.x AND a.rep < b.rep
+  WHERE 100 * least(a.n, b.n) >= 85 * greatest(a.n, b.n)),
+l AS (
+  SELECT q.a, q.b FROM q JOIN v e ON e.rep = q.a JOIN v g ON g.rep = q.b AND g.x = e.x
+  GROUP BY q.a, q.b, both_n HAVING 100 * count(*) >= 85 * (both_n - count(*))),
+o AS (
+  SELECT rep AS node, rep AS found FROM r
+  UNION SELECT m.b, o.found FROM o JOIN (SELECT a, b FROM l UNION ALL SELECT b, a FROM l) m ON m.a = o.node),
+g AS (
+  SELECT node, min(found) AS component FROM o GROUP BY node)
+SELECT d.doc_id, coalesce(c.n, 0) AS n_shingles, coalesce(component, d.doc_id) AS component_id, coalesce(component, d.doc_id) = d.doc_id AS kept
+FROM d LEFT JOIN c ON d.doc_id = c.doc_id LEFT JOIN r ON c.k = r.k AND c.n = r.n LEFT JOIN g ON g.node = r.rep""",
+}

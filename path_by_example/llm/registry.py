@@ -21,4 +21,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op10_packing": packing.op10_packing,
 }
 
-SQL: dict[str, str] = {**chat.SQL, **sharding.SQL, **warc.SQL}
+SQL: dict[str, str] = {**chat.SQL, **minhash.SQL, **sharding.SQL, **substring.SQL, **warc.SQL}

@@ -319,3 +319,26 @@ def _joined_words(words: Words, stay: np.ndarray) -> str:
 def op6_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
     kept = remove_repeats(table(spark, sf_dir, "documents"))
     return kept.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+#: Words a row each; a window is its words joined by spaces, which no word holds.
+SQL = {
+    "op6_substring": f"""
+WITH d AS (
+  SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+t AS (
+  SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS i FROM d),
+s AS (
+  SELECT doc_id, i, word, count(*) OVER ahead AS n, md5(array_to_string(list(word) OVER ahead, ' ')) AS h
+  FROM t WINDOW ahead AS (PARTITION BY doc_id ORDER BY i ROWS BETWEEN CURRENT ROW AND {WINDOW - 1} FOLLOWING)),
+f AS (
+  SELECT h, min(doc_id) AS origin FROM s WHERE n = {WINDOW} GROUP BY h),
+m AS (
+  SELECT s.doc_id, i, word, coalesce(n = {WINDOW} AND origin < s.doc_id, false) AS repeats FROM s LEFT JOIN f ON s.h = f.h),
+c AS (
+  SELECT doc_id, i, word, bool_or(repeats) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN {WINDOW - 1} PRECEDING AND CURRENT ROW) AS gone FROM m),
+k AS (
+  SELECT doc_id, count(*) AS n_words, count(*) FILTER (WHERE gone) AS n_removed, string_agg(word, ' ' ORDER BY i) FILTER (WHERE NOT gone) AS kept FROM c GROUP BY doc_id)
+SELECT d.doc_id, coalesce(n_words, 0) AS n_words, coalesce(n_removed, 0) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM d LEFT JOIN k ON d.doc_id = k.doc_id""",
+}
