@@ -119,3 +119,9 @@ def test_paths_around_a_source_and_walk_that_grows():
     alone = c.index(int(c.ids[np.flatnonzero(np.diff(c.out_start) == 0)[0]]))
     assert c.around(alone, 4) == (c, alone)
     assert COMPACT_MOVES >= 8_200_000  # the commerce graph at six times sf0.1
+
+
+@pytest.mark.parametrize("sampler", sorted(DRAWS))
+def test_source_that_no_move_touches(g4, sampler):
+    c = g4.compact()
+    assert c.index(-5) == -1 and not c.support(M, -1, 4)[0].any() and not DRAWS[sampler](c, -1, 4).bound.any()
