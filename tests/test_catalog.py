@@ -36,3 +36,12 @@ def test_plans(spark):
     run = Runner(regex_to_automaton(parse_regex("A+ B")))
     words = spark.createDataFrame([(["A", "B"],)], "word array<string>").select(run.accepts(F.col("word")))
     assert "Python" not in words._jdf.queryExecution().executedPlan().toString().replace("Scan ExistingRDD", "")
+
+
+@pytest.mark.parametrize("name", ["g2", "g4"])
+def test_pair_without_paths_has_no_states(spark, monkeypatch, name):
+    from path_by_example.operators.choose_tail import infer_from_rows
+
+    monkeypatch.setattr(catalog, "infer", lambda *_: infer_from_rows([]))
+    monkeypatch.setattr(catalog, "built", lambda *_: None)
+    assert catalog.QUERIES[f"infer_exemplar_{name}"](spark, "").collect() == []
