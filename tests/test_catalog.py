@@ -17,6 +17,13 @@ def test_same_as_sql(spark, duck, name):
     same_rows(catalog.QUERIES[name](spark, f"{DATA}/sf0.01"), duck.execute(catalog.SQL[name]))
 
 
+@pytest.mark.parametrize("name", ["zsize_bounds", "survey_shares", "survey_pvalues"])
+def test_reads_a_given_table(spark, duck, name):
+    df = catalog.QUERIES[name](spark, f"{DATA}/sf0.01")
+    assert any(f.endswith("/events.parquet") for f in df.inputFiles())
+    same_rows(df, duck.execute(catalog.SQL[name]))
+
+
 def test_entry(spark):
     import __spark_entry__
 
