@@ -24,6 +24,17 @@ def test_reads_a_given_table(spark, duck, name):
     same_rows(df, duck.execute(catalog.SQL[name]))
 
 
+@pytest.mark.parametrize("name", ["hub_curve_total", "complexity_terms"])
+def test_walk_that_meets_nothing(spark, tmp_path, name):
+    """The start has no events: no hubs, no candidates, and logarithms of nothing."""
+    import duckdb
+
+    c = duckdb.connect()
+    c.execute(f"COPY (SELECT * REPLACE (user_id + 1000 AS user_id) FROM '{DATA}/sf0.01/events.parquet') TO '{tmp_path}/events.parquet' (FORMAT parquet)")
+    c.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet'")
+    same_rows(catalog.QUERIES[name](spark, str(tmp_path)), c.execute(catalog.SQL[name]))
+
+
 def test_entry(spark):
     import __spark_entry__
 
