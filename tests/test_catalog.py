@@ -63,3 +63,16 @@ def test_pair_without_paths_has_no_states(spark, monkeypatch, name):
     monkeypatch.setattr(catalog, "infer", lambda *_: infer_from_rows([]))
     monkeypatch.setattr(catalog, "built", lambda *_: None)
     assert catalog.QUERIES[f"infer_exemplar_{name}"](spark, "").collect() == []
+
+
+def test_pairs_meet_by_span(spark):
+    """Events of one key meet those of two spans, not all of the key; pairs across spans and at the very end are found once."""
+    from path_by_example.streaming.edges import consecutive_pairs
+
+    seconds = [-700, -601, -600, -1, 0, 0, 1, 599, 600, 601, 1199, 1200, 1801]
+    events = spark.createDataFrame([(i, x, i % 2, i) for i, x in enumerate(seconds)], "event_id long, x long, k long, user_id long").withColumn("ts", F.timestamp_seconds("x"))
+    pairs = consecutive_pairs(events, "10 minutes")
+    found = sorted((r.e1, r.e2) for r in pairs.collect())
+    assert found == [(i, j) for i, x in enumerate(seconds) for j, y in enumerate(seconds) if i % 2 == j % 2 and x < y <= x + 600]
+    joins = [line for line in pairs._jdf.queryExecution().executedPlan().toString().splitlines() if "Join [" in line]
+    assert joins and all("span" in line for line in joins)
