@@ -19,6 +19,7 @@ repeat score alike; an input column named like the score is replaced by it, othe
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -36,6 +37,8 @@ RIDGE = 2.0
 _KINDS = 7  # lower-case and other letters, upper case, digits, marks of sentences, shouts, white space, symbols
 N_OWN = 13
 N_FEATURES = 3 * N_OWN + 2
+#: Bytes of text measured at once: a byte costs some 30 bytes, a short line 1,000.
+CHUNK = 1 << 20
 
 
 def _kind_table() -> np.ndarray:
@@ -265,7 +268,7 @@ def fit_from(docs: DataFrame, labels: DataFrame, label: str = "quality", sample_
     chosen = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(F.broadcast(drawn), "doc_id")
 
     def measure(batches):
-        for batch in in_chunks(batches, 1):
+        for batch in in_chunks(batches, 1, CHUNK):
             lines = line_features(batch.column(1))
             own = lines.features[:, :N_OWN].astype(np.float32)
             cut = [own[a:b].tobytes() for a, b in zip(lines.first[:-1], lines.first[1:], strict=True)]
@@ -293,25 +296,26 @@ def document_scores(lines: Lines, model: LineModel) -> tuple[np.ndarray, np.ndar
     return good, np.clip(np.add.reduceat(good * weight, at) / np.add.reduceat(weight, at), 0, 1)
 
 
+def with_scores(batches: Iterator[pa.RecordBatch], at: int, model: LineModel, score: str) -> Iterator[pa.RecordBatch]:
+    """The batches, in runs of ``CHUNK`` bytes, with the scores of column ``at`` as one more column."""
+    for batch in in_chunks(batches, at, CHUNK):
+        _, scores = document_scores(line_features(batch.column(at)), model)
+        yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores)], [*batch.schema.names, score])
+
+
 def with_quality(docs: DataFrame, model: LineModel, text: str = "text", score: str = "score") -> DataFrame:
     """``docs`` with its score as one more column; no row moves."""
     kept = docs.drop(score)
     at = kept.columns.index(text)
     schema = T.StructType([*kept.schema.fields, T.StructField(score, T.DoubleType())])
-
-    def run(batches):
-        for batch in in_chunks(batches, at):
-            _, scores = document_scores(line_features(batch.column(at)), model)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores)], [*batch.schema.names, score])
-
-    return kept.mapInArrow(run, schema)
+    return kept.mapInArrow(lambda batches: with_scores(batches, at, model, score), schema)
 
 
 def line_labels(docs: DataFrame, model: LineModel) -> DataFrame:
     """(doc_id, line, p_good, good) of every line, numbered from 0."""
 
     def run(batches):
-        for batch in in_chunks(batches, 1):
+        for batch in in_chunks(batches, 1, CHUNK):
             lines = line_features(batch.column(1))
             good, _ = document_scores(lines, model)
             text = np.repeat(np.arange(batch.num_rows), np.diff(lines.first))

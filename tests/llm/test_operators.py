@@ -507,3 +507,19 @@ def test_paraphrases_without_an_answer(spark):
         want.add((i, i))
     got = {(r.doc_id, r.item_id) for r in decontamination.contamination(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame([(i, " ".join(w)) for i, w in items], "item_id long, text string")).collect()}
     assert len(got & want) >= 0.9 * len(want) and got <= want
+
+
+def test_quality_of_many_short_lines_in_bounded_memory():
+    """8 MB of texts of short lines: what is held at once follows the runs of texts, not the batch that Spark hands over."""
+    import tracemalloc
+
+    import pyarrow as pa
+
+    model = line_crf.fit(line_crf.Lines(np.zeros(1, int), np.zeros(0), np.zeros((0, line_crf.N_FEATURES))), np.zeros(0))
+    batch = pa.RecordBatch.from_arrays([pa.array(["some words here. " * 2 + "\n" + "x y\n" * 100] * 18_000)], ["text"])
+    assert batch.column(0).nbytes > 7e6
+    tracemalloc.start()
+    rows = sum(len(out) for out in line_crf.with_scores(iter([batch]), 0, model, "score"))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert rows == 18_000 and peak < 500e6
