@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from path_by_example.llm.components import components
-from path_by_example.llm.storage import table, written
+from path_by_example.llm.storage import released, table, written
 from path_by_example.llm.words import U, in_chunks, mix, window_hashes, words_of
 
 BANDS, ROWS = 32, 4
@@ -192,7 +192,9 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
     """(doc_id, n_shingles, component_id, kept) of every row; reads ``docs`` (doc_id, text) several times.
 
     Joins whose smaller side grows with the corpus are hinted to merge: the plan is the same at every size.
+    Finished steps are let go between turns, or what they leave fills the driver's heap.
     """
+    spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     sign = written(document_signatures(docs, size), "signatures")
     nodes = sign.filter((F.col("n") > 0) & F.col("doc_id").isNotNull())
@@ -220,14 +222,16 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
     close = written(parity_open(edges, parity_bitmaps(sets), percent), "open")
     links = written(confirmed(close, sets, percent).unionByName(same), "confirmed")
     roots = components(links)
+    released(spark)
 
     held = _open_buckets(members, roots)
     common = _common_shingles(sets, held.select(F.col("a.rep").alias("doc_id")).distinct())
     able = common.filter(F.col("c") * 100 >= F.col("n") * percent).select(F.col("doc_id").alias("rep"), "c", "w")
     held = held.withColumn("rep", F.col("a.rep")).join(able.hint("merge"), "rep").select("key", "a", "c", "w", "root")
-    tested = edges
+    held, tested, grown = written(held, "open"), edges, False
     for turn in range(MORE_CENTRES + 1):
-        held = written(held if turn == 0 else _open_buckets(held, roots), "open")
+        if grown:  # else the same buckets are open as before
+            held = written(_open_buckets(held, roots), "open")
         last = turn == MORE_CENTRES
         # a turn's centre is any member; the last turn meets the members outside the largest company's component with all others
         rank = F.struct(F.col("a.d"), F.col("a.o")) if last else F.struct(F.lit(0), F.xxhash64("key", "a.rep", F.lit(turn)))
@@ -245,9 +249,13 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFr
         near = _parity_allows("w", "b.w", F.col("a.n") + F.col("b.a.n"), percent)
         pairs = one.select("a", F.col("b.a").alias("e"), "c", "w", "b", "root").filter((F.col("root") != F.col("b.root")) & enough & _may_link("a", "e", percent) & near)
         more = written(pairs.select(*_edge("a.rep", "e.rep")).distinct().join(tested, ["u", "v"], "left_anti"), "edges")
+        grown = False
         if not more.isEmpty():
             tested = tested.unionByName(more)
-            roots = components(roots.unionByName(confirmed(more, sets, percent)))
+            found = written(confirmed(more, sets, percent), "confirmed")
+            if grown := not found.isEmpty():
+                roots = components(roots.unionByName(found))
+        released(spark)
 
     of, root_of = _root_table(roots)
     smallest = classes.join(of, "rep", "left").select("lo", "hi", "n", root_of("rep").alias("found"))

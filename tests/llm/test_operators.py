@@ -206,6 +206,22 @@ def test_minhash_group_around_the_threshold(spark):
     assert linked <= kept and len(kept) < len(sets) * (len(sets) - 1) // 2
 
 
+def test_minhash_turns_without_links_end_early(spark, monkeypatch):
+    """Texts of a bucket that no turn links: components are sought once, and every turn lets go of its steps."""
+    text = [f"t{k}" for k in range(600)]
+    docs = [(i, " ".join(f"w{i}" if k % 48 == 4 * i else w for k, w in enumerate(text[:576])) + " " + " ".join(text[576:])) for i in range(12)]
+    sets = {i: {" ".join(t.split()[k : k + 3]) for k in range(598)} for i, t in docs}
+    assert all(78 < 100 * len(sets[i] & sets[j]) / len(sets[i] | sets[j]) < 80 for i in sets for j in sets if i < j)
+    sought, let_go, asked = [], [], []
+    find, release, confirm = minhash.components, minhash.released, minhash.confirmed
+    monkeypatch.setattr(minhash, "components", lambda links: sought.append(1) or find(links))
+    monkeypatch.setattr(minhash, "confirmed", lambda *a: asked.append(1) or confirm(*a))
+    monkeypatch.setattr(minhash, "released", lambda s: let_go.append(1) or release(s))
+    got = minhash.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string"), 3, 80).collect()
+    assert all(r.kept and r.component_id == r.doc_id for r in got) and len(got) == len(docs)
+    assert len(asked) > 1 and len(sought) == 1 and len(let_go) == minhash.MORE_CENTRES + 2
+
+
 def test_minhash_short_texts(spark):
     """Pairs of texts of 6 to 15 words around the threshold, against brute force: no bound drops a link between small sets."""
     rng, docs = random.Random(12), []
