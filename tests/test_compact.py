@@ -125,3 +125,53 @@ def test_paths_around_a_source_and_walk_that_grows():
 def test_source_that_no_move_touches(g4, sampler):
     c = g4.compact()
     assert c.index(-5) == -1 and not c.support(M, -1, 4)[0].any() and not DRAWS[sampler](c, -1, 4).bound.any()
+
+
+def test_arrays_are_built_within_bounded_memory():
+    """At most 50 bytes a move besides the moves given, and 40 a source put in order: the driver's Python shares its memory with Spark."""
+    import tracemalloc
+
+    from path_by_example.operators.compact import CompactGraph
+    from path_by_example.plans.workloads import _lot, compact_sources
+
+    rng = np.random.default_rng(5)
+    n = 300_000
+    src, dst, letter = rng.integers(0, n // 4, n), rng.integers(0, n // 4, n), rng.integers(0, 5, n).astype(np.int32)
+    tracemalloc.start()
+    c = CompactGraph.of(src, dst, letter, [(x,) for x in "abcde"])
+    most = tracemalloc.get_traced_memory()[1]
+    held = tracemalloc.get_traced_memory()[0]
+    tracemalloc.reset_peak()
+    sources = compact_sources(c, 7)
+    more = tracemalloc.get_traced_memory()[1] - held
+    tracemalloc.stop()
+    assert most < 50 * n
+    able = np.flatnonzero(np.diff(c.out_start)).tolist()
+    assert more < 40 * len(able) and list(sources) == sorted(able, key=lambda k: (_lot(7, c.ids[k]), k))
+    moves = sorted(zip(src.tolist(), dst.tolist(), letter.tolist(), strict=True))
+    assert moves == list(zip(c.ids[np.repeat(np.arange(c.n), np.diff(c.out_start))].tolist(), c.ids[c.out_dst].tolist(), c.out_letter.tolist(), strict=True))
+    assert sorted((b, a, x) for a, b, x in moves) == list(zip(c.ids[np.repeat(np.arange(c.n), np.diff(c.in_start))].tolist(), c.ids[c.in_src].tolist(), c.in_letter.tolist(), strict=True))
+
+
+def test_larger_graphs_are_gathered_in_parts(spark, g4, monkeypatch):
+    """No part is much over the bound, the arrays are those of one part, and none is left in a process when the rows are written."""
+    import os
+    from dataclasses import fields, replace
+
+    from pyspark import SparkContext
+    from pyspark.sql import DataFrame
+
+    from path_by_example.operators import graph
+
+    whole, taken, shared = g4.compact(), [], []
+    n = len(whole.out_dst)
+    arrow, send = type(g4.edges).toArrow, SparkContext.broadcast
+    monkeypatch.setattr(graph, "GATHERED_MOVES", n // 4, raising=False)
+    monkeypatch.setattr(type(g4.edges), "toArrow", lambda df: (lambda rows: (taken.append(rows.num_rows), rows)[1])(arrow(df)))
+    monkeypatch.setattr(SparkContext, "broadcast", lambda sc, x: (lambda b: (shared.append(b), b)[1])(send(sc, x)))
+    again = replace(g4)
+    parts = again.compact()
+    assert sum(taken) == n and max(taken) < n // 2
+    assert all(np.array_equal(getattr(whole, f.name), getattr(parts, f.name)) for f in fields(whole))
+    rows = solved(again, [(0, 15, 12, None)], {"": Params(max_len=3, z=20, k=5)}, 3)
+    assert isinstance(rows, DataFrame) and rows.count() and len(shared) == 1 and not os.path.exists(shared[0]._path)
