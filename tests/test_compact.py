@@ -175,3 +175,17 @@ def test_larger_graphs_are_gathered_in_parts(spark, g4, monkeypatch):
     assert all(np.array_equal(getattr(whole, f.name), getattr(parts, f.name)) for f in fields(whole))
     rows = solved(again, [(0, 15, 12, None)], {"": Params(max_len=3, z=20, k=5)}, 3)
     assert isinstance(rows, DataFrame) and rows.count() and len(shared) == 1 and not os.path.exists(shared[0]._path)
+
+
+def test_exhaustive_method_is_never_left_out():
+    """Six nodes, all joined: 325 paths from a node, though far over 3e8 walks of up to 14 moves bound them."""
+    from path_by_example.operators.compact import CompactGraph
+    from path_by_example.plans.batch import one_query, walks_bound
+
+    src, dst = (x.ravel() for x in np.meshgrid(np.arange(6), np.arange(6)))
+    apart = src != dst
+    c = CompactGraph.of(src[apart], dst[apart], np.zeros(apart.sum(), np.int32), [("a",)])
+    assert walks_bound(c, 0, 14) > 3e8
+    rows = one_query(c, (0, 0, 1, None), "", Params(theta=0.3), 14, ("exhaustive",), True)
+    assert {r[9]: r[10] for r in rows if r[2] == "exhaustive"}["paths"] == 325
+    assert sorted(r[5] for r in rows if r[3] == "truth") == [1, 2, 3, 4, 5] and len([r for r in rows if r[3] == "answer"]) == 4
