@@ -189,3 +189,26 @@ def test_exhaustive_method_is_never_left_out():
     rows = one_query(c, (0, 0, 1, None), "", Params(theta=0.3), 14, ("exhaustive",), True)
     assert {r[9]: r[10] for r in rows if r[2] == "exhaustive"}["paths"] == 325
     assert sorted(r[5] for r in rows if r[3] == "truth") == [1, 2, 3, 4, 5] and len([r for r in rows if r[3] == "answer"]) == 4
+
+
+def test_batch_on_a_graph_too_large_to_gather(spark, g4, monkeypatch):
+    """Pairs, answers, truth and reports are those of the gathered graph; walks that go beyond what was gathered at first are asked again."""
+    from dataclasses import replace
+
+    from path_by_example.plans import batch
+    from path_by_example.plans.workloads import exemplars
+
+    large = replace(g4)
+    object.__setattr__(large, "_compact", (10**12, None))  # as counted and found too large
+    asked = exemplars(g4, 3, 3)
+    assert exemplars(large, 3, 3) == asked
+    asked += [(7, asked[0][1], -5, None), (8, -5, asked[0][2], None), (9, asked[1][1], None, "(click | view)+")]
+    p = Params(max_len=3, z=20, k=5)
+    settings = {"power": p, "long": replace(p, eta=1e-6, d=3), "plain": replace(p, walk="plain"), "none": replace(p, walk="none"), "hash": replace(p, sampler="hash", max_len=2)}
+    monkeypatch.setattr(batch, "MORE_HOPS", 0, raising=False)
+
+    def rows(g):
+        found = solved(g, asked, settings, None, ("exhaustive", "uniform", "guided"), truth=True).filter("name is null or name not like '%seconds%'")
+        return sorted(repr(tuple(r)) for r in found.collect())
+
+    assert rows(large) == rows(g4) and large.__dict__["_reach"].hop > 3
