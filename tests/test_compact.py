@@ -195,6 +195,7 @@ def test_batch_on_a_graph_too_large_to_gather(spark, g4, monkeypatch):
     """Pairs, answers, truth and reports are those of the gathered graph; walks that go beyond what was gathered at first are asked again."""
     from dataclasses import replace
 
+    from path_by_example.operators import reach
     from path_by_example.plans import batch
     from path_by_example.plans.workloads import exemplars
 
@@ -211,4 +212,12 @@ def test_batch_on_a_graph_too_large_to_gather(spark, g4, monkeypatch):
         found = solved(g, asked, settings, None, ("exhaustive", "uniform", "guided"), truth=True).filter("name is null or name not like '%seconds%'")
         return sorted(repr(tuple(r)) for r in found.collect())
 
-    assert rows(large) == rows(g4) and large.__dict__["_reach"].hop > 3
+    assert rows(large) == rows(g4)
+    known = large.__dict__["_reach"]
+    machines = [(s, m) for s in known.sources for m in (M, accept_all(["click", "view"]))]
+    sizes = reach.product_sizes(known, machines)
+    assert known.hop > 3 and known.whole
+    monkeypatch.setattr(reach, "TASK_MOVES", 0)
+    assert reach.product_sizes(known, machines) == sizes
+    known.whole = False
+    assert reach.product_sizes(known, machines) == sizes
